@@ -6,20 +6,36 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from oblink.llm import positional_index, token_counts
+from oblink.llm import embedding_dedup, kd_sharding, packing, positional_index, token_counts, warc
 from oblink.llm.shared import table
 
 
+def op1_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding_dedup.near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
 def op2_positional_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     return positional_index.digest(positional_index.decontaminate(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")))
 
 
+def op3_kd_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return kd_sharding.shard(table(spark, sf_dir, "documents"), 40, "bytes")
+
+
+def op4_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.archive(table(spark, sf_dir, "pages"))
+
+
 def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(table(spark, sf_dir, "documents"))
 
 
+def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_positional_index, op5_token_counts)}
+    return {f.__name__: f for f in (op1_embedding_dedup, op2_positional_index, op3_kd_sharding, op4_warc, op5_token_counts, op9_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
