@@ -4,7 +4,7 @@ The index is sharded by document: a shard is one row that holds, for some whole
 term that the query set knows (postings), as packed integers. Shards are a written table, so that one pass over the
 texts serves term counts and every search. A search takes a query's terms from the rarest in the corpus on, and
 intersects their posting lists after subtracting each term's place in the phrase. Words follow the rule of
-`words.SEPARATORS["alnum"]`, lower-cased over A-Z.
+"alnum" of `words`, lower-cased over A-Z.
 
 Defined results: a null text has no words; rows are judged one by one, so repeated rows (or ids) give repeated results
 and a null doc_id stays; items without id, text or words match nothing; without documents or items the result is empty

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from oblink.llm import embedding_dedup, kd_sharding, packing, positional_index, token_counts, warc
+from oblink.llm import embedding_dedup, kd_sharding, packing, positional_index, quality, token_counts, toxicity, warc
 from oblink.llm.shared import table
 
 
@@ -30,12 +30,22 @@ def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(table(spark, sf_dir, "documents"))
 
 
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return toxicity.score(docs, toxicity.fit(docs, table(spark, sf_dir, "labels")))
+
+
+def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return quality.score(docs, quality.fit(docs, table(spark, sf_dir, "labels")))
+
+
 def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_embedding_dedup, op2_positional_index, op3_kd_sharding, op4_warc, op5_token_counts, op9_packing)}
+    return {f.__name__: f for f in (op1_embedding_dedup, op2_positional_index, op3_kd_sharding, op4_warc, op5_token_counts, op6_toxicity, op8_quality, op9_packing)}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -22,19 +22,20 @@ _BASE = _U(0x9E3779B97F4A7C15)
 _ROLL = (_U(0xD6E8FEB86659FD93), _U(0xA0761D6478BD642F))
 
 
-def _separators(kind: str) -> np.ndarray:
-    sep = np.zeros(256, bool)
+def _classes(kind: str) -> np.ndarray:
+    """Class of each byte; a word is a run of one class, and class 0 separates. "space": everything but white space.
+    "alnum": ASCII letters and digits and all other characters. "marks": as "alnum", and runs of ASCII marks."""
+    space, alnum = np.zeros(256, bool), np.zeros(256, bool)
+    space[[0x20, *range(0x09, 0x0E)]] = True
+    alnum[0x30:0x3A] = alnum[0x41:0x5B] = alnum[0x61:0x7B] = alnum[0x80:] = True
     if kind == "space":
-        sep[[0x20, *range(0x09, 0x0E)]] = True
-    elif kind == "alnum":
-        sep[:0x80] = True
-        sep[0x30:0x3A] = sep[0x41:0x5B] = sep[0x61:0x7B] = False
-    else:
-        raise ValueError(f"no word rule {kind!r}")
-    return sep
+        return (~space).astype(np.uint8)
+    if kind == "alnum":
+        return alnum.astype(np.uint8)
+    return np.where(space, 0, np.where(alnum, 1, 2)).astype(np.uint8)
 
 
-SEPARATORS = {kind: _separators(kind) for kind in ("space", "alnum")}
+CLASSES = {kind: _classes(kind) for kind in ("space", "alnum", "marks")}
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[0x41:0x5B] += 32
 
@@ -118,15 +119,16 @@ def rolled(hashes: np.ndarray, lane: int = 0) -> Rolled:
 def split_words(data: np.ndarray, bounds: np.ndarray, kind: str, lower: bool) -> Words:
     """Words of the texts data[bounds[t]:bounds[t + 1]]."""
     bounds = bounds - bounds[0]
-    inside = ~SEPARATORS[kind][data]
+    cls = CLASSES[kind][data]
+    inside, same = cls > 0, cls[1:] == cls[:-1]
     n = len(data)
     edge = np.zeros(n + 1, bool)
     edge[bounds] = True
     before = np.zeros(n, bool)
-    before[1:] = inside[:-1]
+    before[1:] = inside[:-1] & same
     before &= ~edge[:n]
     after = np.zeros(n, bool)
-    after[:-1] = inside[1:]
+    after[:-1] = inside[1:] & same
     after &= ~edge[1:]
     start, end = np.flatnonzero(inside & ~before), np.flatnonzero(inside & ~after) + 1
     first = np.searchsorted(start, bounds)
