@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from oblink.llm import embedding_dedup, kd_sharding, packing, positional_index, quality, token_counts, toxicity, warc
+from oblink.llm import embedding_dedup, jaccard_join, kd_sharding, packing, positional_index, quality, token_counts, toxicity, warc
 from oblink.llm.shared import table
 
 
@@ -44,8 +44,12 @@ def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
 
+def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.join(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_embedding_dedup, op2_positional_index, op3_kd_sharding, op4_warc, op5_token_counts, op6_toxicity, op8_quality, op9_packing)}
+    return {f.__name__: f for f in (op1_embedding_dedup, op2_positional_index, op3_kd_sharding, op4_warc, op5_token_counts, op6_toxicity, op8_quality, op9_packing, op10_jaccard_join)}
 
 
 def oracle_sql() -> dict[str, str]:
