@@ -28,6 +28,7 @@ from oblink.llm.words import Words, mix, slices, split_words
 
 PER_CLASS, FIT_CHARS = (6000, 9000), 16_384
 BUCKETS, DIMS, NONZERO, REACH, PARTS = 4096, 32, 3, 2, 16
+POOL_BYTES = 1 << 18  # of text whose word vectors are in memory at a time
 HIDDEN, EPOCHS, RATE, DECAY = 32, 60, 3e-3, 1e-4
 
 
@@ -168,7 +169,7 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: tuple[int, int] = PER_CLA
     share = float(y.mean()) if len(y) else 0.0
     if not 0 < share < 1:
         return Model(vectors, None, share)
-    x = np.concatenate([pooled(data, bounds, vectors) for _, _, data, bounds in slices(pa.array(texts))])
+    x = np.concatenate([pooled(data, bounds, vectors) for _, _, data, bounds in slices(pa.array(texts), POOL_BYTES)])
     return Model(vectors, train(x, y.astype(float), np.arange(len(y)) % 4 == 0), share)
 
 
@@ -179,7 +180,7 @@ def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
     def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m: Model = sent.value
         for batch in batches:
-            for i, j, data, bounds in slices(batch.column(1)):
+            for i, j, data, bounds in slices(batch.column(1), POOL_BYTES):
                 p = np.full(j - i, m.share) if m.network is None else m.network.probability(pooled(data, bounds, m.vectors))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), pa.array(p)], names=["doc_id", "score"])
 
