@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from oblink.llm import embedding_dedup, jaccard_join, kd_sharding, packing, positional_index, quality, token_counts, toxicity, warc
+from oblink.llm import embedding_dedup, jaccard_join, kd_sharding, packing, positional_index, quality, suffix_trees, token_counts, toxicity, warc
 from oblink.llm.shared import table
 
 
@@ -35,6 +35,10 @@ def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.score(docs, toxicity.fit(docs, table(spark, sf_dir, "labels")))
 
 
+def op7_suffix_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_trees.deduplicate(table(spark, sf_dir, "documents"))
+
+
 def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return quality.score(docs, quality.fit(docs, table(spark, sf_dir, "labels")))
@@ -49,7 +53,7 @@ def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_embedding_dedup, op2_positional_index, op3_kd_sharding, op4_warc, op5_token_counts, op6_toxicity, op8_quality, op9_packing, op10_jaccard_join)}
+    return {f.__name__: f for f in (op1_embedding_dedup, op2_positional_index, op3_kd_sharding, op4_warc, op5_token_counts, op6_toxicity, op7_suffix_trees, op8_quality, op9_packing, op10_jaccard_join)}
 
 
 def oracle_sql() -> dict[str, str]:

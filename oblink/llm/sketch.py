@@ -93,9 +93,9 @@ class Sieve:
         return (self.bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1 == 1
 
 
-def texts_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """(doc_id, text) of the documents whose id is in wanted (doc_id, distinct and not null). The sieve keeps most of
-    the other texts from being moved."""
+def texts_of(docs: DataFrame, wanted: DataFrame, carry: list[str] | None = None) -> DataFrame:
+    """(doc_id, text) of the documents whose id is in wanted (doc_id, not null), with wanted's columns in carry. The
+    sieve keeps most of the other texts from being moved."""
     sent = docs.sparkSession.sparkContext.broadcast(Sieve.of(wanted.select("doc_id")))
 
     def sieved(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -104,4 +104,4 @@ def texts_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
             yield batch.filter(pa.array(sent.value.passes(keys)))
 
     some = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text")).where("doc_id is not null")
-    return some.mapInArrow(sieved, "doc_id long, text string").join(wanted.select("doc_id").hint("shuffle_hash"), "doc_id")
+    return some.mapInArrow(sieved, "doc_id long, text string").join(wanted.select("doc_id", *(carry or [])).hint("shuffle_hash"), "doc_id")

@@ -104,7 +104,7 @@ class Rolled:
         return mix(((self.total[j] - self.total[i]) * self.back[i]) ^ ((j - i).astype(_U) * _BASE))
 
     def runs(self, n: int) -> np.ndarray:
-        m = max(len(self.total) - n, 0)
+        m = max(len(self.total) - n, 0)  # total has an entry more than there are words
         return self.span(np.arange(m), np.arange(n, n + m))
 
 
