@@ -1,8 +1,88 @@
-"""The corpus pipeline."""
+"""The corpus pipeline: five stages, each on all that the one before it kept.
 
-STAGES = []
-ORACLE_SQL = None
+Every stage but the last returns the columns of documents. Rows without doc_id are documents like others; rows that share
+a doc_id stay or go together, except that near-duplicate removal keeps one of them. Only rows whose decision may change
+them are joined; a bit table of fixed size tells the others apart first.
+"""
 
+from __future__ import annotations
 
-def run(spark, sf_dir):
-    return spark.read.parquet(f"{sf_dir}/documents.parquet")
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from oblink.llm import jaccard_join, packing, positional_index, suffix_trees, toxicity
+from oblink.llm.shared import stored, table
+from oblink.llm.sketch import split_by
+from oblink.session import ship
+
+ORACLE_SQL = None  # tokens, dictionaries and the join's components are beyond SQL; tests hold run() against brute force
+
+
+def _key():
+    return suffix_trees.key_of(F.col("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")))
+
+
+def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the compression-distance classifier rejects go."""
+    ship(spark)
+    return toxicity.accepted(docs, toxicity.fit(docs, table(spark, sf_dir, "labels")))
+
+
+def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group of linked documents, the one with the smallest doc_id stays."""
+    ship(spark)
+    found = stored(jaccard_join.join(docs), "groups")
+    gone = found.where("component_id <> doc_id").select("doc_id").distinct()
+    often = found.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").select("doc_id")
+    touched = stored(gone.withColumn("gone", F.lit(True)).union(often.join(gone, "doc_id", "left_anti").withColumn("gone", F.lit(False))), "touched")
+    rest, some = split_by(docs, _key(), touched.select("doc_id"))
+    both = some.join(touched.withColumnRenamed("doc_id", "_id"), F.col("doc_id") == F.col("_id"), "left")
+    stay = both.where("gone is null").select(*docs.columns)
+    once = both.where("not gone").dropDuplicates(["doc_id"]).select(*docs.columns)
+    return rest.union(stay).union(once)
+
+
+def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Words inside repeated windows are cut out of the texts; what is left is joined by single spaces."""
+    ship(spark)
+    _, changed = suffix_trees.cut_texts(docs)
+    changed = stored(changed.dropDuplicates(["doc_id", "th"]).select(F.col("doc_id").alias("_id"), F.col("th").alias("_th"), F.col("kept").alias("_kept")), "changed")
+    rest, some = split_by(docs, _key(), changed.select("_id").distinct())
+    same = (_key() == F.col("_id")) & (F.crc32(F.encode(F.coalesce(F.col("text").cast("string"), F.lit("")), "utf-8")) == F.col("_th"))
+    both = some.join(changed, same, "left")
+    cut = {"text": F.coalesce("_kept", "text")}
+    if "n_chars" in docs.columns:
+        cut["n_chars"] = F.when(F.col("_kept").isNull(), F.col("n_chars")).otherwise(F.length("_kept")).cast(docs.schema["n_chars"].dataType)
+    return rest.union(both.withColumns(cut).select(*docs.columns))
+
+
+def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that hold a window of a benchmark item go."""
+    ship(spark)
+    keyed = docs.select(_key().alias("doc_id"), "text")
+    found = positional_index.decontaminate(keyed, table(spark, sf_dir, "benchmark"))
+    hit = stored(found.where(F.size("hit") > 0).select(F.col("doc_id").alias("_id")).distinct(), "contaminated")
+    rest, some = split_by(docs, _key(), hit)
+    return rest.union(some.join(hit, _key() == F.col("_id"), "left_anti").select(*docs.columns))
+
+
+def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """What is left, as token sequences of at most 1024."""
+    ship(spark)
+    return packing.pack(docs)
+
+
+STAGES = [
+    ("toxicity", drop_toxic),
+    ("jaccard join", drop_near_copies),
+    ("substring dedup", cut_repeats),
+    ("decontamination", drop_contaminated),
+    ("packing", pack),
+]
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    for name, stage in STAGES[:-1]:
+        docs = stored(stage(spark, docs, sf_dir), name.replace(" ", "-"))
+    return STAGES[-1][1](spark, docs, sf_dir)

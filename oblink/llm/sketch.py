@@ -11,8 +11,9 @@ import zlib
 from collections.abc import Iterable, Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from oblink.llm.shared import width
@@ -93,6 +94,17 @@ class Sieve:
         return (self.bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1 == 1
 
 
+def split_by(docs: DataFrame, key: Column, wanted: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """The rows of docs whose key (a long, not null) is certainly not in wanted's one column, and all others."""
+    sent = docs.sparkSession.sparkContext.broadcast(Sieve.of(wanted))
+
+    @F.pandas_udf("boolean")
+    def passes(keys: pd.Series) -> pd.Series:
+        return pd.Series(sent.value.passes(keys.to_numpy()))
+
+    return docs.where(~passes(key)), docs.where(passes(key))
+
+
 def texts_of(docs: DataFrame, wanted: DataFrame, carry: list[str] | None = None) -> DataFrame:
     """(doc_id, text) of the documents whose id is in wanted (doc_id, not null), with wanted's columns in carry. The
     sieve keeps most of the other texts from being moved."""

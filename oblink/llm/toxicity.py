@@ -127,6 +127,18 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: tuple[int, int] = PER_CLA
     return model
 
 
+def probabilities(texts: pa.Array, m: Model, distances: Distances) -> np.ndarray:
+    out = []
+    for i, j, data, bounds in slices(texts):
+        if m.weights is None:
+            out.append(np.full(j - i, m.share))
+        else:
+            raw = data.tobytes()
+            x = np.array([distances(raw[a:b]) for a, b in zip(bounds, bounds[1:], strict=False)])
+            out.append(sigmoid(np.clip((x - m.scale[0]) / m.scale[1], -4, 8) @ m.weights[:-1] + m.weights[-1]))
+    return np.concatenate(out) if out else np.zeros(0)
+
+
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", threshold: float = 0.7) -> DataFrame:
     """(doc_id, held_out, score, predicted) for each row."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
@@ -135,15 +147,21 @@ def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
         m: Model = sent.value
         distances = Distances(m)
         for batch in batches:
-            for i, j, data, bounds in slices(batch.column(1)):
-                if m.weights is None:
-                    p = np.full(j - i, m.share)
-                else:
-                    raw = data.tobytes()
-                    x = np.array([distances(raw[a:b]) for a, b in zip(bounds, bounds[1:], strict=False)])
-                    p = sigmoid(np.clip((x - m.scale[0]) / m.scale[1], -4, 8) @ m.weights[:-1] + m.weights[-1])
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, j - i), pa.array(p)], names=["doc_id", "score"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(probabilities(batch.column(1), m, distances))], names=["doc_id", "score"])
 
     got = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(scored, "doc_id long, score double")
     held_out = F.coalesce(F.crc32(F.col("doc_id").cast("string")) % 3 == 1, F.lit(False))
     return got.select("doc_id", held_out.alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+
+
+def accepted(docs: DataFrame, model: Model, text_col: str = "text", threshold: float = 0.7) -> DataFrame:
+    """The rows of docs, with all their columns, whose score is below the threshold."""
+    sent = docs.sparkSession.sparkContext.broadcast(model)
+    at = docs.columns.index(text_col)
+
+    def below(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        distances = Distances(sent.value)
+        for batch in batches:
+            yield batch.filter(pa.array(probabilities(batch.column(at), sent.value, distances) < threshold))
+
+    return docs.mapInArrow(below, docs.schema)
