@@ -1,9 +1,13 @@
 """Query registry of the engine."""
 
+from __future__ import annotations
+
+from oblink.queries import base, core  # noqa: F401
+
 
 def queries():
-    return {}
+    return dict(base.QUERIES)
 
 
 def oracle_sql():
-    return {}
+    return dict(base.ORACLES)
