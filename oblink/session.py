@@ -12,9 +12,16 @@ ROOT = Path(__file__).resolve().parent
 _shipped: set[str] = set()
 
 
+#: Rows of an Arrow batch: texts are large, and a batch is held in the JVM and in the worker at once.
+BATCH_ROWS = "2000"
+
+
 def ship(spark: SparkSession) -> None:
-    """Lets Python workers import this package wherever the driver was started: once per application."""
+    """Lets Python workers import this package wherever the driver was started, once per application, and bounds the
+    batches that they get."""
     sc = spark.sparkContext
+    if int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) > int(BATCH_ROWS):
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", BATCH_ROWS)
     if sc.applicationId in _shipped:
         return
     archive = Path(tempfile.mkdtemp(prefix="oblink-")) / "oblink.zip"
