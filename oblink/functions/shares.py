@@ -24,12 +24,11 @@ def join(a: Column, b: Column) -> Column:
 
 def _and(x: tuple[Column, Column], y: tuple[Column, Column], rid: Column, seed: str) -> tuple[Column, Column]:
     """Shares of x & y with a dealt triple (u, v, u & v): only x ^ u and y ^ v are opened."""
-    u, v, r = (mask(f"{seed}|{n}", rid) for n in "uvr")
+    u, v = (mask(f"{seed}|{n}", rid) for n in "uv")
     u0, v0, w0 = (mask(f"{seed}|{n}0", rid) for n in "uvw")
     w1 = u.bitwiseAND(v).bitwiseXOR(w0)
     d = join(*x).bitwiseXOR(u)
     e = join(*y).bitwiseXOR(v)
-    del r
     left = d.bitwiseAND(e).bitwiseXOR(d.bitwiseAND(v0)).bitwiseXOR(e.bitwiseAND(u0)).bitwiseXOR(w0)
     right = d.bitwiseAND(v.bitwiseXOR(v0)).bitwiseXOR(e.bitwiseAND(u.bitwiseXOR(u0))).bitwiseXOR(w1)
     return left, right
@@ -41,9 +40,14 @@ LANES, DEPTH = 64, 6
 
 def equal(x: tuple[Column, Column], y: tuple[Column, Column], rid: Column, seed: str) -> tuple[Column, Column]:
     """One-bit shares of x = y: lanes of x ^ y are folded with OR in log2(64) AND layers, then negated."""
-    a, b = x[0].bitwiseXOR(y[0]), x[1].bitwiseXOR(y[1])
+    state = F.struct(x[0].bitwiseXOR(y[0]).alias("a"), x[1].bitwiseXOR(y[1]).alias("b"))
     for k, shift in enumerate((32, 16, 8, 4, 2, 1)):
-        s = (F.shiftrightunsigned(a, shift), F.shiftrightunsigned(b, shift))
-        c = _and((a, b), s, rid, f"{seed}|{k}")
-        a, b = a.bitwiseXOR(s[0]).bitwiseXOR(c[0]), b.bitwiseXOR(s[1]).bitwiseXOR(c[1])
-    return a.bitwiseAND(F.lit(1)).bitwiseXOR(F.lit(1)), b.bitwiseAND(F.lit(1))
+
+        def layer(z: Column, k: int = k, shift: int = shift) -> Column:
+            own = (z["a"], z["b"])
+            far = (F.shiftrightunsigned(own[0], shift), F.shiftrightunsigned(own[1], shift))
+            c = _and(own, far, rid, f"{seed}|{k}")
+            return F.struct(own[0].bitwiseXOR(far[0]).bitwiseXOR(c[0]).alias("a"), own[1].bitwiseXOR(far[1]).bitwiseXOR(c[1]).alias("b"))
+
+        state = F.transform(F.array(state), layer)[0]  # a lambda's argument is computed once, however often it is used
+    return state["a"].bitwiseAND(F.lit(1)).bitwiseXOR(F.lit(1)), state["b"].bitwiseAND(F.lit(1))
