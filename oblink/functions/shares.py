@@ -38,16 +38,19 @@ def _and(x: tuple[Column, Column], y: tuple[Column, Column], rid: Column, seed:
 LANES, DEPTH = 64, 6
 
 
+def _layer(k: int, shift: int, rid: Column, seed: str):
+    def fold(z: Column) -> Column:
+        own = (z["a"], z["b"])
+        far = (F.shiftrightunsigned(own[0], shift), F.shiftrightunsigned(own[1], shift))
+        c = _and(own, far, rid, f"{seed}|{k}")
+        return F.struct(own[0].bitwiseXOR(far[0]).bitwiseXOR(c[0]).alias("a"), own[1].bitwiseXOR(far[1]).bitwiseXOR(c[1]).alias("b"))
+
+    return fold
+
+
 def equal(x: tuple[Column, Column], y: tuple[Column, Column], rid: Column, seed: str) -> tuple[Column, Column]:
     """One-bit shares of x = y: lanes of x ^ y are folded with OR in log2(64) AND layers, then negated."""
     state = F.struct(x[0].bitwiseXOR(y[0]).alias("a"), x[1].bitwiseXOR(y[1]).alias("b"))
     for k, shift in enumerate((32, 16, 8, 4, 2, 1)):
-
-        def layer(z: Column, k: int = k, shift: int = shift) -> Column:
-            own = (z["a"], z["b"])
-            far = (F.shiftrightunsigned(own[0], shift), F.shiftrightunsigned(own[1], shift))
-            c = _and(own, far, rid, f"{seed}|{k}")
-            return F.struct(own[0].bitwiseXOR(far[0]).bitwiseXOR(c[0]).alias("a"), own[1].bitwiseXOR(far[1]).bitwiseXOR(c[1]).alias("b"))
-
-        state = F.transform(F.array(state), layer)[0]  # a lambda's argument is computed once, however often it is used
+        state = F.transform(F.array(state), _layer(k, shift, rid, seed))[0]  # the argument is computed once, however often used
     return state["a"].bitwiseAND(F.lit(1)).bitwiseXOR(F.lit(1)), state["b"].bitwiseAND(F.lit(1))
