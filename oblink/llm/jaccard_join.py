@@ -6,8 +6,9 @@ pivots of the first level are shingles in one global order (rare before frequent
 of distance 1 - t around a region copies a document to its first |A| - ceil(t |A|) + 1 pivots; any two documents with
 similarity t or more meet in a region. Inside the regions the join goes on with documents as pivots: each region's pivot
 is compared with its members, links are contracted, and only regions that still hold more than one component are looked
-at again, where pairs of different components are compared. A parity bitmap of each set bounds the distance from below,
-so that few pairs need their texts; those are then decided on the whole shingle sets.
+at again, where pairs of different components are compared. A parity bitmap of each set, of about twice as many bits as it
+has shingles, bounds the distance from below, so that few pairs need their texts; those are then decided on the whole
+shingle sets.
 
 Equal sets are one node. The order comes from counts of all shingles, hashed into a table of fixed size: any order is
 exact, a good one keeps frequent passages out of the windows. Defined results: documents without words, or without id,
@@ -21,16 +22,16 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from oblink.llm.components import components
 from oblink.llm.shared import stored
-from oblink.llm.sketch import PARTS, added, blocks_of, texts_of
+from oblink.llm.sketch import added, blocks_of, texts_of
 from oblink.llm.words import mix, rolled, slices, split_words
 
 WORDS, PERCENT = 5, 80
-COUNT_BITS, BITMAP, BLOCK = 21, 1024, 2048
+COUNT_BITS, BLOCK, AT_ONCE, NEAREST = 22, 1024, 1 << 16, 2
 _SALT = np.uint64(0x2545F4914F6CDD1D)
 
 
@@ -60,6 +61,38 @@ def fingerprints(h: np.ndarray, t: np.ndarray, n: int) -> np.ndarray:
     return out
 
 
+def bitmaps(h: np.ndarray, t: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Parity bitmaps of all texts as 64-bit words, one after the other, and their bounds. The bits of each are a power
+    of two, so the longer of two can be folded to the length of the other."""
+    words = np.maximum(8, 1 << np.ceil(np.log2(np.maximum(2 * size, 1) / 64)).clip(0).astype(np.int64))
+    bounds = np.concatenate([[0], np.cumsum(words)])
+    bit = bounds[t] * 64 + (h & (words[t] * 64 - 1).astype(np.uint64)).astype(np.int64)
+    parity = (np.bincount(bit, minlength=bounds[-1] * 64) & 1).astype(np.uint8)
+    return np.packbits(parity).view(">u8").astype(np.uint64), bounds
+
+
+def apart(maps_a: np.ndarray, at_a: np.ndarray, words_a: np.ndarray, maps_b: np.ndarray, at_b: np.ndarray, words_b: np.ndarray) -> np.ndarray:
+    """For each pair of bitmaps, by first word and number of words: bits that differ, a lower bound of the shingles that do."""
+    out = np.zeros(len(at_a), np.int64)
+    kind = words_a * (1 << 32) + words_b
+    for k in np.unique(kind):
+        own = np.flatnonzero(kind == k)
+        x, y = int(k >> 32), int(k & 0xFFFFFFFF)
+        least = min(x, y)
+        for part in np.array_split(own, -(-len(own) * max(x, y) // (1 << 20)) or 1):
+            a = maps_a[at_a[part][:, None] + np.arange(x)].reshape(len(part), -1, least)
+            b = maps_b[at_b[part][:, None] + np.arange(y)].reshape(len(part), -1, least)
+            differ = np.bitwise_xor.reduce(a, axis=1) ^ np.bitwise_xor.reduce(b, axis=1)
+            out[part] = np.bitwise_count(differ).sum(axis=1, dtype=np.int64)
+    return out
+
+
+def _maps(column: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Words, first words and numbers of words of a column of bitmaps."""
+    n = np.asarray(column.value_lengths()).astype(np.int64)
+    return column.flatten().to_numpy().view(np.uint64), np.cumsum(n) - n, n
+
+
 def _texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
 
@@ -71,23 +104,22 @@ def summaries(texts: DataFrame, words: int) -> DataFrame:
     """A row for each document, and rows (part, block) that hold the counts of hashed shingles."""
 
     def summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros(1 << COUNT_BITS, np.int64)
+        total = np.zeros(1 << COUNT_BITS, np.int32)
         for batch in batches:
             for i, j, data, bounds in slices(batch.column(1)):
                 h, t = shingle_sets(data, bounds, words)
                 n, ids = j - i, batch.column(0).slice(i, j - i)
-                total += np.bincount((h >> np.uint64(64 - COUNT_BITS)).astype(np.int64), minlength=len(total))
+                place, times = np.unique(h >> np.uint64(64 - COUNT_BITS), return_counts=True)
+                total[place.astype(np.int64)] += times.astype(np.int32)
                 size = np.bincount(t, minlength=n)
-                bit = t * BITMAP + (h % np.uint64(BITMAP)).astype(np.int64)
-                parity = (np.bincount(bit, minlength=n * BITMAP) & 1).astype(np.uint8).reshape(n, BITMAP)
-                maps = np.packbits(parity, axis=1).view(">i8").astype(np.int64)
+                maps, at = bitmaps(h, t, size)
                 none = (size == 0) | ids.is_null().to_numpy(zero_copy_only=False)
                 yield pa.RecordBatch.from_arrays(
                     [
                         ids,
                         pa.array(size),
                         pa.array(fingerprints(h, t, n).view(np.int64), mask=none),
-                        pa.ListArray.from_arrays(np.arange(n + 1, dtype=np.int32) * (BITMAP // 64), pa.array(maps.reshape(-1))),
+                        pa.ListArray.from_arrays(pa.array(at.astype(np.int32)), pa.array(maps.view(np.int64))),
                         pa.nulls(n, pa.int32()),
                         pa.nulls(n, pa.binary()),
                     ],
@@ -152,12 +184,23 @@ def regions(posted: DataFrame) -> DataFrame:
     return dealt.mapInArrow(streamed, "shingle long, set long, pivot long")
 
 
-def _may_link(percent: int, a: str, b: str) -> Column:
-    """False only where the bitmaps prove that the sets differ in too many shingles."""
-    apart = F.aggregate(F.zip_with(f"{a}.bitmap", f"{b}.bitmap", lambda x, y: F.bit_count(x.bitwiseXOR(y)).cast("long")), F.lit(0).cast("long"), lambda x, y: x + y)
-    total = F.col(f"{a}.n_shingles") + F.col(f"{b}.n_shingles")
-    least = F.greatest(apart, F.abs(F.col(f"{a}.n_shingles") - F.col(f"{b}.n_shingles")))
-    return least * (100 + percent) <= total * (100 - percent)
+def _may_link(pairs: DataFrame, percent: int) -> DataFrame:
+    """(a, b, ra, rb) without the pairs whose sizes or bitmaps prove that too many shingles differ."""
+
+    def bounded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            na, nb = (batch.column(k).to_numpy() for k in (4, 5))
+            ok = np.flatnonzero(np.abs(na - nb) * (100 + percent) <= (na + nb) * (100 - percent))
+            ma, ia, wa = _maps(batch.column(6))
+            mb, ib, wb = _maps(batch.column(7))
+            d = apart(ma, ia[ok], wa[ok], mb, ib[ok], wb[ok])
+            yield batch.select(["a", "b", "ra", "rb"]).take(pa.array(ok[d * (100 + percent) <= (na + nb)[ok] * (100 - percent)]))
+
+    return pairs.select("a", "b", "ra", "rb", "na", "nb", "ma", "mb").mapInArrow(bounded, "a long, b long, ra long, rb long")
+
+
+def _held(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    return stored(texts_of(texts, pairs.select(F.col("ra").alias("doc_id")).union(pairs.select("rb")).distinct()), "texts")
 
 
 def decided(pairs: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:
@@ -197,9 +240,10 @@ def _similar(data: np.ndarray, bounds: np.ndarray, a: np.ndarray, b: np.ndarray,
     return (names[0::2] == a) & (names[1::2] == b) & (100 * both >= percent * union) & (union > 0)
 
 
-def _pairs_inside(members: DataFrame, percent: int) -> DataFrame:
-    """Pairs (a, b, ra, rb) of different components inside regions that the bitmaps don't rule out. A region above
-    BLOCK members is dealt out as pairs of blocks."""
+def _pairs_inside(members: DataFrame, percent: int, nearest: int | None) -> DataFrame:
+    """(a, b, ra, rb, shingle): pairs of different components inside regions that the bitmaps don't rule out; with
+    `nearest`, only each member's nearest ones, and the shingle where the region has more. A region above BLOCK members
+    is dealt out as pairs of blocks."""
     size = members.groupBy("shingle").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"))
     m = members.join(size, "shingle").withColumn("own", F.pmod(F.xxhash64("set"), "blocks").cast("int"))
     # A member of block k belongs to the tasks (k, j) for j >= k and (i, k) for i < k.
@@ -208,49 +252,75 @@ def _pairs_inside(members: DataFrame, percent: int) -> DataFrame:
 
     def inside(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            key = [batch.column(k).to_numpy() for k in range(3)]
-            change = np.flatnonzero((key[0][1:] != key[0][:-1]) | (key[1][1:] != key[1][:-1]) | (key[2][1:] != key[2][:-1])) + 1
-            if held and any(held[-1].column(k)[-1] != batch.column(k)[0] for k in range(3)):
-                yield from _of_groups(pa.Table.from_batches(held), percent)
-                held = []
-            if len(change):
-                yield from _of_groups(pa.Table.from_batches([*held, batch.slice(0, change[-1])]), percent)
-                held = [batch.slice(change[-1])]
-            else:
-                held.append(batch)
+        for whole in batches:
+            for batch in (whole.slice(k, 2048) for k in range(0, whole.num_rows, 2048)):
+                key = [batch.column(k).to_numpy() for k in range(3)]
+                change = np.flatnonzero((key[0][1:] != key[0][:-1]) | (key[1][1:] != key[1][:-1]) | (key[2][1:] != key[2][:-1])) + 1
+                if held and any(held[-1].column(k)[-1] != batch.column(k)[0] for k in range(3)):
+                    yield from _of_groups(pa.Table.from_batches(held), percent, nearest)
+                    held = []
+                if len(change):
+                    yield from _of_groups(pa.Table.from_batches([*held, batch.slice(0, change[-1])]), percent, nearest)
+                    held = [batch.slice(change[-1])]
+                else:
+                    held.append(batch)
         if held:
-            yield from _of_groups(pa.Table.from_batches(held), percent)
+            yield from _of_groups(pa.Table.from_batches(held), percent, nearest)
 
     ordered = m.repartition("shingle", "i", "j").sortWithinPartitions("shingle", "i", "j")
-    return ordered.mapInArrow(inside, "a long, b long, ra long, rb long")
+    return ordered.mapInArrow(inside, "a long, b long, ra long, rb long, shingle long")
 
 
-def _of_groups(table: pa.Table, percent: int) -> Iterator[pa.RecordBatch]:
+def _of_groups(table: pa.Table, percent: int, nearest: int | None) -> Iterator[pa.RecordBatch]:
     cols = {c: table.column(c).to_numpy() for c in ("shingle", "i", "j", "own", "set", "rep", "component", "n_shingles")}
-    maps = table.column("bitmap").combine_chunks().flatten().to_numpy().view(np.uint64).reshape(-1, BITMAP // 64)
+    maps, at_map, n_map = _maps(table.column("bitmap").combine_chunks())
     edge = np.flatnonzero(np.r_[True, (cols["shingle"][1:] != cols["shingle"][:-1]) | (cols["i"][1:] != cols["i"][:-1]) | (cols["j"][1:] != cols["j"][:-1]), True])
-    out: list[np.ndarray] = []
+    out: list[tuple[np.ndarray, np.ndarray]] = []
     for x, y in zip(edge, edge[1:], strict=False):
         n, own, comp = cols["n_shingles"][x:y], cols["own"][x:y], cols["component"][x:y]
         left = np.flatnonzero(own == cols["i"][x])
         right = np.flatnonzero(own == cols["j"][x])
-        for k in left:
-            r = right[(comp[right] != comp[k]) & ((own[right] != own[k]) | (right > k))]
-            total = n[r] + n[k]
-            r, total = (z[np.abs(n[r] - n[k]) * (100 + percent) <= total * (100 - percent)] for z in (r, total))
-            if len(r):
-                apart = np.bitwise_count(maps[x:y][r] ^ maps[x + k]).sum(axis=1, dtype=np.int64)
-                r = r[apart * (100 + percent) <= total * (100 - percent)]
-                out.append(np.stack([np.full(len(r), x + k), x + r]))
+        pairs, far = [], []
+        for rows in np.array_split(left, -(-len(left) * len(right) // AT_ONCE) or 1):
+            total = n[rows][:, None] + n[right]
+            open_ = (comp[rows][:, None] != comp[right]) & ((own[rows][:, None] != own[right]) | (rows[:, None] < right))
+            open_ &= np.abs(n[rows][:, None] - n[right]) * (100 + percent) <= total * (100 - percent)
+            r, c = np.nonzero(open_)
+            a, b = x + rows[r], x + right[c]
+            d = apart(maps, at_map[a], n_map[a], maps, at_map[b], n_map[b])
+            near = d * (100 + percent) <= total[r, c] * (100 - percent)
+            pairs.append(np.stack([a[near], b[near]]))
+            far.append(d[near])
+        found = np.concatenate(pairs, axis=1)
+        rest = np.zeros(found.shape[1], bool)
+        if nearest and found.shape[1]:
+            d = np.concatenate(far)
+            ends, which = np.concatenate([found[0], found[1]]), np.tile(np.arange(len(d)), 2)
+            order = np.lexsort((which, d[which], ends))
+            rank = np.arange(len(order)) - np.searchsorted(ends[order], ends[order])
+            kept = np.unique(which[order][rank < nearest])
+            rest = np.full(len(kept), len(kept) < len(d))
+            found = found[:, kept]
+        out.append((found, rest))
+        if sum(len(z[1]) for z in out) > AT_ONCE:
+            yield _pair_batch(cols, out)
+            out = []
     if out:
-        at = np.unique(np.concatenate(out, axis=1), axis=1)
-        a, b = cols["set"][at[0]], cols["set"][at[1]]
-        swap = a > b
-        at = np.where(swap, at[::-1], at)
-        yield pa.RecordBatch.from_arrays([pa.array(cols[c][at[k]]) for c, k in (("set", 0), ("set", 1), ("rep", 0), ("rep", 1))], names=["a", "b", "ra", "rb"])
+        yield _pair_batch(cols, out)
+
+
+def _pair_batch(cols: dict[str, np.ndarray], out: list[tuple[np.ndarray, np.ndarray]]) -> pa.RecordBatch:
+    at, rest = np.concatenate([z[0] for z in out], axis=1), np.concatenate([z[1] for z in out])
+    at = np.where(cols["set"][at[0]] > cols["set"][at[1]], at[::-1], at)
+    named = [pa.array(cols[c][at[k]]) for c, k in (("set", 0), ("set", 1), ("rep", 0), ("rep", 1))]
+    return pa.RecordBatch.from_arrays([*named, pa.array(cols["shingle"][at[0]], mask=~rest)], names=["a", "b", "ra", "rb", "shingle"])
+
+
+def _mixed(members: DataFrame, nodes: DataFrame, groups: DataFrame) -> DataFrame:
+    """Members, with component and bitmap, of the regions that hold more than one component."""
+    named = members.join(groups.withColumnRenamed("id", "rep"), "rep", "left").select("shingle", "set", "rep", F.coalesce("component", "rep").alias("component"))
+    mixed = named.groupBy("shingle").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 <> c1").select("shingle")
+    return named.join(mixed, "shingle").join(nodes.select("set", "n_shingles", "bitmap"), "set")
 
 
 def join(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -262,23 +332,24 @@ def join(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, id_col: st
     level = levels(added(every.where("part is not null"), 1 << COUNT_BITS))
     found = stored(regions(postings(texts, words, percent, level)), "regions")
 
-    known = nodes.select("set", "rep", F.struct("n_shingles", "bitmap").alias("own"))
     star = found.select(F.col("pivot").alias("a"), F.col("set").alias("b")).distinct()
-    a = known.select(F.col("set").alias("a"), F.col("rep").alias("ra"), F.col("own").alias("x"))
-    b = known.select(F.col("set").alias("b"), F.col("rep").alias("rb"), F.col("own").alias("y"))
-    first = stored(star.join(a, "a").join(b, "b").where(_may_link(percent, "x", "y")).select("a", "b", "ra", "rb"), "pairs")
+    a, b = (nodes.select(F.col("set").alias(c), F.col("rep").alias(f"r{c}"), F.col("n_shingles").alias(f"n{c}"), F.col("bitmap").alias(f"m{c}")) for c in "ab")
+    first = stored(_may_link(star.join(a, "a").join(b, "b"), percent), "pairs")
+    links = stored(decided(first, _held(first, texts), words, percent), "links")
+
+    groups = stored(components(links), "groups")
     larger = found.groupBy("shingle").agg(F.count("*").alias("n"), F.min("pivot").alias("pivot")).where("n > 1")
     members = found.join(larger.select("shingle"), "shingle").select("shingle", "set").union(larger.select("shingle", "pivot"))
-    members = stored(members.join(nodes, "set"), "members")
-    wanted = first.select(F.col("ra").alias("doc_id")).union(first.select("rb")).union(members.select("rep")).distinct()
-    some = stored(texts_of(texts, wanted), "texts")
-
-    links = stored(decided(first, some, words, percent), "links")
-    groups = components(links)
-    members = members.join(groups.withColumnRenamed("id", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
-    mixed = members.groupBy("shingle").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 <> c1").select("shingle")
-    more = _pairs_inside(members.join(mixed, "shingle"), percent).distinct().join(first.select("a", "b"), ["a", "b"], "left_anti")
-    later = stored(decided(more, some, words, percent), "links")
+    members = stored(members.join(nodes.select("set", "rep"), "set"), "members")
+    close = stored(_pairs_inside(_mixed(members, nodes, groups), percent, NEAREST), "pairs")
+    tried = first.select("a", "b")
+    more = stored(close.select("a", "b", "ra", "rb").distinct().join(tried, ["a", "b"], "left_anti"), "pairs")
+    links = stored(links.union(decided(more, _held(more, texts), words, percent)), "links")
+    # What is nearest links if anything does; all other pairs of regions that had more are looked at with components grown.
+    crowded = members.join(close.where("shingle is not null").select("shingle").distinct(), "shingle")
+    rest = _pairs_inside(_mixed(crowded, nodes, components(links)), percent, None).select("a", "b", "ra", "rb").distinct()
+    rest = stored(rest.join(tried.union(more.select("a", "b")), ["a", "b"], "left_anti"), "pairs")
+    later = stored(decided(rest, _held(rest, texts), words, percent), "links")
     final = components(links.union(later))
     reps = rows.join(nodes.select("set", F.col("rep")), "set", "left").select("doc_id", "n_shingles", F.coalesce("rep", "doc_id").alias("rep"))
     return reps.join(final.withColumnRenamed("id", "rep"), "rep", "left").select("doc_id", "n_shingles", F.coalesce("component", "rep").alias("component_id"))
