@@ -2,7 +2,7 @@
 
 Exact for the threshold: unit vectors with cosine >= t lie at most r = sqrt(2 - 2 t) apart, so a vector whose distance
 to the plane between its own cell and another one is at most r visits that other cell too, and every link is found in
-the cell of one of its ends. Identical vectors of a label are one node with a weight. A cell above `block` vectors is
+the home cell of either end. Identical vectors of a label are one node with a weight. A cell above `block` vectors is
 dealt out as pairs of blocks; a task returns, for its vectors, counts of links and the smallest id of their group inside
 the task, never pairs. The centroids are fitted on a bounded sample (SAMPLE vectors, MAX_CELLS cells in all, which also
 bounds their broadcast); every vector is assigned and compared.
@@ -133,15 +133,14 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.98, id_col: str = "
     def compared(key: tuple, group: pa.Table) -> pa.Table:
         dim = key[1].as_py()
         x = _unit(group.column("x").combine_chunks(), dim)
-        node, weight, home = (group.column(c).to_numpy() for c in ("node", "weight", "home"))
+        node, weight = (group.column(c).to_numpy() for c in ("node", "weight"))
         left, right = (np.flatnonzero(group.column(c).to_numpy()) for c in ("l", "r"))
         hit = np.zeros((len(left), len(right)), bool)
         for i in range(0, len(left), 512):
             hit[i : i + 512] = x[left[i : i + 512]] @ x[right].T >= threshold
         hit &= node[left][:, None] != node[right][None, :]
         to_left = hit @ weight[right].astype(np.float64)
-        to_right = weight[left].astype(np.float64) @ hit
-        to_right[home[right]] = 0  # a home vector is counted on the left
+        to_right = np.zeros(len(right))  # every partner of a vector is in its home cell, where it is on the left
         a, b = linked_groups(node[left], node[right], hit)
         out_l, out_r = hit.any(axis=1), hit.any(axis=0)
         return pa.table(
