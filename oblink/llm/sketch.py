@@ -25,7 +25,7 @@ BLOCKS = "part int, block binary"
 def blocks_of(total: np.ndarray) -> Iterator[tuple[int, bytes]]:
     for part, x in enumerate(np.split(total, PARTS)):
         if x.any():
-            yield part, zlib.compress(x.astype("<i8").tobytes(), 1)
+            yield part, zlib.compress(x.astype("<i4").tobytes(), 1)
 
 
 def added(blocks: DataFrame, size: int) -> np.ndarray:
@@ -35,14 +35,14 @@ def added(blocks: DataFrame, size: int) -> np.ndarray:
         total: dict[int, np.ndarray] = {}
         for batch in batches:
             for part, block in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                x = np.frombuffer(zlib.decompress(block), "<i8")
+                x = np.frombuffer(zlib.decompress(block), "<i4").astype(np.int64)
                 total[part] = total[part] + x if part in total else x
         if total:
             yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.int32()), pa.array([zlib.compress(x.tobytes(), 1) for x in total.values()], pa.binary())], names=["part", "block"])
 
     out = np.zeros(size, np.int64)
     dealt = blocks.select("part", "block").repartition(min(PARTS, width(blocks.sparkSession)), "part")
-    for part, block in dealt.mapInArrow(sums, BLOCKS).toLocalIterator():  # PARTS rows
+    for part, block in dealt.mapInArrow(sums, BLOCKS).collect():  # PARTS rows
         out[part * (size // PARTS) : (part + 1) * (size // PARTS)] = np.frombuffer(zlib.decompress(block), "<i8")
     return out
 
@@ -51,7 +51,7 @@ class Sieve:
     """One bit for each hash value: a key that was put in always passes; others pass the more often the fuller it is. It
     saves moving rows before an exact join, and never decides anything."""
 
-    BITS = 24
+    BITS = 23
 
     def __init__(self, bits: np.ndarray):
         self.bits = bits
@@ -85,7 +85,7 @@ class Sieve:
 
         out = np.zeros((PARTS, (1 << cls.BITS) // 8 // PARTS), np.uint8)
         dealt = keys.mapInArrow(folded, BLOCKS).repartition(min(PARTS, width(keys.sparkSession)), "part").mapInArrow(joined, BLOCKS)
-        for part, block in dealt.toLocalIterator():
+        for part, block in dealt.collect():  # PARTS rows
             out[part] = np.frombuffer(block, np.uint8)
         return cls(out.reshape(-1))
 

@@ -111,8 +111,8 @@ def deep_ranks(words: np.ndarray, depth: int) -> np.ndarray:
 
 
 def repeats(sequences: list[list], depth: int) -> list[list[tuple[int, int, int]]]:
-    """Maximal repeats of at least `depth` items of in-memory sequences: lists of (sequence, first, end), one list for
-    each run of deep nodes with the same leaves."""
+    """Maximal repeats of at least `depth` items of small in-memory sequences: for each internal node that deep whose leaves
+    are preceded by unlike items, its places as (sequence, first, end)."""
     items = sorted({x for s in sequences for x in s}, key=repr)
     number = {x: k for k, x in enumerate(items)}
     flat, owner, place = [], [], []
@@ -120,17 +120,25 @@ def repeats(sequences: list[list], depth: int) -> list[list[tuple[int, int, int]
         flat += [number[x] for x in s] + [-1 - k]  # an end of its own, so no suffix runs on into the next sequence
         owner += [k] * (len(s) + 1)
         place += range(len(s) + 1)
-    if len(flat) < depth:
-        return []
-    rank = deep_ranks(np.array(flat, np.int64), depth)
-    nodes: dict[int, list[int]] = {}
-    for i, r in enumerate(rank):
-        nodes.setdefault(int(r), []).append(i)
-    found: dict[tuple, list] = {}
-    for leaves in sorted((x for x in nodes.values() if len(x) > 1), key=lambda x: x[0]):
-        before = found.pop(tuple(i - 1 for i in leaves), None)
-        found[tuple(leaves)] = [(o, a, b + 1) for o, a, b in before] if before else [(owner[i], place[i], place[i] + depth) for i in leaves]
-    return list(found.values())
+    order = sorted(range(len(flat)), key=lambda i: flat[i:])
+    common = [0] * len(order)
+    for k in range(1, len(order)):
+        a, b = order[k - 1], order[k]
+        while max(a, b) + common[k] < len(flat) and flat[a + common[k]] == flat[b + common[k]]:
+            common[k] += 1
+    found: list[list[tuple[int, int, int]]] = []
+    stack: list[tuple[int, int]] = [(0, 0)]  # length and first leaf of the nodes on the path
+    for k in range(1, len(order) + 1):
+        length, first = (common[k] if k < len(order) else 0), k - 1
+        while stack[-1][0] > length:
+            deep, first = stack.pop()
+            leaves = order[first:k]
+            before = {(flat[i - 1] if place[i] else f"start {i}") for i in leaves}
+            if deep >= depth and len(before) > 1:
+                found.append(sorted((owner[i], place[i], place[i] + deep) for i in leaves))
+        if stack[-1][0] < length:
+            stack.append((length, first))
+    return found
 
 
 def _stretches(docs: DataFrame, leaves: DataFrame, words: int) -> DataFrame:
@@ -171,7 +179,7 @@ def _subtrees(stretches: DataFrame, words: int) -> DataFrame:
     def grow(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
         for batch in batches:
-            for part in (batch.slice(k, LARGEST) for k in range(0, batch.num_rows, LARGEST)):
+            for part in (batch.slice(k, 2048) for k in range(0, batch.num_rows, 2048)):
                 g = part.column(0).to_numpy()
                 change = np.flatnonzero(g[1:] != g[:-1]) + 1
                 if held and held[-1].column(0)[-1].as_py() != g[0]:
@@ -187,10 +195,14 @@ def _subtrees(stretches: DataFrame, words: int) -> DataFrame:
 
     def unrolled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for g, u, n, raw in zip(*(batch.column(k).to_pylist() for k in (0, 1, 3, 4)), strict=True):
-                h, k = np.frombuffer(raw, np.uint64), np.arange(n)
-                lanes = [rolled(h, x).span(k, k + words).view(np.int64) for x in (0, 1)]
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(n, g)), pa.array(np.full(n, u)), pa.array(np.int64(1) << k), pa.array(lanes[0]), pa.array(lanes[1])], names=["g", "u", "bit", "w0", "w1"])
+            n = batch.column(3).to_numpy()
+            h = np.frombuffer(b"".join(batch.column(4).to_pylist()), np.uint64)
+            inner = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+            at = np.repeat(np.cumsum(n - 1 + words) - (n - 1 + words), n) + inner
+            cols = [np.repeat(batch.column(k).to_numpy(), n) for k in (0, 1)]
+            cols += [np.int64(1) << inner, *[rolled(h, x).span(at, at + words).view(np.int64) for x in (0, 1)]]
+            if len(h):
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["g", "u", "bit", "w0", "w1"])
 
     near = stretches.where(F.col("m") <= LARGEST).repartition("g").sortWithinPartitions("g").mapInArrow(grow, "g long, u long, mask long")
     far = stretches.where(F.col("m") > LARGEST).mapInArrow(unrolled, "g long, u long, bit long, w0 long, w1 long")
