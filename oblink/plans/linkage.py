@@ -44,7 +44,13 @@ def link(a: DataFrame, b: DataFrame, p: LinkParams, matcher: Matcher, rank: str
         pairs = binjoin.fast_join(bins_a, bins_b)
     live = pairs.where("tag >= 0")  # pure-pad bins hold no record that could match
     slots = [smoothing.slots_of(x, y, s, p.seed, rank) for x, y, s in ((ba, bins_a, sa), (bb, bins_b, sb))]
-    matches = compare.compare(compare.slot_pairs(live, *slots), a, b, matcher)
+    if matcher.keys and p.join == "fast":
+        # A necessary equality joins together with the tag: the pairs are those of the joined bins that can match, and no
+        # bin is expanded. What a secure run would compare is still counted by the cost.
+        left, right = (x.join(df.select("rid", *matcher.keys), "rid").withColumnRenamed("rid", f"rid_{c}").drop("sbin", "slot") for x, df, c in ((slots[0], a, "a"), (slots[1], b, "b")))
+        matches = left.join(right, ["dup", "tag", *matcher.keys]).select("rid_a", "rid_b").distinct()
+    else:
+        matches = compare.compare(compare.slot_pairs(live, *slots), a, b, matcher)
     return LinkResult(matches, pairs, measures.cost(bins_a, bins_b, sa, sb), bins_a, bins_b, sa, sb)
 
 
