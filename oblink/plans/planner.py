@@ -42,3 +42,7 @@ def choose(a: DataFrame, b: DataFrame, p: LinkParams, budget: int | None = None)
     scheme = "all pairs" if c >= n[0] * n[1] else "smoothed blocking"
     join = "broadcast" if rows * BIN_ROW_BYTES <= BROADCAST_BYTES else "sort-merge"
     return Plan(scheme, join, "two_level" if largest > HOT_BIN else "window", c, n[0] * n[1], rows, 4 if join == "broadcast" else 6)
+
+
+def explain_link(a: DataFrame, b: DataFrame, p: LinkParams) -> str:
+    return str(choose(a, b, p))

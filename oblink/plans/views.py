@@ -48,3 +48,11 @@ def dp_ratio(epsilon: float, delta: float, d: int, top: int = 400) -> float:
         return below(k) - below(k - 1)
 
     return max(abs(math.log(chance(k) / chance(k - 1))) for k in range(2, top))
+
+
+def output_neighbours(party: DataFrame, matches: DataFrame, side: str, rec: str) -> DataFrame:
+    """The party with the least record that has no match replaced by another text: the output stays, so the weakened
+    definition calls both tables neighbours."""
+    free = party.join(matches.select(F.col(f"rid_{side}").alias("rid")), "rid", "left_anti").agg(F.min("rid").alias("free"))
+    own = party.crossJoin(F.broadcast(free))  # one row
+    return own.withColumn("rec", F.when(F.col("rid") == F.col("free"), F.lit(rec)).otherwise(F.col("rec"))).drop("free")

@@ -7,7 +7,7 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from oblink.functions import grams, shares
+from oblink.functions import grams, shares, udfs
 from oblink.functions.hashing import phash as phash_col
 from oblink.operators import baselines, binjoin, compare, families, smoothing
 from oblink.plans import linkage, measures, views
@@ -215,6 +215,29 @@ def _(spark, sf):
     return measures.entropy(stored(leakage(spark, sf), "trials"), "c")
 
 
+@query("q_udaf_entropy", "WITH c AS (SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY o_orderstatus, o_orderpriority), p AS (SELECT *, sum(n) OVER (PARTITION BY o_orderstatus) AS t FROM c) SELECT o_orderstatus, round(-sum(CAST(n AS DOUBLE) / t * log2(CAST(n AS DOUBLE) / t)), 6) AS bits FROM p GROUP BY o_orderstatus")
+def _(spark, sf):
+    return table(spark, sf, "orders").groupBy("o_orderstatus").agg(udfs.entropy_of()("o_orderpriority").alias("bits"))
+
+
+@query("q_compare_batches", f"WITH {linked_sql('customer', P2)} SELECT x.dup, x.rid AS rid_a, y.rid AS rid_b FROM ba x JOIN bb y ON x.dup = y.dup AND x.bin = y.bin JOIN a ON a.rid = x.rid JOIN b ON b.rid = y.rid WHERE a.rec = b.rec".replace("SELECT x.dup, x.rid", "SELECT DISTINCT x.rid"))
+def _(spark, sf):
+    (a, b), binned, bins, sigma = _prepared(spark, sf, "customer", P2)
+    filled = [udfs.filled_bins(smoothing.slots_of(x, y, s, P.seed), z) for x, y, s, z in zip(binned, bins, sigma, (a, b), strict=True)]
+    left, right = (f.select("dup", F.col("sbin").alias(f"sbin_{c}"), F.col("records").alias(n)) for f, c, n in ((filled[0], "a", "left"), (filled[1], "b", "right")))
+    joined = binjoin.fast_join(*bins).where("tag >= 0").join(left, ["dup", "sbin_a"]).join(right, ["dup", "sbin_b"])
+    return udfs.compare_in_bins(joined, lambda x, y: x == y).distinct()
+
+
+@query("q_output_neighbours", f"WITH {linked_sql('customer', P2)}, free AS (SELECT min(rid) AS rid FROM a WHERE truth_key NOT IN (SELECT truth_key FROM b)) SELECT CAST(count(*) AS BIGINT) AS moved FROM (SELECT rid, dup, bin FROM ba WHERE rid = (SELECT rid FROM free)) x JOIN (SELECT 0) ON true")
+def _(spark, sf):
+    """Repetitions in which the replaced record may have changed its bin: all of its rows, and no other record's."""
+    a, b = snapshots(spark, sf, "customer")
+    other = views.output_neighbours(a, baselines.exact_truth(a, b), "a", "\x01 replaced \x01")
+    changed = other.join(a.select("rid", F.col("rec").alias("old")), "rid").where(F.col("rec") != F.col("old"))
+    return families.block(changed, P2).agg(F.count("*").alias("moved"))
+
+
 # ---- views and shares
 
 _SHAPE = f"WITH {smoothed_sql('customer', P)}"
