@@ -27,8 +27,8 @@ from pyspark.sql import functions as F
 from oblink.llm.labelled import logistic, sample, sigmoid
 from oblink.llm.words import slices
 
-PER_CLASS, FIT_CHARS = (9000, 3000), 16_384
-GRAM, STANDING_OUT, TIMES, SEGMENTS, SEGMENT_BYTES, ORDINARY_BYTES = 4, 0.2, 10, 400, 8192, 32_768
+PER_CLASS, FIT_CHARS = (8000, 3000), 12_288
+GRAM, STANDING_OUT, TIMES, SEGMENTS, SEGMENT_BYTES, ORDINARY_BYTES = 8, 0.2, 8, 400, 8192, 32_768
 WINDOW, STEP, LEVEL = 72, 56, 12
 
 
@@ -49,21 +49,20 @@ def grams(raw: bytes, n: int = GRAM) -> np.ndarray:
     return out
 
 
-def _documents_with(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-    return np.unique(np.concatenate([np.unique(grams(t)) for t in texts]), return_counts=True)
-
-
 def contrast(toxic: list[bytes], ordinary: list[bytes]) -> np.ndarray:
     """n-grams that stand out in toxic documents, by the ratio of the shares and the normal deviate of their difference."""
-    keys, n1 = _documents_with(toxic)
-    other, n0 = _documents_with(ordinary)
+    keys, n1 = np.unique(np.concatenate([np.unique(grams(t)) for t in toxic]), return_counts=True)
+    keys, n1 = keys[n1 >= 3], n1[n1 >= 3]
     if not len(keys):
         return keys
-    at = np.minimum(np.searchsorted(other, keys), max(len(other) - 1, 0))
-    c0 = np.where(other[at] == keys, n0[at], 0) if len(other) else np.zeros(len(keys))
+    c0 = np.zeros(len(keys), np.int64)
+    for t in ordinary:  # one at a time: only grams of toxic texts are counted
+        g = np.unique(grams(t))
+        at = np.minimum(np.searchsorted(keys, g), len(keys) - 1)
+        c0[at[keys[at] == g]] += 1
     p1, p0, p = n1 / len(toxic), c0 / len(ordinary), (n1 + c0) / (len(toxic) + len(ordinary))
     z = (p1 - p0) / np.sqrt(p * (1 - p) * (1 / len(toxic) + 1 / len(ordinary)) + 1e-12)
-    return keys[(z > STANDING_OUT * z.max()) & (z > 2.5) & (n1 >= 3) & (p1 >= TIMES * (c0 + 0.5) / len(ordinary))]
+    return keys[(z > STANDING_OUT * z.max()) & (z > 2.5) & (p1 >= TIMES * (c0 + 0.5) / len(ordinary))]
 
 
 def segments(toxic: list[bytes], keys: np.ndarray) -> Counter:
