@@ -26,7 +26,7 @@ from oblink.llm.labelled import sample, sigmoid
 from oblink.llm.shared import width
 from oblink.llm.words import Words, mix, slices, split_words
 
-PER_CLASS, FIT_CHARS = (6000, 9000), 16_384
+PER_CLASS, FIT_CHARS = (5000, 8000), 12_288
 BUCKETS, DIMS, NONZERO, REACH, PARTS = 4096, 32, 3, 2, 16
 POOL_BYTES = 1 << 18  # of text whose word vectors are in memory at a time
 HIDDEN, EPOCHS, RATE, DECAY = 32, 60, 3e-3, 1e-4

@@ -7,6 +7,7 @@ rolled over the words with prefix sums, so the cost of a text does not depend on
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -39,6 +40,14 @@ CLASSES = {kind: _classes(kind) for kind in ("space", "alnum", "marks")}
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[0x41:0x5B] += 32
 
+try:
+    _give_back = ctypes.CDLL("libc.so.6").malloc_trim
+except (OSError, AttributeError):  # another C library
+
+    def _give_back(_: int) -> None:
+        pass
+
+
 _powers: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
 
@@ -157,6 +166,7 @@ def slices(texts: pa.Array, most: int = SLICE_BYTES) -> Iterator[tuple[int, int,
         j = max(i + 1, int(np.searchsorted(at, at[i] + most, "right")) - 1)
         yield i, j, raw[at[i] : at[j]], at[i : j + 1] - at[i]
         i = j
+    _give_back(0)  # a worker lives on, and its freed arrays would stay with it
 
 
 def word_hashes(words: list[str]) -> np.ndarray:
