@@ -210,9 +210,10 @@ def _(spark, sf):
     return leakage(spark, sf).groupBy("c").agg(F.count("*").alias("n"))
 
 
-@query("q_leakage_entropy", _LEAK + ", h AS (SELECT c, count(*) AS m FROM c GROUP BY c) SELECT (SELECT round(-sum(m / 200.0 * log2(m / 200.0)), 6) FROM h) AS bits, round(avg(c), 6) AS mean, round(stddev_samp(c), 6) AS sd, round(0.5 * log2(2 * pi() * exp(1) * round(stddev_samp(c), 6) * round(stddev_samp(c), 6)), 4) AS normal_bits FROM c")
+@query("q_leakage_entropy", _LEAK + ", h AS (SELECT c, count(*) AS m FROM c GROUP BY c) SELECT (SELECT round(-sum(m / 200.0 * log2(m / 200.0)), 6) FROM h) AS bits, round(avg(c), 6) AS mean, round(stddev_samp(c), 6) AS sd, round(0.5 * log2(2 * pi() * exp(1) * round(stddev_samp(c), 6) * round(stddev_samp(c), 6)), 4) AS normal_bits FROM " + f"(SELECT c // {_s * _s} AS c FROM c) x")
 def _(spark, sf):
-    return measures.entropy(stored(leakage(spark, sf), "trials"), "c")
+    """Of joined bin pairs: c moves in steps of sigma squared."""
+    return measures.entropy(stored(leakage(spark, sf).select(F.expr(f"c div {_s * _s}").alias("c")), "trials"), "c")
 
 
 @query("q_udaf_entropy", "WITH c AS (SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY o_orderstatus, o_orderpriority), p AS (SELECT *, sum(n) OVER (PARTITION BY o_orderstatus) AS t FROM c) SELECT o_orderstatus, round(-sum(CAST(n AS DOUBLE) / t * log2(CAST(n AS DOUBLE) / t)), 6) AS bits FROM p GROUP BY o_orderstatus")
