@@ -2,8 +2,9 @@
 
 A node of the tree that is to become k shards is cut at the weight floor(k/2)/k along its widest dimension. The cut is
 found by histograms over all rows of all nodes of a level at once, each zooming into the bucket that holds the wanted
-weight; the driver sees buckets, never rows. Dimensions are scaled to 20 bits; below them an order key holds bits of the
-text's checksum, then of the id, so that rows with equal metadata can be cut and equal texts stay side by side.
+weight; the driver sees buckets, never rows. Dimensions are what all copies of a text share (size, language, checksum),
+scaled to 20 bits; below them an order key holds bits of the text's checksum, then of the id. So equal texts are one block
+of the order: a cut goes between blocks, and through one only if its weight is over GROUP of a shard's.
 
 Three laws: `bytes` (the tree; sizes near equal), `rows` (counts at most one apart), `key` (highest random weight of
 (doc_id, shard): one more shard takes rows only into itself). Defined results: a null text has 16 bytes and the checksum
@@ -22,7 +23,7 @@ from pyspark.sql.window import Window
 
 from oblink.llm.shared import stored
 
-COORD, TIE, BUCKETS, PER_BIN = 20, 40, 1024, 50_000
+COORD, TIE, ROW_BITS, BUCKETS, GROUP, PER_BIN = 20, 40, 16, 1024, 0.005, 50_000
 
 
 @dataclass
@@ -37,15 +38,15 @@ def measured(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     """doc_id, size (UTF-8 bytes of the text and 16), text_crc32, and the metadata dimensions of each row."""
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     have = {c.lower() for c in docs.columns}
-    coded = [F.pmod(F.xxhash64(F.col(c).cast("string")), F.lit(1 << COORD)).cast("double") if c in have else F.lit(0.0) for c in ("lang", "source")]
+    lang = F.pmod(F.xxhash64(F.col("lang").cast("string")), F.lit(1 << COORD)).cast("double") if "lang" in have else F.lit(0.0)
     size = F.octet_length(text) + F.lit(16)
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), size.cast("long").alias("size"), F.crc32(F.encode(text, "utf-8")).alias("text_crc32"), F.log2(size).alias("m0"), coded[0].alias("m1"), coded[1].alias("m2"), F.col(id_col).cast("double").alias("m3"))
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), size.cast("long").alias("size"), F.crc32(F.encode(text, "utf-8")).alias("text_crc32"), F.log2(size).alias("m0"), lang.alias("m1"), F.crc32(F.encode(text, "utf-8")).cast("double").alias("m2"))
 
 
 def _keyed(rows: DataFrame, dims: list[str]) -> DataFrame:
     """An order key of 60 bits for each dimension."""
     lim = rows.agg(*[f(c).alias(f"{n}{c}") for c in dims for n, f in (("a", F.min), ("b", F.max))]).first()
-    tie = F.shiftleft(F.pmod(F.xxhash64("text_crc32", "size"), F.lit(1 << 24)), 16) + F.pmod(F.xxhash64("doc_id"), F.lit(1 << 16))
+    tie = F.shiftleft(F.pmod(F.xxhash64("text_crc32", "size"), F.lit(1 << (TIE - ROW_BITS))), ROW_BITS) + F.pmod(F.xxhash64("doc_id"), F.lit(1 << ROW_BITS))
 
     def key(c: str) -> Column:
         low, high = lim[f"a{c}"] or 0.0, lim[f"b{c}"] or 0.0
@@ -68,9 +69,11 @@ def _cuts(rows: DataFrame, nodes: dict[int, Node], weight: str, dims: int) -> di
         n = nodes.get(r["node"])
         if n and n.k > 1:
             d = max(range(dims), key=lambda d: ((r[f"b{d}"] >> TIE) - (r[f"a{d}"] >> TIE), r[f"b{d}"] - r[f"a{d}"], -d))
-            open_[r["node"]] = [d, r[f"a{d}"], r[f"b{d}"] + 1, r["w"] * (n.k // 2) / n.k, r["w"] / n.k / 1000]
+            open_[r["node"]] = [d, r[f"a{d}"] >> ROW_BITS << ROW_BITS, r[f"b{d}"] + 1, r["w"] * (n.k // 2) / n.k, r["w"] / n.k]
+    block = 1 << ROW_BITS
     while open_:
         step = {k: -(-(high - low) // BUCKETS) for k, (_, low, high, _, _) in open_.items()}
+        step |= {k: -(-step[k] // block) * block for k, (_, low, high, _, _) in open_.items() if high - low > block}
         look = _small(rows, [(k, o[0], o[1], o[2], step[k]) for k, o in open_.items()], "node dim low high step")
         key = F.element_at("keys", (F.col("dim") + 1).cast("int"))
         counted = rows.join(look, "node").select("node", key.alias("key"), "low", "high", "step", weight).where("key >= low and key < high")
@@ -78,17 +81,17 @@ def _cuts(rows: DataFrame, nodes: dict[int, Node], weight: str, dims: int) -> di
         for r in counted.groupBy("node", F.expr("(key - low) div step").alias("bucket")).agg(F.sum(weight).alias("w")).collect():  # BUCKETS a node at most
             hist.setdefault(r["node"], []).append((r["bucket"], r["w"]))
         for k, o in list(open_.items()):
-            d, low, _, want, least = o
+            d, low, _, want, share = o
             for bucket, w in sorted(hist[k]):
                 if want > w:
                     want -= w
                     continue
                 a, b = low + bucket * step[k], low + (bucket + 1) * step[k]
-                if w <= least or step[k] == 1:
+                if w <= share / 1000 or step[k] == 1 or (step[k] == block and w <= share * GROUP):
                     done[k] = (d, a if want * 2 <= w else b)
                     del open_[k]
                 else:
-                    open_[k] = [d, a, b, want, least]
+                    open_[k] = [d, a, b, want, share]
                 break
             else:
                 done[k] = (d, low + BUCKETS * step[k])
@@ -98,7 +101,7 @@ def _cuts(rows: DataFrame, nodes: dict[int, Node], weight: str, dims: int) -> di
 
 def tree_shards(rows: DataFrame, shards: int, weight: str = "size", dims: list[str] | None = None) -> DataFrame:
     """rows of measured() with their shard."""
-    dims = dims or ["m0", "m1", "m2", "m3"]
+    dims = dims or ["m0", "m1", "m2"]
     at, nodes = stored(_keyed(rows, dims), "keys"), {0: Node(0, shards)}
     while any(n.k > 1 for n in nodes.values()):
         cuts = _cuts(at, nodes, weight, len(dims))
