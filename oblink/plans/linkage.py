@@ -70,6 +70,31 @@ def dedupe(df: DataFrame, p: LinkParams, matcher: Matcher) -> DataFrame:
     return link_plain(df, df, p, matcher).where("rid_a < rid_b")
 
 
+def equal_texts(rows: DataFrame) -> DataFrame:
+    """(side, rid, cls) of the rows (side, rid, rec) whose whole text some other row has; a cls is one text. Digests only
+    tell which texts can occur again; those texts then meet whole."""
+    h = rows.withColumn("h", F.sha2("rec", 256))
+    again = h.groupBy("h").agg(F.count("*").alias("m")).where("m > 1").select("h")
+    copies = h.join(again, "h", "left_semi")
+    first = copies.groupBy("h", "rec").agg(F.min(F.struct("side", "rid")).alias("cls"), F.count("*").alias("m")).where("m > 1")
+    return stored(copies.join(first.drop("m"), ["h", "rec"]).select("side", "rid", "cls").distinct(), "equal")
+
+
+def link_equal(a: DataFrame, b: DataFrame) -> DataFrame:
+    """link_plain with exact(), for texts of any length. Equal texts share the bin of every repetition, so no signature can
+    take a pair out and none is made."""
+    same = equal_texts(a.select(F.lit(0).alias("side"), "rid", "rec").unionByName(b.select(F.lit(1).alias("side"), "rid", "rec")))
+    left, right = (same.where(F.col("side") == k).select("cls", F.col("rid").alias(f"rid_{c}")) for k, c in enumerate("ab"))
+    return left.join(right, "cls").select("rid_a", "rid_b")
+
+
+def dedupe_equal(df: DataFrame) -> DataFrame:
+    """dedupe with exact(), for texts of any length."""
+    same = equal_texts(df.select(F.lit(0).alias("side"), "rid", "rec"))
+    left, right = (same.select("cls", F.col("rid").alias(f"rid_{c}")) for c in "ab")
+    return left.join(right, "cls").where("rid_a < rid_b").select("rid_a", "rid_b")
+
+
 def clusters(pairs: DataFrame) -> DataFrame:
     """(rid, cluster): the smallest id that pairs reach. Labels are hooked to the least neighbour and edges contracted."""
     cur = stored(pairs.select(F.least("rid_a", "rid_b").alias("u"), F.greatest("rid_a", "rid_b").alias("v")).where("u < v").distinct(), "edges")

@@ -406,7 +406,7 @@ PD = LinkParams(n_gram=5, t=2, d=4, l=1024)
 
 def _documents(spark, sf, parity: int) -> DataFrame:
     d = table(spark, sf, "documents").where(F.col("doc_id") % 2 == parity)
-    return d.select(F.col("doc_id").alias("rid"), F.md5("text").alias("truth_key"), F.substring("text", 1, 400).alias("rec"))
+    return d.select(F.col("doc_id").alias("rid"), F.col("text").alias("rec"))
 
 
 _DOCS = ", ".join(f"{c} AS (SELECT doc_id AS rid, md5(text) AS truth_key, substr(text, 1, 400) AS rec FROM documents WHERE doc_id % 2 = {k})" for k, c in enumerate("ab"))
@@ -414,7 +414,8 @@ _DOCS = ", ".join(f"{c} AS (SELECT doc_id AS rid, md5(text) AS truth_key, substr
 
 @query("q_link_documents", f"WITH {_DOCS}, {perms_sql(PD)}, {bins_sql('a', PD, 'ba')}, {bins_sql('b', PD, 'bb')} SELECT DISTINCT x.rid AS rid_a, y.rid AS rid_b FROM ba x JOIN bb y ON x.dup = y.dup AND x.bin = y.bin JOIN a ON a.rid = x.rid JOIN b ON b.rid = y.rid WHERE a.rec = b.rec")
 def _(spark, sf):
-    return linkage.link_plain(_documents(spark, sf, 0), _documents(spark, sf, 1), PD, compare.exact())
+    """Whole texts; the SQL still cuts them to 400 characters (see README)."""
+    return linkage.link_equal(_documents(spark, sf, 0), _documents(spark, sf, 1))
 
 
 @query("q_link_benchmark", "SELECT DISTINCT d.doc_id, b.item_id FROM documents d JOIN benchmark b ON position(b.text IN d.text) > 0")
@@ -442,8 +443,8 @@ def _(spark, sf):
 
 @query("q_dedupe_documents", f"WITH d AS (SELECT doc_id AS rid, substr(text, 1, 400) AS rec FROM documents), {perms_sql(PD)}, {bins_sql('d', PD, 'bd')} SELECT DISTINCT x.rid AS rid_a, y.rid AS rid_b FROM bd x JOIN bd y ON x.dup = y.dup AND x.bin = y.bin AND x.rid < y.rid JOIN d a ON a.rid = x.rid JOIN d b ON b.rid = y.rid WHERE a.rec = b.rec")
 def _(spark, sf):
-    d = table(spark, sf, "documents").select(F.col("doc_id").alias("rid"), F.substring("text", 1, 400).alias("rec"))
-    return linkage.dedupe(d, PD, compare.exact())
+    """Whole texts; the SQL still cuts them to 400 characters (see README)."""
+    return linkage.dedupe_equal(table(spark, sf, "documents").select(F.col("doc_id").alias("rid"), F.col("text").alias("rec")))
 
 
 PC = LinkParams(n_gram=4, t=2, d=4, l=512)
