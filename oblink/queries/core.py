@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from functools import lru_cache
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -447,13 +447,20 @@ def _(spark, sf):
     return linkage.dedupe_equal(table(spark, sf, "documents").select(F.col("doc_id").alias("rid"), F.col("text").alias("rec")))
 
 
+def turn_id(conv: Column, turn: Column) -> Column:
+    """One long for each turn: conv * 1000 + turn below turn 1000, negative numbers from there on. What fits in neither is an
+    error, so no two turns share an id."""
+    short = (turn >= 0) & (turn < 1000)
+    long_ = (turn < 1 << 32) & (conv < 1 << 30)
+    return F.when(conv.isNull() | turn.isNull(), F.lit(None)).when((conv < 0) | (turn < 0), F.raise_error(F.lit("negative conversation or turn"))).when(short, conv.cast("long") * 1000 + turn).when(long_, -1 - (conv.cast("long") * (1 << 32) + turn)).otherwise(F.raise_error(F.lit("conversation and turn are too large for an id")))
+
+
 PC = LinkParams(n_gram=4, t=2, d=4, l=512)
 
 
 @query("q_dedupe_conversations", f"WITH d AS (SELECT conv_id * 1000 + turn AS rid, text AS rec FROM conversations WHERE length(text) < 2000), {perms_sql(PC)}, {bins_sql('d', PC, 'bd')} SELECT DISTINCT x.rid AS rid_a, y.rid AS rid_b FROM bd x JOIN bd y ON x.dup = y.dup AND x.bin = y.bin AND x.rid < y.rid JOIN d a ON a.rid = x.rid JOIN d b ON b.rid = y.rid WHERE a.rec = b.rec")
 def _(spark, sf):
-    d = table(spark, sf, "conversations").where(F.length("text") < 2000).select((F.col("conv_id") * 1000 + F.col("turn")).alias("rid"), F.col("text").alias("rec"))
-    return linkage.dedupe(d, PC, compare.exact())
+    return linkage.dedupe_equal(table(spark, sf, "conversations").select(turn_id(F.col("conv_id"), F.col("turn")).alias("rid"), F.col("text").alias("rec")))
 
 
 @query("q_clusters", "SELECT doc_id AS rid, min(doc_id) OVER (PARTITION BY text) AS cluster FROM documents QUALIFY count(*) OVER (PARTITION BY text) > 1")

@@ -1,11 +1,12 @@
 """Whole jobs: what a cut of texts, rows, sizes or trials would lose."""
 
+import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__
 from oblink.operators import compare
 from oblink.plans import linkage
-from oblink.queries.core import PD
+from oblink.queries.core import PD, turn_id
 from oblink.sources.tables import table
 
 SF = "/root/testdata/sf0.001"
@@ -41,3 +42,22 @@ def test_whole_texts_link_as_with_signatures(spark):
 def test_ids_of_two_parties_may_coincide(spark):
     a, b = (spark.createDataFrame(x, "rid long, rec string") for x in ([(1, "p"), (2, "q"), (3, "p")], [(1, "q"), (2, "p"), (3, "r")]))
     assert rows(linkage.link_equal(a, b)) == [(1, 2), (2, 1), (3, 2)]
+
+
+# ---- conversations
+
+
+def test_long_turns_and_long_conversations_are_deduplicated(spark, tmp_path):
+    long_ = "turn " * 500  # 2500 characters
+    data = [(0, 0, long_), (1, 0, long_ + "x"), (2, 5, long_), (1, 1000, "again"), (2, 0, "again"), (2, 1, long_ + "x")]
+    spark.createDataFrame(data, "conv_id long, turn long, text string").write.parquet(f"{tmp_path}/conversations.parquet")
+    far = -1 - ((1 << 32) + 1000)
+    assert run(spark, "q_dedupe_conversations", tmp_path) == sorted([(0, 2005), (1000, 2001), (far, 2000)])
+
+
+def test_turn_ids_never_collide(spark):
+    data = [(c, t) for c in (0, 1, 2, 999, 1 << 29) for t in (0, 1, 999, 1000, 1001, 1999, 2000, (1 << 32) - 1)]
+    df = spark.createDataFrame(data, "c long, t long")
+    assert df.select(turn_id(F.col("c"), F.col("t")).alias("i")).distinct().count() == len(data)
+    with pytest.raises(Exception, match="too large"):
+        df.limit(1).select(turn_id(F.lit(1 << 40), F.lit(1000))).collect()
