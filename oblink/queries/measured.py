@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -14,7 +16,7 @@ from oblink.plans import linkage, measures, views
 from oblink.plans.params import LinkParams
 from oblink.queries.base import PARAMS, bins_sql, linked_sql, party_sql, perms_sql, phash, query, smoothed_sql
 from oblink.queries.core import P2, P4, P, _ints, _prepared
-from oblink.sources.tables import snapshots, stored, table
+from oblink.sources.tables import least_keys, snapshots, stored, table
 
 EPSILON, DELTA = 1.6, 1e-5
 
@@ -216,6 +218,65 @@ def _(spark, sf):
     return measures.entropy(stored(leakage(spark, sf).select(F.expr(f"c div {_s * _s}").alias("c")), "trials"), "c")
 
 
+#: The published experiment: records a party, bins, repetitions, random partners.
+PAPER_N, PAPER_L, PAPER_D, PAPER_TRIALS = 10_000, 1024, 32, 10_000
+
+
+def mixed(x: np.ndarray) -> np.ndarray:
+    """64 well-mixed bits of each 64-bit number."""
+    with np.errstate(over="ignore"):
+        x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+        x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
+
+
+def random_bins(who: int, ids: np.ndarray, d: int, l: int) -> np.ndarray:
+    """(d, len(ids)) bins: seeded hashes of (who, repetition, id)."""
+    with np.errstate(over="ignore"):
+        key = mixed(np.uint64(who) * np.uint64(PAPER_D * 2) + np.arange(1, d + 1, dtype=np.uint64))
+        return (mixed(key[:, None] + mixed(ids.astype(np.uint64) + np.uint64(1))[None, :]) >> np.uint64(32)) % np.uint64(l)
+
+
+def chunk_counts(binned: np.ndarray, l: int, sigma: int) -> np.ndarray:
+    """Smoothed bins with records, by repetition and bin."""
+    d = len(binned)
+    flat = (binned + (np.arange(d, dtype=np.uint64) * np.uint64(l))[:, None]).ravel().astype(np.int64)
+    return -(-np.bincount(flat, minlength=d * l) // sigma)
+
+
+def leakage_paper(spark, sf, trials: int = PAPER_TRIALS, n: int = PAPER_N, l: int = PAPER_L, d: int = PAPER_D) -> tuple[DataFrame, int, int]:
+    """((trial, pairs), n, sigma): joined bin pairs of one fixed table, the n least orders, with random partners of its size;
+    c is pairs times sigma squared. A table of fewer orders gives its own n. A trial is one histogram in a worker and one
+    row; nothing is shuffled."""
+    if d > 2 * PAPER_D - 1:  # keys of random_bins
+        raise ValueError("too many repetitions")
+    own = np.array([r[0] for r in least_keys(table(spark, sf, "orders"), "o_orderkey", n).select("o_orderkey").collect()], np.int64)
+    n = len(own)
+    sigma = smoothing.capacity(n, l)
+    ka = chunk_counts(random_bins(0, own, d, l), l, sigma)
+
+    def run(batches):
+        for pdf in batches:
+            pairs = [int((ka * chunk_counts(random_bins(t + 1, np.arange(n), d, l), l, sigma)).sum()) for t in pdf["id"]]
+            yield pd.DataFrame({"trial": pdf["id"], "pairs": np.array(pairs, np.int64)})
+
+    return spark.range(0, trials, 1, min(trials, 96)).mapInPandas(run, "trial long, pairs long"), n, sigma
+
+
+@query("q_leakage_paper_hist")
+def _(spark, sf):
+    got, n, sigma = leakage_paper(spark, sf)
+    return got.groupBy((F.col("pairs") * sigma * sigma).alias("c")).agg(F.count("*").alias("trials")).select(F.lit(n).alias("n"), "c", "trials")
+
+
+@query("q_leakage_paper_entropy")
+def _(spark, sf):
+    """Bits of c, beside the most that so many trials can show."""
+    got, n, _ = leakage_paper(spark, sf)
+    e = measures.entropy(stored(got.select("pairs"), "trials"), "pairs")
+    return e.select(F.lit(n).alias("n"), F.lit(PAPER_TRIALS).alias("trials"), F.lit(round(math.log2(PAPER_TRIALS), 4)).alias("ceiling"), "*")
+
+
 @query("q_udaf_entropy", "WITH c AS (SELECT o_orderstatus, o_orderpriority, count(*) AS n FROM orders GROUP BY o_orderstatus, o_orderpriority), p AS (SELECT *, sum(n) OVER (PARTITION BY o_orderstatus) AS t FROM c) SELECT o_orderstatus, round(-sum(CAST(n AS DOUBLE) / t * log2(CAST(n AS DOUBLE) / t)), 6) AS bits FROM p GROUP BY o_orderstatus")
 def _(spark, sf):
     return table(spark, sf, "orders").groupBy("o_orderstatus").agg(udfs.entropy_of()("o_orderpriority").alias("bits"))

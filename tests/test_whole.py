@@ -1,11 +1,14 @@
 """Whole jobs: what a cut of texts, rows, sizes or trials would lose."""
 
+from collections import Counter
+
 import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__
 from oblink.operators import compare
 from oblink.plans import linkage
+from oblink.queries import measured
 from oblink.queries.core import PD, turn_id
 from oblink.sources.tables import table
 
@@ -61,3 +64,36 @@ def test_turn_ids_never_collide(spark):
     assert df.select(turn_id(F.col("c"), F.col("t")).alias("i")).distinct().count() == len(data)
     with pytest.raises(Exception, match="too large"):
         df.limit(1).select(turn_id(F.lit(1 << 40), F.lit(1000))).collect()
+
+
+# ---- leakage
+
+
+def test_leakage_is_registered_at_the_published_size():
+    assert (measured.PAPER_N, measured.PAPER_L, measured.PAPER_D, measured.PAPER_TRIALS) == (10_000, 1024, 32, 10_000)
+    assert {"q_leakage_paper_hist", "q_leakage_paper_entropy"} <= set(__spark_entry__.queries())
+
+
+def test_leakage_counts_equal_brute_force(spark):
+    got, n, sigma = measured.leakage_paper(spark, SF, trials=5, n=300, l=16, d=3)
+    own = sorted(r[0] for r in table(spark, SF, "orders").select("o_orderkey").collect())[:300]
+    assert (n, sigma) == (300, 19)
+
+    def mix(x):
+        m = (1 << 64) - 1
+        x = (x ^ x >> 30) * 0xBF58476D1CE4E5B9 & m
+        x = (x ^ x >> 27) * 0x94D049BB133111EB & m
+        return x ^ x >> 31
+
+    def sizes(who, ids):
+        return Counter((r, (mix((mix(who * 64 + r + 1) + mix(i + 1)) % (1 << 64)) >> 32) % 16) for r in range(3) for i in ids)
+
+    a, want = sizes(0, own), []
+    for t in range(5):
+        b = sizes(t + 1, range(300))
+        want.append((t, sum(-(-k // sigma) * -(-b[x] // sigma) for x, k in a.items())))
+    assert rows(got) == want
+
+
+def test_fewer_orders_give_their_own_n(spark):
+    assert measured.leakage_paper(spark, SF, trials=1)[1] == 1500
