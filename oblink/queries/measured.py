@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from oblink.functions import grams, shares, udfs
 from oblink.functions.hashing import phash as phash_col
-from oblink.operators import baselines, binjoin, compare, families, smoothing
+from oblink.operators import baselines, binjoin, compare, families, scan, smoothing
 from oblink.plans import linkage, measures, views
 from oblink.plans.params import LinkParams
 from oblink.queries.base import PARAMS, bins_sql, linked_sql, party_sql, perms_sql, phash, query, smoothed_sql
@@ -485,3 +485,97 @@ def _(spark, sf):
         a, b = (_ints(spark, sf, k).where(F.col("rid") < 2 * n) for k in (0, 1))
         rows.append((_efficiency(spark, sf, n, 256)[0].first()["c"], a.join(b.select("v"), "v").count()))
     return spark.createDataFrame(rows, "c long, m long").agg(F.round(F.corr("c", "m"), 4).alias("r"))
+
+
+# ---- workloads of whole tables, at the published parameters
+
+#: Published values; gram length is ours.
+PUBLISHED = {name: LinkParams(n_gram=p.n_gram, t=2, d=32, l=1024) for name, p in PARAMS.items()}
+GRIDS = {"t": (1, 2, 3, 4), "d": (4, 8, 16, 32, 64), "l": (512, 1024, 2048, 4096, 8192)}
+
+
+def published_points(name: str, what: str) -> list[LinkParams]:
+    return [PUBLISHED[name].but(**{what: x}) for x in GRIDS[what]]
+
+
+for _name in PARAMS:
+    for _what in GRIDS:
+
+        @query(f"q_sweep_{_what}_{_name}_published")
+        def _(spark, sf, name=_name, what=_what):
+            return sweep(spark, sf, name, published_points(name, what))
+
+
+def size_search(spark, sf, name: str, p: LinkParams, budget: int) -> DataFrame:
+    """Comparisons of the n least records of both parties, for n of an eighth to the whole of the larger one, and the largest n
+    within the budget (0 if none). A party with fewer records is taken whole, and its own number is given."""
+    parties = snapshots(spark, sf, name)
+    ranked = [stored(scan.positions(x.select("rid"), ["rid"], "pos").join(families.block(x, p), "rid").select("pos", "dup", "bin"), "ranked") for x in parties]
+    n = _n(spark, sf, name)
+    whole, seen = max(n), {}
+
+    def at(k: int) -> tuple[int, int]:
+        if k not in seen:
+            sigma = [smoothing.capacity(min(k, m), p.l, p.sigma_rule) for m in n]
+            r = measures.cost(*[smoothing.assign(families.bin_sizes(x.where(F.col("pos") < k)), s) for x, s in zip(ranked, sigma, strict=True)], *sigma).first()
+            seen[k] = (r["c"], r["c_real"])
+        return seen[k]
+
+    def last(lo: int, hi: int, i: int) -> int:
+        """Largest k of lo..hi within the budget by a measure that grows with k; lo is within."""
+        while lo < hi:
+            mid = (lo + hi + 1) // 2
+            lo, hi = (mid, hi) if at(mid)[i] <= budget else (lo, mid - 1)
+        return lo
+
+    # c_real grows with n and is no more than c. c grows with n only while no capacity changes, which is between multiples of l
+    # (capacity rule n / l), so the runs of one capacity are looked at from the highest that c_real allows.
+    best, hi = 0, last(0, whole, 1) if whole else 0
+    while hi > 0 and not best:
+        lo = (hi - 1) // p.l * p.l + 1
+        if at(lo)[0] <= budget:
+            best = last(lo, hi, 0)
+        hi = lo - 1
+    rows = [(label, k) for label, k in (("eighth", whole // 8), ("quarter", whole // 4), ("half", whole // 2), ("whole", whole), ("largest within", best))]
+    out = [(label, min(k, n[0]), min(k, n[1]), at(k)[0], round(at(k)[0] * measures.SLOPE + measures.INTERCEPT, 6), at(k)[0] <= budget) for label, k in rows]
+    return spark.createDataFrame(out, "size string, n_a long, n_b long, c long, secs double, within_hour boolean")
+
+
+for _name in PARAMS:
+
+    @query(f"q_size_search_{_name}")
+    def _(spark, sf, name=_name):
+        return size_search(spark, sf, name, PUBLISHED[name], measures.comparisons_within(3600))
+
+
+BIN_GRID = (64, 256, 1024)
+
+
+def efficiency_whole(spark, sf, bins: tuple[int, ...] = BIN_GRID) -> DataFrame:
+    """(n, l, c, m): comparisons and equal pairs of both parties' n least numbers, for powers of four from 256 on and the whole
+    of the smaller party. All sizes are read off histograms by value; no pair is made."""
+    sides = [stored(scan.positions(_ints(spark, sf, k), ["rid"], "pos").select("pos", "v"), "ints") for k in (0, 1)]
+    whole = min(x.count() for x in sides)
+    sizes = [4**k for k in range(4, 32) if 4**k < whole] + [whole]
+    counts = [x.withColumn("n", F.explode(F.array(*[F.lit(n).cast("long") for n in sizes]))).where("pos < n").groupBy("n", "v").agg(F.count("*").alias(f"cnt_{c}")) for x, c in zip(sides, "ab", strict=True)]
+    counts = [stored(x, "counts") for x in counts]
+    m = counts[0].join(counts[1], ["n", "v"]).groupBy("n").agg(F.sum(F.col("cnt_a") * F.col("cnt_b")).alias("m"))
+    chunks = []
+    for x, c in zip(counts, "ab", strict=True):
+        each = x.withColumn("l", F.explode(F.array(*[F.lit(l) for l in bins]))).withColumn("bin", F.floor(F.col("v") * F.col("l") / (1 << 16)))
+        sigma = F.ceil(F.col("n") / F.col("l"))
+        chunks.append(each.groupBy("n", "l", "bin").agg(F.sum(f"cnt_{c}").alias("cnt")).select("n", "l", "bin", sigma.alias("sigma") if c == "a" else F.lit(1).alias("one"), F.ceil(F.col("cnt") / sigma).alias(f"k_{c}")))
+    every = spark.createDataFrame([(n, l) for n in sizes for l in bins], "n long, l int")
+    c = chunks[0].join(chunks[1], ["n", "l", "bin"]).groupBy("n", "l").agg((F.sum(F.col("k_a") * F.col("k_b")) * F.max("sigma") * F.max("sigma")).cast("long").alias("c"))
+    zero = F.lit(0).cast("long")
+    return every.join(c, ["n", "l"], "left").join(m, "n", "left").select("n", "l", F.coalesce("c", zero).alias("c"), F.coalesce("m", zero).alias("m"))
+
+
+@query("q_efficiency_whole")
+def _(spark, sf):
+    return efficiency_whole(spark, sf)
+
+
+@query("q_c_vs_output_whole")
+def _(spark, sf):
+    return efficiency_whole(spark, sf, (256,)).agg(F.round(F.corr("c", "m"), 4).alias("r"))

@@ -1,16 +1,19 @@
 """Whole jobs: what a cut of texts, rows, sizes or trials would lose."""
 
+import math
 from collections import Counter
 
 import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__
-from oblink.operators import compare
+from oblink.functions.hashing import phash_int
+from oblink.operators import compare, families
 from oblink.plans import linkage
+from oblink.plans.params import SMALL
 from oblink.queries import measured
 from oblink.queries.core import PD, turn_id
-from oblink.sources.tables import table
+from oblink.sources.tables import snapshots, table
 
 SF = "/root/testdata/sf0.001"
 
@@ -97,3 +100,47 @@ def test_leakage_counts_equal_brute_force(spark):
 
 def test_fewer_orders_give_their_own_n(spark):
     assert measured.leakage_paper(spark, SF, trials=1)[1] == 1500
+
+
+# ---- sizes
+
+
+def test_published_grids_are_registered():
+    q = __spark_entry__.queries()
+    assert {f"q_sweep_{w}_{n}_published" for w in "tdl" for n in ("customer", "part")} <= set(q)
+    assert [p.d for p in measured.published_points("part", "d")] == [4, 8, 16, 32, 64]
+    assert [p.l for p in measured.published_points("part", "l")] == [512, 1024, 2048, 4096, 8192]
+
+
+def brute(sides, n, l, d):
+    """c of the first n bin rows (tuples of d bins) of both sides."""
+    s = [max(1, math.ceil(min(n, len(x)) / l)) for x in sides]
+    a, b = (Counter((r, row[r]) for row in x[:n] for r in range(d)) for x in sides)
+    return sum(-(-k // s[0]) * -(-b[x] // s[1]) for x, k in a.items()) * s[0] * s[1]
+
+
+@pytest.mark.parametrize("budget", [3, 2000, 10**9])
+def test_largest_size_within_a_budget(spark, budget):
+    p = SMALL.but(d=2, l=16)
+    sides = []
+    for x in snapshots(spark, SF, "customer"):
+        by = {}
+        for rid, dup, b in families.block(x, p).collect():
+            by.setdefault(rid, {})[dup] = b
+        sides.append([by[r] for r in sorted(by)])
+    whole = max(map(len, sides))
+    got = {r["size"]: r for r in measured.size_search(spark, SF, "customer", p, budget).collect()}
+    assert got["whole"]["c"] == brute(sides, whole, 16, 2)
+    best = max(n for n in range(whole + 1) if brute(sides, n, 16, 2) <= budget)
+    assert got["largest within"]["n_a"] == min(best, len(sides[0])) and got["largest within"]["within_hour"]
+
+
+def test_efficiency_reaches_the_whole_table(spark):
+    keys = sorted(r[0] for r in table(spark, SF, "orders").select("o_orderkey").collect())
+    sides = [[phash_int(f"w1:{k}") % 65536 for k in keys if k % 2 == side] for side in (0, 1)]
+    whole, want = min(map(len, sides)), []
+    for n in (256, whole):
+        a, b = (Counter(x[:n]) for x in sides)
+        m = sum(k * b[v] for v, k in a.items())
+        want += [(n, l, brute([[(v * l // 65536,) for v in x] for x in sides], n, l, 1), m) for l in (64, 256, 1024)]
+    assert rows(measured.efficiency_whole(spark, SF)) == sorted(want)
