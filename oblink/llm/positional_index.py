@@ -1,10 +1,11 @@
 """Benchmark decontamination with a distributed positional inverted index.
 
-The index is sharded by document: a shard is one row that holds, for some whole documents, the sorted positions of each
-term that the query set knows (postings), as packed integers. Shards are a written table, so that one pass over the
-texts serves term counts and every search. A search takes a query's terms from the rarest in the corpus on, and
-intersects their posting lists after subtracting each term's place in the phrase. Words follow the rule of
-"alnum" of `words`, lower-cased over A-Z.
+The index is sharded by document: a shard is one row that holds, for some whole documents, every term with the sorted
+positions of its occurrences (postings), as packed integers, and the terms' bytes. Shards are a written table that knows
+nothing of the query set: one pass over the texts serves term counts and every search, whatever the number of blocks that
+a large query set is searched in. A search takes a query's terms from the rarest in the corpus on, and intersects their
+posting lists after subtracting each term's place in the phrase. Words follow the rule of "alnum" of `words`, lower-cased
+over A-Z; terms are found by hash and then compared by their bytes, so a hit is always one of equal words.
 
 Defined results: a null text has no words; rows are judged one by one, so repeated rows (or ids) give repeated results
 and a null doc_id stays; items without id, text or words match nothing; without documents or items the result is empty
@@ -23,19 +24,19 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from oblink.llm.shared import drop_stored, stored
-from oblink.llm.words import slices, split_words, word_hashes
+from oblink.llm.words import Words, listed, numbers, same, slices, split_words
 
 #: Bytes of query text that one broadcast may hold; a larger query set is searched in blocks of about this size.
 QUERY_BLOCK_BYTES = 16 << 20
 
-SHARD = "shard long, doc_ids array<bigint>, n_words array<int>, terms binary, first binary, positions binary"
+SHARD = "shard long, doc_ids array<bigint>, n_words array<int>, hashes binary, words binary, ends binary, first binary, positions binary"
 
 
 @dataclass
 class Phrases:
     """Distinct phrases as term numbers (padded with -1), and the items that each phrase belongs to."""
 
-    vocabulary: np.ndarray  # sorted word hashes; a term is a place in it
+    vocabulary: Words  # distinct words in the order of their hashes; a term is a place in it
     terms: np.ndarray
     length: np.ndarray
     items: list[list[str]]
@@ -58,74 +59,99 @@ def windows(items: Iterable[tuple[object, str | None]], words: int = 10) -> Phra
         for i in range(max(1, len(t) - words + 1) if t else 0):
             found.setdefault(tuple(t[i : i + words]), set()).add(str(item))
     known = sorted({w for p in found for w in p})
-    hashes = word_hashes([w.decode() for w in known]) if known else np.zeros(0, np.uint64)
-    order = np.argsort(hashes)
-    number = {known[k]: i for i, k in enumerate(order)}
+    known = [known[k] for k in np.argsort(listed(known).hash, kind="stable")]
+    number = {w: i for i, w in enumerate(known)}
     terms = np.full((len(found), max(map(len, found), default=1)), -1, np.int32)
     for k, p in enumerate(found):
         terms[k, : len(p)] = [number[w] for w in p]
-    return Phrases(hashes[order], terms, np.array([len(p) for p in found], np.int32), [sorted(x) for x in found.values()])
+    return Phrases(listed(known), terms, np.array([len(p) for p in found], np.int32), [sorted(x) for x in found.values()])
 
 
-def build_index(docs: DataFrame, vocabulary: np.ndarray, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Postings of the vocabulary's terms over whole documents, one row for each slice of about 2 MB of text."""
-    known = docs.sparkSession.sparkContext.broadcast(vocabulary)
+def located(w: Words, known: Words) -> np.ndarray:
+    """For each word of w: its place in known, whose words are in the order of their hashes, or -1."""
+    out = np.full(len(w.hash), -1, np.int64)
+    at = np.searchsorted(known.hash, w.hash)
+    left = np.flatnonzero(at < len(known.hash))
+    left = left[known.hash[at[left]] == w.hash[left]]
+    while len(left):
+        ok = same(w.data, w.start[left], w.end[left], known.data, known.start[at[left]], known.end[at[left]])
+        out[left[ok]] = at[left[ok]]
+        left = left[~ok]  # unlike words with one hash: the next one
+        at[left] += 1
+        left = left[at[left] < len(known.hash)]
+        left = left[known.hash[at[left]] == w.hash[left]]
+    return out
+
+
+def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """Postings of all terms of whole documents, one row for each slice of about half a megabyte of text."""
 
     def shards(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        vocab, part, seen = known.value, TaskContext.get().partitionId(), 0
+        part, seen = TaskContext.get().partitionId(), 0
         for batch in batches:
             for i, j, data, bounds in slices(batch.column(1)):
                 w = split_words(data, bounds, "alnum", True)
-                at = np.searchsorted(vocab, w.hash)
-                at[at == len(vocab)] = 0
-                hit = np.flatnonzero(vocab[at] == w.hash) if len(vocab) else np.zeros(0, np.int64)
-                term = at[hit].astype(np.int32)
-                order = np.argsort(term, kind="stable")
-                terms, first = np.unique(term[order], return_index=True)
+                number = numbers(w)
+                order = np.lexsort((number, w.hash))  # stable: positions stay sorted inside a term
+                own = number[order]
+                first = np.flatnonzero(np.r_[True, own[1:] != own[:-1]]) if len(own) else np.zeros(0, np.int64)
+                word = order[first]
+                raw = w.data.tobytes()
                 yield pa.RecordBatch.from_arrays(
                     [
                         pa.array([(part << 32) + seen]),
                         pa.array([batch.column(0).slice(i, j - i).to_pylist()], pa.list_(pa.int64())),
                         pa.array([w.counts().astype(np.int32)], pa.list_(pa.int32())),
-                        pa.array([terms.astype(np.int32).tobytes()], pa.binary()),
+                        pa.array([w.hash[word].tobytes()], pa.binary()),
+                        pa.array([b"".join(raw[a:b] for a, b in zip(w.start[word], w.end[word], strict=True))], pa.binary()),
+                        pa.array([np.cumsum(w.end[word] - w.start[word]).astype(np.int32).tobytes()], pa.binary()),
                         pa.array([np.append(first, len(order)).astype(np.int32).tobytes()], pa.binary()),
-                        pa.array([hit[order].astype(np.int32).tobytes()], pa.binary()),
+                        pa.array([order.astype(np.int32).tobytes()], pa.binary()),
                     ],
-                    names=["shard", "doc_ids", "n_words", "terms", "first", "positions"],
+                    names=["shard", "doc_ids", "n_words", "hashes", "words", "ends", "first", "positions"],
                 )
                 seen += 1
 
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(shards, SHARD)
 
 
-def term_counts(index: DataFrame) -> DataFrame:
-    """Occurrences of each term over all documents: (term, n)."""
+def _dictionary(hashes: bytes, words: bytes, ends: bytes) -> Words:
+    end = np.frombuffer(ends, np.int32).astype(np.int64)
+    return Words(np.frombuffer(words, np.uint8), np.append(0, end[:-1])[: len(end)], end, np.zeros(0, np.int64), np.frombuffer(hashes, np.uint64))
+
+
+def term_counts(index: DataFrame, vocabulary: Words) -> DataFrame:
+    """Occurrences of each term of the vocabulary over all documents: (term, n)."""
+    sent = index.sparkSession.sparkContext.broadcast(vocabulary)
 
     def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        most = None
+        known = sent.value
+        most = np.zeros(len(known.hash), np.int64)
         for batch in batches:
-            for terms, first in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                t = np.frombuffer(terms, np.int32)
-                if len(t):
-                    n = np.bincount(t, np.diff(np.frombuffer(first, np.int32)))
-                    if most is None or len(most) < len(n):
-                        n, most = (most if most is not None else np.zeros(0)), n
-                    most[: len(n)] += n
-        if most is not None:
-            t = np.flatnonzero(most)
-            yield pa.RecordBatch.from_arrays([pa.array(t.astype(np.int32)), pa.array(most[t].astype(np.int64))], names=["term", "n"])
+            for hashes, words, ends, first in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                term = located(_dictionary(hashes, words, ends), known)
+                have = np.flatnonzero(term >= 0)
+                most[term[have]] += np.diff(np.frombuffer(first, np.int32))[have]  # a term is there once
+        t = np.flatnonzero(most)
+        yield pa.RecordBatch.from_arrays([pa.array(t.astype(np.int32)), pa.array(most[t])], names=["term", "n"])
 
-    return index.select("terms", "first").mapInArrow(counted, "term int, n long").groupBy("term").agg(F.sum("n").alias("n"))
+    return index.select("hashes", "words", "ends", "first").mapInArrow(counted, "term int, n long").groupBy("term").agg(F.sum("n").alias("n"))
 
 
 class Shard:
-    """Posting lists of one shard, as one sorted array of (term, position)."""
-
-    def __init__(self, n_words: np.ndarray, terms: bytes, first: bytes, positions: bytes):
-        self.text_first = np.concatenate([[0], np.cumsum(n_words)])
-        self.terms, self.first = np.frombuffer(terms, np.int32), np.frombuffer(first, np.int32)
-        self.positions = np.frombuffer(positions, np.int32)
-        self.keys = (np.repeat(self.terms, np.diff(self.first)).astype(np.int64) << 32) | self.positions
+    """Posting lists of the vocabulary's terms in one shard, as one sorted array of (term, position)."""
+
+    def __init__(self, row: dict, known: Words):
+        self.n_words = np.array(row["n_words"], np.int64)
+        self.text_first = np.concatenate([[0], np.cumsum(self.n_words)])
+        term, first = located(_dictionary(row["hashes"], row["words"], row["ends"]), known), np.frombuffer(row["first"], np.int32).astype(np.int64)
+        own = np.flatnonzero(term >= 0)
+        own = own[np.argsort(term[own])]
+        n = (first[1:] - first[:-1])[own] if len(own) else np.zeros(0, np.int64)
+        took = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(first[:-1][own], n)
+        self.terms, self.first = term[own], np.append(0, np.cumsum(n))
+        self.positions = np.frombuffer(row["positions"], np.int32)[took].astype(np.int64)
+        self.keys = (np.repeat(self.terms, n) << 32) | self.positions
 
     def text_of(self, position: np.ndarray) -> np.ndarray:
         return np.searchsorted(self.text_first, position, "right") - 1
@@ -146,13 +172,16 @@ class Shard:
         return self.keys[at] == want
 
     def phrases(self, terms: np.ndarray, length: np.ndarray, order: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Occurrences (phrase, first position). order: each phrase's places from its rarest term on."""
-        which = np.arange(len(terms))
-        low, high = self.lists(terms[which, order[:, 0]])
+        """Occurrences (phrase, first position). order: each phrase's places from its rarest term on; the phrases stand in
+        the order of their rarest terms, so only those whose rarest term is here are looked at."""
+        rarest = terms[np.arange(len(terms)), order[:, 0]]
+        low, high = np.searchsorted(rarest, self.terms), np.searchsorted(rarest, self.terms, "right")
+        which = np.arange((high - low).sum()) - np.repeat(np.cumsum(high - low) - (high - low), high - low) + np.repeat(low, high - low)
+        low, high = self.lists(rarest[which])
         n = high - low
         which = np.repeat(which, n)
         took = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(low, n)
-        start = self.positions[took].astype(np.int64) - order[which, 0]
+        start = self.positions[took] - order[which, 0]
         ok = start >= 0
         which, start = which[ok], start[ok]
         for step in range(1, order.shape[1]):
@@ -167,7 +196,7 @@ class Shard:
     def near(self, terms: np.ndarray, within: int) -> list[int]:
         """Texts in which all these terms occur within `within` consecutive words."""
         low, high = self.lists(terms)
-        if (low == high).any():
+        if not len(terms) or (low == high).any():
             return []
         every = np.concatenate([self.positions[i:j] for i, j in zip(low, high, strict=True)])
         owner = np.repeat(np.arange(len(terms)), high - low)
@@ -183,7 +212,7 @@ class Shard:
 
 def rarest_first(phrases: Phrases, counts: dict[int, int]) -> np.ndarray:
     """Each phrase's places in order of its terms' counts in the corpus; -1 after the last."""
-    n = np.array([counts.get(t, 0) for t in range(len(phrases.vocabulary))] + [np.iinfo(np.int64).max], np.int64)
+    n = np.array([counts.get(t, 0) for t in range(len(phrases.vocabulary.hash))] + [np.iinfo(np.int64).max], np.int64)
     weight = n[phrases.terms]  # the padding, -1, is the last and heaviest
     order = np.argsort(weight, axis=1, kind="stable").astype(np.int32)
     return np.where(np.arange(order.shape[1]) < phrases.length[:, None], order, -1)
@@ -192,14 +221,16 @@ def rarest_first(phrases: Phrases, counts: dict[int, int]) -> np.ndarray:
 def search(index: DataFrame, phrases: Phrases, counts: dict[int, int]) -> DataFrame:
     """For each document: (shard, place, doc_id, n_words, items, hit): the items with a phrase in it, and the places of
     all words inside any occurrence."""
-    sent = index.sparkSession.sparkContext.broadcast((phrases.terms, phrases.length, phrases.items, rarest_first(phrases, counts)))
+    order = rarest_first(phrases, counts)
+    by = np.argsort(phrases.terms[np.arange(len(order)), order[:, 0]], kind="stable") if len(order) else np.zeros(0, int)
+    sent = index.sparkSession.sparkContext.broadcast((phrases.vocabulary, phrases.terms[by], phrases.length[by], [phrases.items[k] for k in by], order[by]))
 
     def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        terms, length, items, order = sent.value
+        known, terms, length, items, order = sent.value
         for batch in batches:
             for row in batch.to_pylist():
-                n_words = np.array(row["n_words"], np.int64)
-                s = Shard(n_words, row["terms"], row["first"], row["positions"])
+                s = Shard(row, known)
+                n_words = s.n_words
                 found: list[list[str]] = [[] for _ in n_words]
                 hit: list[np.ndarray | None] = [None] * len(n_words)
                 which, start = s.phrases(terms, length, order) if len(terms) else (np.zeros(0, int), np.zeros(0, int))
@@ -227,15 +258,20 @@ def search(index: DataFrame, phrases: Phrases, counts: dict[int, int]) -> DataFr
     return index.mapInArrow(look, "shard long, place int, doc_id long, n_words long, items array<string>, hit array<int>")
 
 
-def proximity(index: DataFrame, queries: dict[str, list[int]], within: int) -> DataFrame:
-    """(doc_id, query) where all terms of the query (numbers in the index's vocabulary) occur within `within` words."""
-    sent = index.sparkSession.sparkContext.broadcast({k: np.unique(np.array(v, np.int32)) for k, v in queries.items()})
+def proximity(index: DataFrame, queries: dict[str, list[str]], within: int) -> DataFrame:
+    """(doc_id, query) where all words of the query occur within `within` consecutive words of a document."""
+    words = {k: {t for x in v for t in terms_of(x)} for k, v in queries.items()}
+    known = sorted({w for v in words.values() for w in v})
+    known = [known[k] for k in np.argsort(listed(known).hash, kind="stable")]
+    number = {w: i for i, w in enumerate(known)}
+    sent = index.sparkSession.sparkContext.broadcast((listed(known), {k: np.array([number[w] for w in sorted(v)], np.int64) for k, v in words.items()}))
 
     def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known, queries = sent.value
         for batch in batches:
             for row in batch.to_pylist():
-                s = Shard(np.array(row["n_words"], np.int64), row["terms"], row["first"], row["positions"])
-                got = [(row["doc_ids"][t], k) for k, v in sent.value.items() for t in s.near(v, within)]
+                s = Shard(row, known)
+                got = [(row["doc_ids"][t], k) for k, v in queries.items() for t in s.near(v, within)]
                 yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in got], pa.int64()), pa.array([x[1] for x in got], pa.string())], names=["doc_id", "query"])
 
     return index.mapInArrow(look, "doc_id long, query string")
@@ -243,19 +279,17 @@ def proximity(index: DataFrame, queries: dict[str, list[int]], within: int) -> D
 
 def decontaminate(docs: DataFrame, items: DataFrame, words: int = 10, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = QUERY_BLOCK_BYTES) -> DataFrame:
     """For each document row: (doc_id, n_words, items, hit) as search() gives them, over all items. A query set larger
-    than block_bytes is searched in blocks, each with an index of its own terms."""
+    than block_bytes is searched in blocks, all in one index."""
     items = items.select(F.col("item_id"), F.col("text").cast("string").alias("text"))
     total = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     blocks, found = max(1, -(-total // block_bytes)), []
+    index = stored(build_index(docs, id_col, text_col), "index")
     for k in range(blocks):
         own = items if blocks == 1 else items.where(F.pmod(F.xxhash64("text"), F.lit(blocks)) == k)
         phrases = windows(((r[0], r[1]) for r in own.toLocalIterator()), words)  # at most about block_bytes of text
-        index = stored(build_index(docs, phrases.vocabulary, id_col, text_col), "index")
-        counts = {r[0]: r[1] for r in term_counts(index).collect()}  # a row for each term of the block
-        found.append(search(index, phrases, counts))
-        if blocks > 1:
-            found[-1], old = stored(found[-1], "hits"), index
-            drop_stored(old)
+        counts = {r[0]: r[1] for r in term_counts(index, phrases.vocabulary).collect()}  # a row for each term of the block
+        found.append(stored(search(index, phrases, counts), "hits"))
+    drop_stored(index)
     if blocks == 1:
         return found[0].select("doc_id", "n_words", "items", "hit")
     every = found[0]

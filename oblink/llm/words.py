@@ -1,13 +1,16 @@
 """Words of whole texts as numpy arrays, a slice of an Arrow batch at a time.
 
 Texts are looked at as UTF-8 bytes: both word rules in use here separate at ASCII bytes only, and every byte of a
-longer character is above 0x7F. A word is known by a 64-bit hash; a run of words by one or two 64-bit hashes that are
-rolled over the words with prefix sums, so the cost of a text does not depend on how long the runs are.
+longer character is above 0x7F. A word is known by a 64-bit hash that mixes its bytes eight at a time (words of up to
+eight bytes and one length never share it); a run of words by 64-bit hashes that are rolled over the words with prefix
+sums, so the cost of a text does not depend on how long the runs are. Hashes only bring words together: same() and
+numbers() compare the bytes themselves, and every operator does so before a decision is final.
 """
 
 from __future__ import annotations
 
 import ctypes
+import hashlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -18,8 +21,12 @@ import pyarrow.compute as pc
 #: Bytes of text that are turned into arrays at a time (a longer text is a slice of its own).
 SLICE_BYTES = 1 << 19
 
+#: Words longer than this are hashed one by one.
+LONG = 64
+
 _U = np.uint64
 _BASE = _U(0x9E3779B97F4A7C15)
+_MASK = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)
 _ROLL = (_U(0xD6E8FEB86659FD93), _U(0xA0761D6478BD642F))
 
 
@@ -125,27 +132,82 @@ def rolled(hashes: np.ndarray, lane: int = 0) -> Rolled:
     return Rolled(total, back)
 
 
-def split_words(data: np.ndarray, bounds: np.ndarray, kind: str, lower: bool) -> Words:
-    """Words of the texts data[bounds[t]:bounds[t + 1]]."""
+def _eights(data: np.ndarray) -> np.ndarray:
+    """The eight bytes from each place of data on, as a number; zeros follow the last one."""
+    padded = np.zeros(len(data) + 8, np.uint8)
+    padded[: len(data)] = data
+    return np.ndarray(len(data) + 1, "<u8", padded.data, 0, (1,))
+
+
+def _hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray, seed: int) -> np.ndarray:
+    size = end - start
+    eights = _eights(data)
+    first = _U((seed * 0x9E3779B97F4A7C15 + 0x1F83D9ABFB41BD6B) % (1 << 64))
+    h = mix(mix(size.astype(_U) + first) ^ (eights[start] & _MASK[np.minimum(size, 8)]))
+    more = np.flatnonzero((size > 8) & (size <= LONG))
+    at = 8
+    while len(more):
+        piece = eights[start[more] + at] & _MASK[np.minimum(size[more] - at, 8)]
+        h[more] = mix(h[more] * _ROLL[0] + mix(piece ^ (first + _U(at))))
+        at += 8
+        more = more[size[more] > at]
+    for k in np.flatnonzero(size > LONG):
+        raw = hashlib.blake2b(data[start[k] : end[k]].tobytes(), digest_size=8, key=seed.to_bytes(8, "little")).digest()
+        h[k] = np.frombuffer(raw, "<u8")[0]
+    return h
+
+
+def same(data_a: np.ndarray, start_a: np.ndarray, end_a: np.ndarray, data_b: np.ndarray, start_b: np.ndarray, end_b: np.ndarray) -> np.ndarray:
+    """Whether the bytes data_a[start_a[k]:end_a[k]] and data_b[start_b[k]:end_b[k]] are equal, for each k."""
+    size = end_a - start_a
+    out = size == end_b - start_b
+    a, b = _eights(data_a), _eights(data_b) if data_b is not data_a else None
+    b = a if b is None else b
+    left, at = np.flatnonzero(out), 0
+    while len(left) and at < LONG:
+        out[left] = ((a[start_a[left] + at] ^ b[start_b[left] + at]) & _MASK[np.minimum(size[left] - at, 8)]) == 0
+        at += 8
+        left = left[out[left] & (size[left] > at)]
+    for k in left:  # long words
+        out[k] = np.array_equal(data_a[start_a[k] : end_a[k]], data_b[start_b[k] : end_b[k]])
+    return out
+
+
+def split_words(data: np.ndarray, bounds: np.ndarray, kind: str, lower: bool, seed: int = 0) -> Words:
+    """Words of the texts data[bounds[t]:bounds[t + 1]]; with `lower`, of the texts with A-Z lower-cased."""
     bounds = bounds - bounds[0]
+    if lower:
+        data = _LOWER[data]
     cls = CLASSES[kind][data]
-    inside, same = cls > 0, cls[1:] == cls[:-1]
+    inside, same_class = cls > 0, cls[1:] == cls[:-1]
     n = len(data)
     edge = np.zeros(n + 1, bool)
     edge[bounds] = True
     before = np.zeros(n, bool)
-    before[1:] = inside[:-1] & same
+    before[1:] = inside[:-1] & same_class
     before &= ~edge[:n]
     after = np.zeros(n, bool)
-    after[:-1] = inside[1:] & same
+    after[:-1] = inside[1:] & same_class
     after &= ~edge[1:]
     start, end = np.flatnonzero(inside & ~before), np.flatnonzero(inside & ~after) + 1
-    first = np.searchsorted(start, bounds)
-    up, back = powers(_BASE, n + 1)
-    total = np.zeros(n + 1, _U)
-    np.cumsum((((_LOWER[data] if lower else data).astype(_U)) + _U(1)) * up[:n], out=total[1:])
-    hashed = mix(((total[end] - total[start]) * back[start]) ^ ((end - start).astype(_U) << _U(40)))
-    return Words(data, start, end, first, hashed)
+    return Words(data, start, end, np.searchsorted(start, bounds), _hashes(data, start, end, seed))
+
+
+def numbers(w: Words) -> np.ndarray:
+    """A number for each word; two words share it if and only if their bytes are equal."""
+    order = np.argsort(w.hash, kind="stable")
+    h = w.hash[order]
+    a, b = order[:-1], order[1:]
+    again = h[1:] == h[:-1]
+    equal = np.zeros(len(again), bool)
+    equal[again] = same(w.data, w.start[a[again]], w.end[a[again]], w.data, w.start[b[again]], w.end[b[again]])
+    out = np.zeros(len(order), np.int64)
+    if (equal != again).any():  # unlike words with one hash
+        known: dict[bytes, int] = {}
+        raw = w.data.tobytes()
+        return np.array([known.setdefault(raw[i:j], len(known)) for i, j in zip(w.start, w.end, strict=True)], np.int64)
+    out[order[1:]] = np.cumsum(~again)
+    return out
 
 
 def slices(texts: pa.Array, most: int = SLICE_BYTES) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
@@ -169,11 +231,8 @@ def slices(texts: pa.Array, most: int = SLICE_BYTES) -> Iterator[tuple[int, int,
     _give_back(0)  # a worker lives on, and its freed arrays would stay with it
 
 
-def word_hashes(words: list[str]) -> np.ndarray:
-    """The hash that split_words() gives each of these words."""
-    raw = [w.encode() for w in words]
-    bounds = np.cumsum([0, *map(len, raw)])
-    found = split_words(np.frombuffer(b"".join(raw), np.uint8), bounds, "space", False)
-    if len(found.hash) != len(words):
-        raise ValueError("a word is empty or holds white space")
-    return found.hash
+def listed(words: list[bytes]) -> Words:
+    """Each of these words as a text of its own, with the hashes that split_words() gives."""
+    bounds = np.cumsum([0, *map(len, words)]).astype(np.int64)
+    data = np.frombuffer(b"".join(words), np.uint8)
+    return Words(data, bounds[:-1], bounds[1:], np.arange(len(words) + 1), _hashes(data, bounds[:-1], bounds[1:], 0))
