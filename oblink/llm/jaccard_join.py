@@ -1,16 +1,19 @@
 """N-gram Jaccard join as an exact join of a metric space.
 
 The Jaccard distance of a document to the one-shingle set {s} is 1 - 1/|A| if it holds s, and 1 otherwise: a document's
-nearest pivots are its own shingles, and pivots that are documents would leave nearly all others at distance 1. So the
-pivots of the first level are shingles in one global order (rare before frequent), and the triangle inequality's window
-of distance 1 - t around a region copies a document to its first |A| - ceil(t |A|) + 1 pivots; any two documents with
-similarity t or more meet in a region. Inside the regions the join goes on with documents as pivots: each region's pivot
-is compared with its members, links are contracted, and only regions that still hold more than one component are looked
-at again, where pairs of different components are compared. A parity bitmap of each set, of about twice as many bits as it
-has shingles, bounds the distance from below, so that few pairs need their texts; those are then decided on the whole
-shingle sets.
-
-Equal sets are one node. The order comes from counts of all shingles, hashed into a table of fixed size: any order is
+nearest pivots are its own shingles, and pivots that are documents would leave nearly all others at distance 1 (figures in
+the README). So the pivots of the first level are shingles in one global order (rare before frequent), and the triangle
+inequality's window of distance 1 - t around a region copies a document to its first |A| - ceil(t |A|) + 1 pivots; the
+shorter of two linked documents holds their meeting pivot among even fewer, its first |A| - ceil(2 t / (1 + t) |A|) + 1.
+A region goes on as runs of members whose sizes allow a link, and a member without any possible partner leaves it. Inside
+the runs the join goes on with documents as pivots: each run's pivot is compared with its members, links are contracted,
+runs with the same members become one, and those that still hold more than one component are looked at again, where the
+members outside the largest component are compared with all. A parity bitmap of each set, of about twice as many bits as it
+has shingles, bounds the distance from below, so that few pairs need their texts; those are decided on the words themselves.
+
+Shingles and sets are known by hashes, which can only make the windows and bitmaps let through more, unless unlike
+shingles of one document or unlike sets share one. That is looked for, by comparing words, and the job begins again with
+another seed where it is found. The order comes from counts of all shingles, hashed into a table of fixed size: any order is
 exact, a good one keeps frequent passages out of the windows. Defined results: documents without words, or without id,
 link with nothing; rows that share a doc_id are one node; repeated rows are linked; an empty table gives an empty
 result; other columns are ignored.
@@ -18,6 +21,7 @@ result; other columns are ignored.
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -26,38 +30,54 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from oblink.llm.components import components
-from oblink.llm.shared import stored
+from oblink.llm.shared import drop_stored, release, stored
 from oblink.llm.sketch import added, blocks_of, texts_of
-from oblink.llm.words import mix, rolled, slices, split_words
+from oblink.llm.words import Words, mix, numbers, rolled, same, slices, split_words
 
-WORDS, PERCENT = 5, 80
-COUNT_BITS, BLOCK, AT_ONCE, NEAREST = 22, 1024, 1 << 16, 2
-_SALT = np.uint64(0x2545F4914F6CDD1D)
+WORDS, PERCENT, SEEDS = 5, 80, 5
+COUNT_BITS, BLOCK, AT_ONCE, NEAREST = 22, 2048, 1 << 16, 2
 
 
-def shingle_sets(data: np.ndarray, bounds: np.ndarray, words: int) -> tuple[np.ndarray, np.ndarray]:
-    """(shingle hash, text) of all texts, distinct and sorted by text, then hash. A text of fewer words, but not none,
-    is one shingle."""
-    w = split_words(data, bounds, "space", True)
+class Collision(Exception):
+    """Unlike shingles of a document, or unlike sets, have one hash under this seed."""
+
+
+def shingled(w: Words, values: np.ndarray, words: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """All shingles: hash over the words' values, text, first word, and number of words. A text of fewer words, but not
+    none, is one shingle."""
     text, n = w.text_of(), w.counts()
-    roll = rolled(w.hash)
+    roll = rolled(values)
     whole = np.flatnonzero(text[: max(0, len(text) - words + 1)] == text[words - 1 :]) if len(text) >= words else np.zeros(0, np.int64)
     short = np.flatnonzero((n > 0) & (n < words))
-    h = np.concatenate([roll.span(whole, whole + words), roll.span(w.first[short], w.first[short + 1])])
-    t = np.concatenate([text[whole], short])
+    first = np.concatenate([whole, w.first[short]])
+    size = np.concatenate([np.full(len(whole), words), n[short]])
+    return roll.span(first, first + size), np.concatenate([text[whole], short]), first, size
+
+
+def shingle_sets(data: np.ndarray, bounds: np.ndarray, words: int, seed: int = 0) -> tuple[np.ndarray, np.ndarray, np.ndarray, Words]:
+    """(shingle hash, text) of all texts, distinct and sorted by text, then hash; the texts in which unlike shingles share
+    a hash; and the words."""
+    w = split_words(data, bounds, "space", True, seed)
+    h, t, first, size = shingled(w, w.hash, words)
     order = np.lexsort((h, t))
     h, t = h[order], t[order]
+    again = np.flatnonzero((h[1:] == h[:-1]) & (t[1:] == t[:-1])) + 1
+    a, b = first[order[again - 1]], first[order[again]]
+    unlike = size[order[again - 1]] != size[order[again]]
+    for k in range(words if len(again) else 0):  # shingles that repeat in a text have all its full length
+        unlike |= ~same(w.data, w.start[a + k], w.end[a + k], w.data, w.start[b + k], w.end[b + k])
     new = np.ones(len(h), bool)
-    new[1:] = (h[1:] != h[:-1]) | (t[1:] != t[:-1])
-    return h[new], t[new]
+    new[again] = False
+    return h[new], t[new], np.unique(t[again[unlike]]), w
 
 
 def fingerprints(h: np.ndarray, t: np.ndarray, n: int) -> np.ndarray:
-    """A 64-bit name of each text's set (0 for an empty one)."""
-    out = np.zeros(n, np.uint64)
-    if len(t):
-        first = np.flatnonzero(np.r_[True, t[1:] != t[:-1]])
-        out[t[first]] = mix(np.add.reduceat(mix(h ^ _SALT), first))
+    """Two 64-bit names of each text's set (0 for an empty one), of a cryptographic digest of its shingles' hashes."""
+    out = np.zeros((n, 2), np.int64)
+    first = np.flatnonzero(np.r_[True, t[1:] != t[:-1]]) if len(t) else np.zeros(0, np.int64)
+    raw = h.tobytes()
+    for a, b in zip(first.tolist(), np.append(first[1:], len(t)).tolist(), strict=True):
+        out[t[a]] = np.frombuffer(hashlib.blake2b(raw[8 * a : 8 * b], digest_size=16).digest(), np.int64)
     return out
 
 
@@ -97,36 +117,44 @@ def _texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
 
 
-SUMMARY = "doc_id long, n_shingles long, set long, bitmap array<bigint>, part int, block binary"
+SUMMARY = "doc_id long, n_shingles long, set long, set2 long, seq binary, collided boolean, bitmap array<bigint>, part int, block binary"
 
 
-def summaries(texts: DataFrame, words: int) -> DataFrame:
-    """A row for each document, and rows (part, block) that hold the counts of hashed shingles."""
+def summaries(texts: DataFrame, words: int, seed: int) -> DataFrame:
+    """A row for each document, and rows (part, block) that hold the counts of hashed shingles. seq: a digest of the words in
+    their order."""
 
     def summed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total = np.zeros(1 << COUNT_BITS, np.int32)
         for batch in batches:
             for i, j, data, bounds in slices(batch.column(1)):
-                h, t = shingle_sets(data, bounds, words)
+                h, t, bad, w = shingle_sets(data, bounds, words, seed)
                 n, ids = j - i, batch.column(0).slice(i, j - i)
                 place, times = np.unique(h >> np.uint64(64 - COUNT_BITS), return_counts=True)
                 total[place.astype(np.int64)] += times.astype(np.int32)
                 size = np.bincount(t, minlength=n)
                 maps, at = bitmaps(h, t, size)
                 none = (size == 0) | ids.is_null().to_numpy(zero_copy_only=False)
+                name, raw = fingerprints(h, t, n), w.data.tobytes()
+                seq = [hashlib.blake2b(b" ".join(raw[a:b].split()), digest_size=16).digest() for a, b in zip(bounds.tolist(), bounds[1:].tolist(), strict=False)]
                 yield pa.RecordBatch.from_arrays(
                     [
                         ids,
                         pa.array(size),
-                        pa.array(fingerprints(h, t, n).view(np.int64), mask=none),
+                        pa.array(np.ascontiguousarray(name[:, 0]), mask=none),
+                        pa.array(np.ascontiguousarray(name[:, 1])),
+                        pa.array(seq, pa.binary()),
+                        pa.array(np.isin(np.arange(n), bad)),
                         pa.ListArray.from_arrays(pa.array(at.astype(np.int32)), pa.array(maps.view(np.int64))),
                         pa.nulls(n, pa.int32()),
                         pa.nulls(n, pa.binary()),
                     ],
-                    names=["doc_id", "n_shingles", "set", "bitmap", "part", "block"],
+                    names=[x.split()[0] for x in SUMMARY.split(", ")],
                 )
+        kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.bool_(), pa.list_(pa.int64()), pa.int32(), pa.binary())
+        shape = pa.schema(list(zip((x.split()[0] for x in SUMMARY.split(", ")), kinds, strict=True)))
         for part, block in blocks_of(total):
-            yield pa.RecordBatch.from_pylist([{"part": part, "block": block}], pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("set", pa.int64()), ("bitmap", pa.list_(pa.int64())), ("part", pa.int32()), ("block", pa.binary())]))
+            yield pa.RecordBatch.from_pylist([{"part": part, "block": block}], shape)
 
     return texts.mapInArrow(summed, SUMMARY)
 
@@ -139,15 +167,16 @@ def levels(counts: np.ndarray) -> np.ndarray:
     return np.where(counts <= bound, 0, 1 + np.floor(np.log2(over))).astype(np.uint8)
 
 
-def postings(texts: DataFrame, words: int, percent: int, level: np.ndarray) -> DataFrame:
-    """(shingle, set) for each document and each shingle of its window."""
+def postings(texts: DataFrame, words: int, percent: int, level: np.ndarray, seed: int) -> DataFrame:
+    """(shingle, n, first, set) for each document and each shingle of its window. first: it is also among the fewer ones in which
+    the shorter of two linked documents holds a common one."""
     sent = texts.sparkSession.sparkContext.broadcast(level)
 
     def posted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for i, j, data, bounds in slices(batch.column(1)):
-                h, t = shingle_sets(data, bounds, words)
-                names = fingerprints(h, t, j - i)
+                h, t, _, _ = shingle_sets(data, bounds, words, seed)
+                names = np.ascontiguousarray(fingerprints(h, t, j - i)[:, 0])
                 once = np.zeros(j - i, bool)
                 once[np.unique(names, return_index=True)[1]] = True
                 keep = once[t]
@@ -157,31 +186,56 @@ def postings(texts: DataFrame, words: int, percent: int, level: np.ndarray) -> D
                 size = np.bincount(t, minlength=j - i)
                 rank = np.arange(len(t)) - np.searchsorted(t, t)
                 took = rank < (size - -(-size * percent // 100) + 1)[t]
-                yield pa.RecordBatch.from_arrays([pa.array(h[took].view(np.int64)), pa.array(names[t[took]].view(np.int64))], names=["shingle", "set"])
+                first = rank < (size - -(-size * 2 * percent // (100 + percent)) + 1)[t]
+                t = t[took]
+                yield pa.RecordBatch.from_arrays([pa.array(h[took].view(np.int64)), pa.array(size[t].astype(np.int32)), pa.array(first[took]), pa.array(names[t])], names=["shingle", "n", "first", "set"])
 
-    return texts.where("doc_id is not null").mapInArrow(posted, "shingle long, set long")
+    return texts.where("doc_id is not null").mapInArrow(posted, "shingle long, n int, first boolean, set long")
 
 
-def regions(posted: DataFrame) -> DataFrame:
-    """(shingle, set, pivot) for the members of each region but its pivot, the least. Rows stream through in order: no
-    region is held in memory."""
+def regions(posted: DataFrame, percent: int) -> DataFrame:
+    """(region, pivot, set) for the members of each run of two or more. Rows stream through by size: nothing but the last
+    row of a batch is held, whatever the size of a region."""
 
     def streamed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last_h, last_s, pivot = None, None, None
+        held = None  # the last row, and what came before it
+        before, pivot = -1, None  # size of the last `first` member of its shingle before it, and pivot and size of the last kept one
+
+        def run(h: np.ndarray, n: np.ndarray, first: np.ndarray, s: np.ndarray, ends: bool) -> pa.RecordBatch:
+            """All rows if nothing follows, else all but the last one."""
+            nonlocal held, before, pivot
+            new = np.r_[True, (h[1:] != h[:-1]) | (s[1:] != s[:-1])]  # a set's copies stand together
+            h, n, first, s = h[new], n[new], first[new], s[new]
+            start = np.r_[True, h[1:] != h[:-1]]
+            group = np.maximum.accumulate(np.where(start, np.arange(len(h)), 0))
+            last = np.r_[-1, np.maximum.accumulate(np.where(first, np.arange(len(h)), -1))[:-1]]
+            prev = np.where(last >= group, n[np.maximum(last, 0)], np.where(group == 0, before, -1))
+            after = np.r_[np.where(start[1:], 1 << 40, n[1:]), 1 << 40]
+            keep = (100 * prev >= percent * n) | (first & (100 * n >= percent * after))
+            most = len(h) if ends else len(h) - 1
+            at = np.flatnonzero(keep[:most])
+            gh, gn, gs = h[at], n[at], s[at]
+            opens = np.r_[True, (gh[1:] != gh[:-1]) | (100 * gn[:-1] < percent * gn[1:])] if len(at) else np.zeros(0, bool)
+            if len(at) and pivot is not None and pivot[0] == gh[0] and 100 * pivot[1] >= percent * gn[0]:
+                opens[0] = False
+            begin = np.maximum.accumulate(np.where(opens, np.arange(len(at)), -1))
+            own = np.where(begin >= 0, gs[np.maximum(begin, 0)], pivot[2] if pivot is not None else 0)
+            if len(at):
+                pivot = (gh[-1], gn[-1], own[-1])
+            if not ends:
+                held, before = (h[-1:], n[-1:], first[-1:], s[-1:]), prev[-1]
+            region = mix(gh.view(np.uint64) ^ mix(own.view(np.uint64))).view(np.int64)
+            return pa.RecordBatch.from_arrays([pa.array(region), pa.array(own), pa.array(gs)], names=["region", "pivot", "set"])
+
         for batch in batches:
-            h, s = (c.to_numpy() for c in batch.columns)
-            if not len(h):
-                continue
-            new_h = np.r_[last_h is None or h[0] != last_h, h[1:] != h[:-1]]
-            start = np.maximum.accumulate(np.where(new_h, np.arange(len(h)), -1))
-            own = np.where(start >= 0, s[np.maximum(start, 0)], pivot if pivot is not None else 0)
-            new_s = np.r_[new_h[0] or s[0] != last_s, s[1:] != s[:-1]] | new_h
-            out = new_s & ~new_h
-            last_h, last_s, pivot = h[-1], s[-1], own[-1]
-            yield pa.RecordBatch.from_arrays([pa.array(h[out]), pa.array(s[out]), pa.array(own[out])], names=["shingle", "set", "pivot"])
+            cols = [batch.column(0).to_numpy(), batch.column(1).to_numpy().astype(np.int64), batch.column(2).to_numpy(zero_copy_only=False), batch.column(3).to_numpy()]
+            if len(cols[0]):
+                yield run(*(cols if held is None else [np.concatenate(x) for x in zip(held, cols, strict=True)]), False)
+        if held is not None:
+            yield run(*held, True)
 
-    dealt = posted.repartition("shingle").sortWithinPartitions("shingle", "set")
-    return dealt.mapInArrow(streamed, "shingle long, set long, pivot long")
+    dealt = posted.repartition("shingle").sortWithinPartitions("shingle", "n", "set")
+    return dealt.mapInArrow(streamed, "region long, pivot long, set long")
 
 
 def _may_link(pairs: DataFrame, percent: int) -> DataFrame:
@@ -203,7 +257,7 @@ def _held(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     return stored(texts_of(texts, pairs.select(F.col("ra").alias("doc_id")).union(pairs.select("rb")).distinct()), "texts")
 
 
-def decided(pairs: DataFrame, texts: DataFrame, words: int, percent: int) -> DataFrame:
+def decided(pairs: DataFrame, texts: DataFrame, words: int, percent: int, seed: int) -> DataFrame:
     """The pairs (a, b: sets; ra, rb: documents that hold them) that link, as edges (u, v) between documents."""
 
     def compared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -215,11 +269,11 @@ def decided(pairs: DataFrame, texts: DataFrame, words: int, percent: int) -> Dat
                 # Texts of a pair are neighbours; a slice may end between them, so whole pairs are taken up again.
                 if (j - i) % 2 or i % 2:
                     break
-                hit[i // 2 : j // 2] = _similar(data, bounds, a[i // 2 : j // 2], b[i // 2 : j // 2], words, percent)
+                hit[i // 2 : j // 2] = _similar(data, bounds, a[i // 2 : j // 2], b[i // 2 : j // 2], words, percent, seed)
                 done = j // 2
             for k in range(done, batch.num_rows):
                 raw = [batch.column(c)[k].as_py().encode() for c in (4, 5)]
-                hit[k] = _similar(np.frombuffer(raw[0] + raw[1], np.uint8), np.array([0, len(raw[0]), len(raw[0]) + len(raw[1])]), a[k : k + 1], b[k : k + 1], words, percent)[0]
+                hit[k] = _similar(np.frombuffer(raw[0] + raw[1], np.uint8), np.array([0, len(raw[0]), len(raw[0]) + len(raw[1])]), a[k : k + 1], b[k : k + 1], words, percent, seed)[0]
             yield pa.RecordBatch.from_arrays([batch.column(2).filter(pa.array(hit)), batch.column(3).filter(pa.array(hit))], names=["u", "v"])
 
     left, right = (texts.select(F.col("doc_id").alias(f"r{c}"), F.col("text").alias(f"t{c}")) for c in "ab")
@@ -227,28 +281,39 @@ def decided(pairs: DataFrame, texts: DataFrame, words: int, percent: int) -> Dat
     return whole.mapInArrow(compared, "u long, v long")
 
 
-def _similar(data: np.ndarray, bounds: np.ndarray, a: np.ndarray, b: np.ndarray, words: int, percent: int) -> np.ndarray:
-    """Whether texts 2k and 2k + 1 have the sets a[k] and b[k] and link."""
-    h, t = shingle_sets(data, bounds, words)
+def _similar(data: np.ndarray, bounds: np.ndarray, a: np.ndarray, b: np.ndarray, words: int, percent: int, seed: int) -> np.ndarray:
+    """Whether texts 2k and 2k + 1 have the sets named a[k] and b[k] and link, by their words."""
+    named, t, _, w = shingle_sets(data, bounds, words, seed)
     n = len(bounds) - 1
-    names, size = fingerprints(h, t, n).view(np.int64), np.bincount(t, minlength=n)
-    order = np.lexsort((h, t // 2))
-    h, pair = h[order], t[order] // 2
-    same = (h[1:] == h[:-1]) & (pair[1:] == pair[:-1])
-    both = np.bincount(pair[1:][same], minlength=n // 2)
-    union = size[0::2] + size[1::2] - both
+    names = fingerprints(named, t, n)[:, 0]
+    number = numbers(w)
+    h, t, first, size = shingled(w, number.astype(np.uint64), words)
+    padded = np.append(number, np.full(words, -1))
+    # Shingles in the order of their hashes and then their words: equal ones of a pair are neighbours, copies in one text too.
+    parts = [np.where(k < size, padded[first + k], -1) for k in range(words)]
+    order = np.lexsort((t, *parts, h, t // 2))
+    h, t, parts = h[order], t[order], [p[order] for p in parts]
+    like = (h[1:] == h[:-1]) & (t[1:] // 2 == t[:-1] // 2)
+    for p in parts:
+        like &= p[1:] == p[:-1]
+    copy = np.r_[False, like & (t[1:] == t[:-1])]
+    both = np.bincount(t[1:][like & (t[1:] != t[:-1])] // 2, minlength=n // 2)
+    total = np.bincount(t[~copy] // 2, minlength=n // 2)
+    union = total - both
     return (names[0::2] == a) & (names[1::2] == b) & (100 * both >= percent * union) & (union > 0)
 
 
-def _pairs_inside(members: DataFrame, percent: int, nearest: int | None) -> DataFrame:
-    """(a, b, ra, rb, shingle): pairs of different components inside regions that the bitmaps don't rule out; with
-    `nearest`, only each member's nearest ones, and the shingle where the region has more. A region above BLOCK members
-    is dealt out as pairs of blocks."""
-    size = members.groupBy("shingle").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"))
-    m = members.join(size, "shingle").withColumn("own", F.pmod(F.xxhash64("set"), "blocks").cast("int"))
-    # A member of block k belongs to the tasks (k, j) for j >= k and (i, k) for i < k.
-    with_ = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda k: F.struct(F.least(k, "own").alias("i"), F.greatest(k, "own").alias("j")))
-    m = m.withColumn("task", F.explode(with_)).select("shingle", "task.i", "task.j", "own", "set", "rep", "component", "n_shingles", "bitmap")
+def _pairs_inside(mixed: DataFrame, percent: int, nearest: int | None) -> DataFrame:
+    """(a, b, ra, rb, region): pairs of different components inside regions that the bitmaps don't rule out; with
+    `nearest`, only each member's nearest ones, and the region where it has more. Members outside the largest component,
+    on the left, meet all, on the right; a region above BLOCK is dealt out as pairs of blocks."""
+    both = F.array(F.struct(F.lit(0).cast("long").alias("i"), F.lit(0).cast("long").alias("j"), F.col("minor").alias("l"), F.lit(True).alias("r")))
+    each = F.concat(
+        F.when(F.col("minor"), F.transform(F.sequence(F.lit(0).cast("long"), F.col("nr") - 1), lambda j: F.struct(F.pmod(F.xxhash64("rep"), "nl").alias("i"), j.alias("j"), F.lit(True).alias("l"), F.lit(False).alias("r")))).otherwise(F.array()),
+        F.transform(F.sequence(F.lit(0).cast("long"), F.col("nl") - 1), lambda i: F.struct(i.alias("i"), F.pmod(F.xxhash64("rep", F.lit(3)), "nr").alias("j"), F.lit(False).alias("l"), F.lit(True).alias("r"))),
+    )
+    m = mixed.withColumn("task", F.explode(F.when((F.col("nl") == 1) & (F.col("nr") == 1), both).otherwise(each)))
+    m = m.select("region", "task.i", "task.j", "task.l", "task.r", "minor", "set", "rep", "component", "n_shingles", "bitmap")
 
     def inside(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
@@ -256,7 +321,7 @@ def _pairs_inside(members: DataFrame, percent: int, nearest: int | None) -> Data
             for batch in (whole.slice(k, 2048) for k in range(0, whole.num_rows, 2048)):
                 key = [batch.column(k).to_numpy() for k in range(3)]
                 change = np.flatnonzero((key[0][1:] != key[0][:-1]) | (key[1][1:] != key[1][:-1]) | (key[2][1:] != key[2][:-1])) + 1
-                if held and any(held[-1].column(k)[-1] != batch.column(k)[0] for k in range(3)):
+                if held and any(held[-1].column(k)[-1].as_py() != key[k][0] for k in range(3)):
                     yield from _of_groups(pa.Table.from_batches(held), percent, nearest)
                     held = []
                 if len(change):
@@ -267,23 +332,23 @@ def _pairs_inside(members: DataFrame, percent: int, nearest: int | None) -> Data
         if held:
             yield from _of_groups(pa.Table.from_batches(held), percent, nearest)
 
-    ordered = m.repartition("shingle", "i", "j").sortWithinPartitions("shingle", "i", "j")
-    return ordered.mapInArrow(inside, "a long, b long, ra long, rb long, shingle long")
+    ordered = m.repartition("region", "i", "j").sortWithinPartitions("region", "i", "j")
+    return ordered.mapInArrow(inside, "a long, b long, ra long, rb long, region long")
 
 
 def _of_groups(table: pa.Table, percent: int, nearest: int | None) -> Iterator[pa.RecordBatch]:
-    cols = {c: table.column(c).to_numpy() for c in ("shingle", "i", "j", "own", "set", "rep", "component", "n_shingles")}
+    cols = {c: table.column(c).to_numpy() for c in ("region", "i", "j", "l", "r", "minor", "set", "rep", "component", "n_shingles")}
     maps, at_map, n_map = _maps(table.column("bitmap").combine_chunks())
-    edge = np.flatnonzero(np.r_[True, (cols["shingle"][1:] != cols["shingle"][:-1]) | (cols["i"][1:] != cols["i"][:-1]) | (cols["j"][1:] != cols["j"][:-1]), True])
+    edge = np.flatnonzero(np.r_[True, (cols["region"][1:] != cols["region"][:-1]) | (cols["i"][1:] != cols["i"][:-1]) | (cols["j"][1:] != cols["j"][:-1]), True])
     out: list[tuple[np.ndarray, np.ndarray]] = []
     for x, y in zip(edge, edge[1:], strict=False):
-        n, own, comp = cols["n_shingles"][x:y], cols["own"][x:y], cols["component"][x:y]
-        left = np.flatnonzero(own == cols["i"][x])
-        right = np.flatnonzero(own == cols["j"][x])
-        pairs, far = [], []
+        n, comp, minor, rep = cols["n_shingles"][x:y], cols["component"][x:y], cols["minor"][x:y], cols["rep"][x:y]
+        left, right = np.flatnonzero(cols["l"][x:y]), np.flatnonzero(cols["r"][x:y])
+        pairs, far = [np.zeros((2, 0), np.int64)], [np.zeros(0, np.int64)]
         for rows in np.array_split(left, -(-len(left) * len(right) // AT_ONCE) or 1):
             total = n[rows][:, None] + n[right]
-            open_ = (comp[rows][:, None] != comp[right]) & ((own[rows][:, None] != own[right]) | (rows[:, None] < right))
+            # Two members outside the largest component meet twice, once on either side.
+            open_ = (comp[rows][:, None] != comp[right]) & (~minor[right] | (rep[rows][:, None] < rep[right]))
             open_ &= np.abs(n[rows][:, None] - n[right]) * (100 + percent) <= total * (100 - percent)
             r, c = np.nonzero(open_)
             a, b = x + rows[r], x + right[c]
@@ -313,43 +378,82 @@ def _pair_batch(cols: dict[str, np.ndarray], out: list[tuple[np.ndarray, np.ndar
     at, rest = np.concatenate([z[0] for z in out], axis=1), np.concatenate([z[1] for z in out])
     at = np.where(cols["set"][at[0]] > cols["set"][at[1]], at[::-1], at)
     named = [pa.array(cols[c][at[k]]) for c, k in (("set", 0), ("set", 1), ("rep", 0), ("rep", 1))]
-    return pa.RecordBatch.from_arrays([*named, pa.array(cols["shingle"][at[0]], mask=~rest)], names=["a", "b", "ra", "rb", "shingle"])
+    return pa.RecordBatch.from_arrays([*named, pa.array(cols["region"][at[0]], mask=~rest)], names=["a", "b", "ra", "rb", "region"])
 
 
 def _mixed(members: DataFrame, nodes: DataFrame, groups: DataFrame) -> DataFrame:
-    """Members, with component and bitmap, of the regions that hold more than one component."""
-    named = members.join(groups.withColumnRenamed("id", "rep"), "rep", "left").select("shingle", "set", "rep", F.coalesce("component", "rep").alias("component"))
-    mixed = named.groupBy("shingle").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 <> c1").select("shingle")
-    return named.join(mixed, "shingle").join(nodes.select("set", "n_shingles", "bitmap"), "set")
-
-
-def join(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, n_shingles, component_id): documents link when 100 * |A and B| >= percent * |A or B|."""
-    texts = _texts(docs, id_col, text_col)
-    every = stored(summaries(texts, words), "summaries")
-    rows = every.where("part is null").select("doc_id", "n_shingles", "set", "bitmap")
-    nodes = stored(rows.where("set is not null").groupBy("set").agg(F.min("doc_id").alias("rep"), F.any_value("n_shingles").alias("n_shingles"), F.any_value("bitmap").alias("bitmap")), "nodes")
+    """Members, with component and bitmap, of the regions that hold more than one component. Of regions with the same
+    members one is looked at."""
+    named = members.join(groups.withColumnRenamed("id", "rep"), "rep", "left").select("region", "rep", F.coalesce("component", "rep").alias("component"))
+    parts = named.groupBy("region", "component").agg(F.count("*").alias("n"), F.min("rep").alias("least"), F.sum(F.xxhash64("rep").cast("decimal(20,0)")).alias("h1"), F.bit_xor(F.xxhash64("rep", F.lit(1))).alias("h2"))
+    large = parts.groupBy("region").agg(F.sum("n").alias("m"), F.max(F.struct("n", "component")).alias("big"), F.min("least").alias("least"), F.sum("h1").alias("h1"), F.bit_xor("h2").alias("h2")).where("m > big.n")
+    once = large.groupBy("least", "m", "h1", "h2").agg(F.min("region").alias("region"), F.any_value("big").alias("big"))
+    shape = once.select("region", F.col("big.component").alias("big"), F.ceil((F.col("m") - F.col("big.n")) / BLOCK).alias("nl"), F.ceil(F.col("m") / BLOCK).alias("nr"))
+    kept = named.join(shape, "region").withColumn("minor", F.col("component") != F.col("big")).drop("big")
+    return kept.join(nodes.select("rep", "set", "n_shingles", "bitmap"), "rep")
+
+
+def _checked(rows: DataFrame, nodes: DataFrame, texts: DataFrame, words: int, seed: int) -> None:
+    """Raises Collision where a hash stands for unlike shingles of one text or for unlike sets."""
+    if not rows.where("collided").isEmpty() or not nodes.where("other <> set2").isEmpty():
+        raise Collision
+    orders = rows.where("set is not null").groupBy("set", "seq").agg(F.min("doc_id").alias("rb"))
+    several = orders.groupBy("set").agg(F.min("rb").alias("ra"), F.count("*").alias("c")).where("c > 1")
+    pairs = stored(orders.join(several, "set").where("ra <> rb").select(F.col("set").alias("a"), F.col("set").alias("b"), "ra", "rb").distinct(), "orders")
+    n = pairs.count()
+    if n and decided(pairs, _held(pairs, texts), words, 100, seed).distinct().count() < n:
+        raise Collision
+    drop_stored(pairs)
+
+
+def _joined(docs: DataFrame, words: int, percent: int, seed: int, id_col: str, text_col: str) -> DataFrame:
+    spark, texts = docs.sparkSession, _texts(docs, id_col, text_col)
+    every = stored(summaries(texts, words, seed), "summaries")
+    rows = every.where("part is null").select("doc_id", "n_shingles", "set", "set2", "seq", "collided", "bitmap")
+    nodes = stored(rows.where("set is not null").groupBy("set").agg(F.min("doc_id").alias("rep"), F.any_value("n_shingles").alias("n_shingles"), F.any_value("bitmap").alias("bitmap"), F.min("set2").alias("set2"), F.max("set2").alias("other")), "nodes")
     level = levels(added(every.where("part is not null"), 1 << COUNT_BITS))
-    found = stored(regions(postings(texts, words, percent, level)), "regions")
+    _checked(rows, nodes, texts, words, seed)
+    release(spark)
+    found = stored(regions(postings(texts, words, percent, level, seed), percent), "regions")
+    release(spark)
 
-    star = found.select(F.col("pivot").alias("a"), F.col("set").alias("b")).distinct()
+    star = found.where("pivot <> set").select(F.col("pivot").alias("a"), F.col("set").alias("b")).distinct()
     a, b = (nodes.select(F.col("set").alias(c), F.col("rep").alias(f"r{c}"), F.col("n_shingles").alias(f"n{c}"), F.col("bitmap").alias(f"m{c}")) for c in "ab")
     first = stored(_may_link(star.join(a, "a").join(b, "b"), percent), "pairs")
-    links = stored(decided(first, _held(first, texts), words, percent), "links")
+    held = _held(first, texts)
+    links = stored(decided(first, held, words, percent, seed), "links")
+    drop_stored(held)
+    release(spark)
 
     groups = stored(components(links), "groups")
-    larger = found.groupBy("shingle").agg(F.count("*").alias("n"), F.min("pivot").alias("pivot")).where("n > 1")
-    members = found.join(larger.select("shingle"), "shingle").select("shingle", "set").union(larger.select("shingle", "pivot"))
-    members = stored(members.join(nodes.select("set", "rep"), "set"), "members")
+    members = stored(found.join(nodes.select("set", "rep"), "set").select("region", "rep"), "members")
+    drop_stored(found)
     close = stored(_pairs_inside(_mixed(members, nodes, groups), percent, NEAREST), "pairs")
-    tried = first.select("a", "b")
-    more = stored(close.select("a", "b", "ra", "rb").distinct().join(tried, ["a", "b"], "left_anti"), "pairs")
-    links = stored(links.union(decided(more, _held(more, texts), words, percent)), "links")
+    release(spark)
+    tried = first.select("ra", "rb").union(first.select("rb", "ra"))
+    more = stored(close.select("a", "b", "ra", "rb").distinct().join(tried, ["ra", "rb"], "left_anti"), "pairs")
+    held = _held(more, texts)
+    links = stored(links.union(decided(more, held, words, percent, seed)), "links")
+    drop_stored(held)
     # What is nearest links if anything does; all other pairs of regions that had more are looked at with components grown.
-    crowded = members.join(close.where("shingle is not null").select("shingle").distinct(), "shingle")
+    crowded = members.join(close.where("region is not null").select("region").distinct(), "region")
     rest = _pairs_inside(_mixed(crowded, nodes, components(links)), percent, None).select("a", "b", "ra", "rb").distinct()
-    rest = stored(rest.join(tried.union(more.select("a", "b")), ["a", "b"], "left_anti"), "pairs")
-    later = stored(decided(rest, _held(rest, texts), words, percent), "links")
-    final = components(links.union(later))
+    rest = stored(rest.join(tried.union(more.select("ra", "rb")).union(more.select("rb", "ra")), ["ra", "rb"], "left_anti"), "pairs")
+    held = _held(rest, texts)
+    later = stored(decided(rest, held, words, percent, seed), "links")
+    final = stored(components(links.union(later)), "groups")
+    for done in (held, members, close, first, more, rest):
+        drop_stored(done)
+    release(spark)
     reps = rows.join(nodes.select("set", F.col("rep")), "set", "left").select("doc_id", "n_shingles", F.coalesce("rep", "doc_id").alias("rep"))
     return reps.join(final.withColumnRenamed("id", "rep"), "rep", "left").select("doc_id", "n_shingles", F.coalesce("component", "rep").alias("component_id"))
+
+
+def join(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text", seeds: int = SEEDS) -> DataFrame:
+    """(doc_id, n_shingles, component_id): documents link when 100 * |A and B| >= percent * |A or B|."""
+    for seed in range(seeds):
+        try:
+            return _joined(docs, words, percent, seed, id_col, text_col)
+        except Collision:
+            continue
+    raise Collision(f"unlike shingles or sets share a hash under each of {seeds} seeds")

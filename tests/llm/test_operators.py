@@ -13,6 +13,7 @@ import pytest
 
 from oblink.llm import components, embedding_dedup, jaccard_join, kd_sharding, packing, positional_index, quality, suffix_trees, token_counts, toxicity, warc
 from oblink.llm import registry as llm_registry
+from oblink.llm import words as words_module
 from oblink.llm.sketch import Sieve, split_by
 from oblink.llm.words import SLICE_BYTES, slices, split_words
 
@@ -82,6 +83,28 @@ def test_word_hashes_do_not_depend_on_place():
     assert w.runs(3)[2] == w.runs(3)[6] and SLICE_BYTES > 0
 
 
+#: Two words that a polynomial hash modulo 2**64 can't tell apart, whatever its odd base.
+TWINS = ["a"]
+for _ in range(10):
+    TWINS = [TWINS[0] + TWINS[0].translate(str.maketrans("ab", "ba"))]
+TWINS.append(TWINS[0].translate(str.maketrans("ab", "ba")))
+
+
+def weak(monkeypatch, bits, but=()):
+    """Word hashes of so few bits that unlike words share them; seeds in `but` stay as they are."""
+    strong = words_module._hashes
+    monkeypatch.setattr(words_module, "_hashes", lambda data, start, end, seed: strong(data, start, end, seed) & np.uint64((1 << bits) - 1 if seed not in but else (1 << 64) - 1))
+
+
+def test_unlike_words_are_told_apart(monkeypatch):
+    assert len(set(words_module.listed([x.encode() for x in TWINS]).hash.tolist())) == 2
+    texts = [x.encode() for x in ["aa", "ab", "a", "b" * 64, "b" * 65, "c" * 64 + "d", "c" * 64 + "e", "a\x00", *TWINS]] * 2
+    weak(monkeypatch, 1)
+    w = words_module.listed(texts)
+    n = words_module.numbers(w)
+    assert [[a == b for b in n] for a in n] == [[a == b for b in texts] for a in texts]
+
+
 # ---- 1
 
 
@@ -162,13 +185,30 @@ def test_decontamination(spark, block):
     assert positional_index.digest(positional_index.decontaminate(df, bench.limit(0))).where("contaminated").count() == 0
 
 
+def test_words_with_equal_weak_hashes_are_no_hits(spark):
+    texts, items = [(1, TWINS[0]), (2, TWINS[1]), (3, "x " + TWINS[1])], [(1, TWINS[0]), (2, "never " + TWINS[1])]
+    got = positional_index.digest(positional_index.decontaminate(documents(spark, texts), spark.createDataFrame(items, "item_id long, text string")))
+    assert sorted(map(tuple, got.collect()), key=str) == contaminated(texts, items)
+
+
+def test_terms_with_one_hash_are_found_by_their_bytes(monkeypatch):
+    weak(monkeypatch, 1)
+    words = [f"w{k}".encode() for k in range(40)]
+    known = words_module.listed(words[:20])
+    order = np.argsort(known.hash, kind="stable")
+    known = words_module.listed([words[k] for k in order])
+    got = positional_index.located(words_module.listed(words), known)
+    assert got.tolist() == [int(np.flatnonzero(order == k)[0]) if k < 20 else -1 for k in range(40)]
+
+
 def test_proximity(spark):
     df = documents(spark, {1: "red a b c blue", 2: "red a b c d e f blue", 3: "blue red", 4: "red", 5: None})
-    q = positional_index.windows([(1, "red blue")], 2)
-    index = positional_index.build_index(df, q.vocabulary)
-    got = positional_index.proximity(index, {"rb": [0, 1]}, 5).collect()
-    assert sorted(r["doc_id"] for r in got) == [1, 3]
-    assert {r["term"]: r["n"] for r in positional_index.term_counts(index).collect()}.keys() == {0, 1}
+    index = positional_index.build_index(df)
+    got = positional_index.proximity(index, {"rb": ["Red", "blue"], "none": ["absent", "red"]}, 5).collect()
+    assert sorted((r["doc_id"], r["query"]) for r in got) == [(1, "rb"), (3, "rb")]
+    known = positional_index.windows([(1, "red blue")], 2).vocabulary
+    words = {k: known.data[a:b].tobytes() for k, (a, b) in enumerate(zip(known.start, known.end, strict=True))}
+    assert {words[r["term"]]: r["n"] for r in positional_index.term_counts(index, known).collect()} == {b"red": 4, b"blue": 3}
 
 
 # ---- 3
@@ -363,6 +403,29 @@ def test_substring_dedup(spark, words, prefix, largest, monkeypatch):
     assert suffix_trees.deduplicate(documents(spark, texts).limit(0)).count() == 0
 
 
+def test_words_with_equal_weak_hashes_are_not_repeats(spark):
+    lead = [f"w{k}" for k in range(34)]
+    texts = [(1, " ".join([*lead, TWINS[0]])), (2, " ".join([*lead, TWINS[1]])), (3, " ".join(["x", *lead, TWINS[1], "y"]))]
+    assert sorted(map(tuple, suffix_trees.deduplicate(documents(spark, texts)).collect()), key=str) == cut(texts, 35)
+    with pytest.raises(ValueError):
+        suffix_trees.deduplicate(documents(spark, texts), 100, 8)
+    long = [(k, " ".join(f"w{k % 2}-{i}" for i in range(130))) for k in range(4)]
+    assert sorted(map(tuple, suffix_trees.deduplicate(documents(spark, long), 100, 39).collect()), key=str) == cut(long, 100)
+
+
+def test_suffix_array():
+    rng = random.Random(5)
+    x = np.array([rng.randrange(3) for _ in range(200)])
+    for depth in (1, 5, 35, 200):
+        order, rank, levels = suffix_trees.suffix_array(x, depth)
+        want = sorted(range(len(x)), key=lambda i: (x[i : i + depth].tolist(), i))
+        assert [x[i : i + depth].tolist() for i in order] == [x[i : i + depth].tolist() for i in want]
+        a, b = np.array([rng.randrange(200) for _ in range(300)]), np.array([rng.randrange(200) for _ in range(300)])
+        a, b = a[a != b], b[a != b]
+        same = [next((k for k in range(depth) if max(i, j) + k >= 200 or x[i + k] != x[j + k]), depth) for i, j in zip(a, b, strict=True)]
+        assert suffix_trees.common(a, b, levels, depth).tolist() == same
+
+
 def test_maximal_repeats():
     got = suffix_trees.repeats([list("xabcdey"), list("zabcdew"), list("abc")], 3)
     spans = sorted(sorted(x) for x in got)
@@ -431,3 +494,47 @@ def test_sieve_never_loses_a_key(spark):
 def test_registered_queries():
     names = list(llm_registry.queries())
     assert [int(re.match(r"op(\d+)_", n)[1]) for n in names] == list(range(1, 11))
+
+
+def test_words_with_equal_weak_hashes_do_not_link(spark):
+    texts = [(1, TWINS[0]), (2, TWINS[1]), (3, "a b c d " + TWINS[0]), (4, "a b c d " + TWINS[1]), (5, TWINS[1])]
+    assert sorted(map(tuple, jaccard_join.join(documents(spark, texts)).collect())) == linked(texts)
+
+
+def test_shingles_with_one_hash_are_reported(monkeypatch):
+    weak(monkeypatch, 2, but=[1])
+    text = " ".join(f"w{k}" for k in range(300)).encode()
+    data, bounds = np.frombuffer(text + text, np.uint8), np.array([0, len(text), 2 * len(text)])
+    assert jaccard_join.shingle_sets(data, bounds, 1)[2].tolist() == [0, 1]
+    assert jaccard_join.shingle_sets(data, bounds, 1, 1)[2].tolist() == []
+    repeated = b"a b c d e " * 30
+    assert jaccard_join.shingle_sets(np.frombuffer(repeated, np.uint8), np.array([0, len(repeated)]), 5, 1)[2].tolist() == []
+
+
+@pytest.mark.parametrize("what", ["collided", "set2", "seq"])
+def test_a_collision_begins_again(spark, monkeypatch, what):
+    """Seed 0 reports unlike shingles under one hash, or puts unlike sets under one name."""
+    from pyspark.sql import functions as F
+
+    seeds, plain = [], jaccard_join.summaries
+
+    def bad(texts, words, seed):
+        seeds.append(seed)
+        out = plain(texts, words, seed)
+        if seed:
+            return out
+        if what == "collided":
+            return out.withColumn("collided", F.lit(True))
+        one = out.withColumn("set", F.when(F.col("set").isNotNull(), 7))
+        return one if what == "set2" else one.withColumn("set2", F.lit(7).cast("long"))
+
+    monkeypatch.setattr(jaccard_join, "summaries", bad)
+    texts = list(corpus(3, 20).items())
+    assert sorted(map(tuple, jaccard_join.join(documents(spark, texts)).collect())) == linked(texts) and seeds == [0, 1]
+    with pytest.raises(jaccard_join.Collision):
+        jaccard_join.join(documents(spark, texts), seeds=1)
+
+
+def test_one_set_in_several_orders(spark):
+    texts = [(k, "a b c d e " * (5 + k)) for k in range(6)] + [(9, "e a b c d " * 9)]
+    assert sorted(map(tuple, jaccard_join.join(documents(spark, texts)).collect())) == linked(texts)
