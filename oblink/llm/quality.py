@@ -1,11 +1,11 @@
 """Quality by random-indexing word vectors, pooled per document, and a two-layer network.
 
-Words and runs of marks are hashed to BUCKETS; each bucket has a sparse ternary index vector. A bucket's word vector is
+Words and runs of marks are hashed to BUCKETS, so many that few words share one; each bucket has a sparse ternary index vector. A bucket's word vector is
 its own index vector beside the normed sum of the index vectors around its occurrences, summed over all documents: the
 sums are integers, so neither order nor retries change them, and each task hands on a table of fixed size. A document is
-the mean of its words' vectors. The network is fitted on a bounded sample (PER_CLASS rows, FIT_CHARS characters of each)
-of rows that may be learned from, and its temperature on a part of the sample that the fit has not seen; scoring reads
-whole texts and nothing but texts.
+the mean of its words' vectors. The network is fitted on a bounded sample (PER_CLASS rows, FIT_CHARS characters of each
+from places all over the text) of rows that may be learned from; a part of it tells when to stop, and the temperature is
+fitted on another part that neither has seen. Scoring reads whole texts and nothing but texts.
 
 Defined results: null and empty texts have the zero vector; without labels of both kinds every score is the share of
 label 1 (0 without labels); rows are scored one by one, so repeated rows and null ids stay; other columns are ignored.
@@ -22,12 +22,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from oblink.llm.labelled import sample, sigmoid
+from oblink.llm.labelled import picked, sample, sigmoid
 from oblink.llm.shared import width
 from oblink.llm.words import Words, mix, slices, split_words
 
 PER_CLASS, FIT_CHARS = (5000, 8000), 12_288
-BUCKETS, DIMS, NONZERO, REACH, PARTS = 4096, 32, 3, 2, 16
+BUCKETS, DIMS, NONZERO, REACH, PARTS = 1 << 17, 32, 3, 2, 16
 POOL_BYTES = 1 << 18  # of text whose word vectors are in memory at a time
 HIDDEN, EPOCHS, RATE, DECAY = 32, 60, 3e-3, 1e-4
 
@@ -53,19 +53,20 @@ def context_sums(docs: DataFrame, text_col: str = "text") -> tuple[np.ndarray, n
 
     def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         places, signs = index_vectors()
-        total = np.zeros((BUCKETS, DIMS + 1))
+        total = np.zeros((BUCKETS, DIMS + 1), np.int64)
+        flat, sign = total.reshape(-1), signs.astype(np.int64)
         for batch in batches:
             for _, _, data, bounds in slices(batch.column(0)):
                 w = split_words(data, bounds, "marks", False)
                 b, text = buckets(w), w.text_of()
-                total[:, DIMS] += np.bincount(b, minlength=BUCKETS)
+                np.add.at(flat, b * (DIMS + 1) + DIMS, 1)
                 for o in range(1, REACH + 1):
                     near = text[o:] == text[:-o]
                     for own, other in ((b[o:][near], b[:-o][near]), (b[:-o][near], b[o:][near])):
-                        for k in range(NONZERO):
-                            total[:, :DIMS] += np.bincount(own * DIMS + places[other, k], signs[other, k], BUCKETS * DIMS).reshape(BUCKETS, DIMS)
+                        np.add.at(flat, (own[:, None] * (DIMS + 1) + places[other]).reshape(-1), sign[other].reshape(-1))
         if total.any():
             blocks = [zlib.compress(x.astype("<i8").tobytes(), 1) for x in np.split(total, PARTS)]
+            del total, flat
             yield pa.RecordBatch.from_arrays([pa.array(range(PARTS), pa.int32()), pa.array(blocks, pa.binary())], names=["part", "block"])
 
     def added(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -119,10 +120,10 @@ class Network:
         return sigmoid(self.logit(x) / self.temperature)
 
 
-def train(x: np.ndarray, y: np.ndarray, held: np.ndarray, seed: int = 8) -> Network:
-    """Adam on the rows outside `held`, keeping the weights that do best on it, then the temperature fitted there."""
+def train(x: np.ndarray, y: np.ndarray, part: np.ndarray, seed: int = 8) -> Network:
+    """Adam on the rows of part 2 and above, keeping the weights that do best on part 0, then the temperature fitted on part 1."""
     rng = np.random.default_rng(seed)
-    fit = np.flatnonzero(~held)
+    fit = np.flatnonzero(part >= 2)
     net = Network(x[fit].mean(axis=0), x[fit].std(axis=0) + 1e-6, rng.normal(0, 1 / np.sqrt(x.shape[1]), (x.shape[1], HIDDEN)), np.zeros(HIDDEN), rng.normal(0, 1 / np.sqrt(HIDDEN), HIDDEN), 0.0)
     state = [np.zeros_like(np.asarray(p, float)) for p in (net.w1, net.b1, net.w2, net.b2)]
     square = [s.copy() for s in state]
@@ -133,7 +134,7 @@ def train(x: np.ndarray, y: np.ndarray, held: np.ndarray, seed: int = 8) -> Netw
         t = net.logit(x[rows]) / temperature
         return float(np.mean(np.logaddexp(0, t) - y[rows] * t)) if len(rows) else 0.0
 
-    check = np.flatnonzero(held) if held.any() else fit
+    check, warm = (own if len(own := np.flatnonzero(part == k)) else fit for k in (0, 1))
     for _ in range(EPOCHS):
         order = rng.permutation(fit)
         for i in range(0, len(order), 128):
@@ -152,7 +153,7 @@ def train(x: np.ndarray, y: np.ndarray, held: np.ndarray, seed: int = 8) -> Netw
         if (now := loss(check)) < best:
             best, kept = now, (net.w1, net.b1, net.w2, net.b2)
     net.w1, net.b1, net.w2, net.b2 = kept
-    net.temperature = float(min(np.geomspace(0.25, 8, 61), key=lambda t: loss(check, t)))
+    net.temperature = float(min(np.geomspace(0.25, 8, 61), key=lambda t: loss(warm, t)))
     return net
 
 
@@ -165,12 +166,12 @@ class Model:
 
 def fit(docs: DataFrame, labels: DataFrame, per_class: tuple[int, int] = PER_CLASS, fit_chars: int = FIT_CHARS) -> Model:
     vectors = word_vectors(*context_sums(docs))
-    texts, y = sample(docs, labels, "quality", per_class, fit_chars, 8)
+    texts, y = sample(picked(docs, labels, "quality", per_class, 8), fit_chars, 8)
     share = float(y.mean()) if len(y) else 0.0
     if not 0 < share < 1:
         return Model(vectors, None, share)
-    x = np.concatenate([pooled(data, bounds, vectors) for _, _, data, bounds in slices(pa.array(texts), POOL_BYTES)])
-    return Model(vectors, train(x, y.astype(float), np.arange(len(y)) % 4 == 0), share)
+    x = np.concatenate([pooled(data, bounds, vectors) for _, _, data, bounds in slices(pa.array(texts, pa.binary()), POOL_BYTES)])
+    return Model(vectors, train(x, y.astype(float), np.arange(len(y)) % 8), share)
 
 
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text", threshold: float = 0.5) -> DataFrame:

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from oblink.llm import embedding_dedup, jaccard_join, kd_sharding, packing, positional_index, quality, suffix_trees, token_counts, toxicity, warc
+from oblink.llm import embedding_dedup, jaccard_join, kd_sharding, packing, positional_index, quality, sql, suffix_trees, token_counts, toxicity, warc
 from oblink.llm.shared import table
 
 
@@ -23,7 +23,7 @@ def op3_kd_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return warc.archive(table(spark, sf_dir, "pages"))
+    return warc.archive(table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
 def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -52,9 +52,17 @@ def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join.join(table(spark, sf_dir, "documents"))
 
 
+def law_kd_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sql.sharding_laws(op3_kd_sharding(spark, sf_dir))
+
+
+def law_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sql.packing_laws(op9_packing(spark, sf_dir))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_embedding_dedup, op2_positional_index, op3_kd_sharding, op4_warc, op5_token_counts, op6_toxicity, op7_suffix_trees, op8_quality, op9_packing, op10_jaccard_join)}
+    return {f.__name__: f for f in (op1_embedding_dedup, op2_positional_index, op3_kd_sharding, op4_warc, op5_token_counts, op6_toxicity, op7_suffix_trees, op8_quality, op9_packing, op10_jaccard_join, law_kd_sharding, law_packing)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(sql.ORACLES)

@@ -1,20 +1,22 @@
-"""Toxicity by compression distance: zstandard dictionaries of toxic and of ordinary text.
-
-The ordinary dictionary is trained on ordinary text. The toxic one holds, before the same content, segments of toxic
-text that set it apart: stretches covered by byte n-grams whose share of toxic documents is many times, and by many
-standard errors, above their share of ordinary ones; the stretches found in most documents last. Each text is cut into overlapping windows of bytes; a window's
-distance is how many bytes shorter the toxic dictionary makes it. The largest, the mean of the three largest and the
-mean of all windows are calibrated by logistic regression on labelled documents that neither dictionary has seen.
-
-Fitting uses a bounded sample (PER_CLASS rows, FIT_CHARS characters of each) of rows that may be learned from; scoring
-reads whole texts and nothing but texts. Defined results: null and empty texts get the score of one empty window; without
-labels of both kinds every score is the share of label 1 (0 without labels); rows are scored one by one, so repeated rows
-and null ids stay; other columns are ignored.
+"""Toxicity by compression distance: zstandard dictionaries trained on toxic and on ordinary text.
+
+The ordinary dictionary is trained on pieces of ordinary text. The toxic one is trained on the stretches of toxic text that
+set it apart: those covered by byte n-grams whose share of toxic documents is many times, and by many standard errors,
+above their share of ordinary ones (most of a toxic document is ordinary text, and a dictionary of all of it is an
+ordinary one). Each text is cut into overlapping windows of bytes; a window's distance is how many bytes shorter it gets
+with the toxic dictionary at hand beside the ordinary one than with the ordinary one alone. The largest, the mean of the
+three largest and the mean of all windows are calibrated by logistic regression on labelled documents that neither
+dictionary has seen.
+
+Dictionaries are fitted on a bounded sample (PER_CLASS rows, FIT_CHARS characters of each from places all over the text,
+PIECES pieces of ordinary text) of rows that may be learned from; calibration and scoring read whole texts and nothing but
+texts. The sizes were chosen by cross-validation inside those rows. Defined results: null and empty texts get the score of
+one empty window; without labels of both kinds every score is the share of label 1 (0 without labels); rows are scored one
+by one, so repeated rows and null ids stay; other columns are ignored.
 """
 
 from __future__ import annotations
 
-from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -24,11 +26,13 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from oblink.llm.labelled import logistic, sample, sigmoid
+from oblink.llm.labelled import logistic, picked, sample, sigmoid
+from oblink.llm.shared import stored
 from oblink.llm.words import slices
 
 PER_CLASS, FIT_CHARS = (8000, 3000), 12_288
-GRAM, STANDING_OUT, TIMES, SEGMENTS, SEGMENT_BYTES, ORDINARY_BYTES = 8, 0.2, 8, 400, 8192, 32_768
+GRAM, STANDING_OUT, TIMES = 8, 0.2, 8
+PIECE, PIECES, ORDINARY_BYTES, TOXIC_BYTES = 256, 12_000, 32_768, 4096
 WINDOW, STEP, LEVEL = 72, 56, 12
 
 
@@ -65,26 +69,35 @@ def contrast(toxic: list[bytes], ordinary: list[bytes]) -> np.ndarray:
     return keys[(z > STANDING_OUT * z.max()) & (z > 2.5) & (p1 >= TIMES * (c0 + 0.5) / len(ordinary))]
 
 
-def segments(toxic: list[bytes], keys: np.ndarray) -> Counter:
-    """Stretches of toxic texts that those n-grams cover, with the number of texts that hold each."""
-    found: Counter = Counter()
+def stretches(toxic: list[bytes], keys: np.ndarray) -> list[bytes]:
+    """Stretches of toxic texts that those n-grams cover."""
+    found: list[bytes] = []
     for raw in toxic if len(keys) else []:
         g = grams(raw)
         hit = np.flatnonzero(keys[np.minimum(np.searchsorted(keys, g), len(keys) - 1)] == g)
         inside = np.zeros(len(raw) + 2, np.int8)
         for j in range(GRAM):
             inside[hit + j + 1] = 1
-        found.update({raw[a:b] for a, b in np.flatnonzero(np.diff(inside)).reshape(-1, 2)})
+        found += [raw[a:b] for a, b in np.flatnonzero(np.diff(inside)).reshape(-1, 2)]
     return found
 
 
-def ordinary_dictionary(texts: list[bytes], size: int = ORDINARY_BYTES) -> bytes:
-    pieces = [t[i : i + 256] for t in texts for i in range(0, min(len(t), 6144), 256)]
-    pieces = [x for x in pieces if len(x) >= 16][:12_000]
+def trained(samples: list[bytes], size: int, k: int) -> bytes:
     try:
-        return zstandard.train_dictionary(size, pieces, d=6, k=24, level=3).as_bytes()
+        return zstandard.train_dictionary(size, samples, d=6, k=k, level=3).as_bytes()
     except (zstandard.ZstdError, ValueError):  # too few samples to train on
-        return b"".join(pieces)[-size:]
+        return b"".join(samples)[-size:]
+
+
+def ordinary_dictionary(texts: list[bytes], size: int = ORDINARY_BYTES) -> bytes:
+    pieces = [x for t in texts for i in range(0, len(t), PIECE) if len(x := t[i : i + PIECE]) >= 16]
+    return trained(pieces[:: -(-len(pieces) // PIECES) or 1], size, 24)
+
+
+def toxic_dictionary(toxic: list[bytes], ordinary: list[bytes], size: int = TOXIC_BYTES) -> bytes:
+    apart = stretches(toxic, contrast(toxic, ordinary))
+    total = sum(map(len, apart))
+    return trained(apart * (-(-4 * size // total) if 0 < total < 4 * size else 1), size, 16)  # the trainer wants some multiple of the size
 
 
 def compressor(content: bytes) -> zstandard.ZstdCompressor:
@@ -106,23 +119,31 @@ class Distances:
 
 
 def fit(docs: DataFrame, labels: DataFrame, per_class: tuple[int, int] = PER_CLASS, fit_chars: int = FIT_CHARS) -> Model:
-    texts, y = sample(docs, labels, "toxic", per_class, fit_chars, 6)
-    raw = [t.encode() for t in texts]
-    share = float(y.mean()) if len(y) else 0.0
-    if not 0 < share < 1:
-        return Model(b"", b"", None, None, share)
-    learn = np.arange(len(y)) % 3 != 0
-    toxic, clean = ([raw[i] for i in np.flatnonzero(learn & (y == k))] for k in (1, 0))
+    rows = stored(picked(docs, labels, "toxic", per_class, 6), "picked")
+    learn = F.col("share") % 3 != 0
+    raw, y = sample(rows.where(learn), fit_chars, 6)
+    toxic, clean = ([raw[i] for i in np.flatnonzero(y == k)] for k in (1, 0))
     if not toxic or not clean:
-        return Model(b"", b"", None, None, share)
+        n = rows.groupBy("y").count().collect()  # two rows
+        return Model(b"", b"", None, None, sum(r["y"] * r["count"] for r in n) / max(1, sum(r["count"] for r in n)))
     base = ordinary_dictionary(clean)
-    apart = b"".join(x for x, _ in reversed(segments(toxic, contrast(toxic, clean)).most_common(SEGMENTS)))[-SEGMENT_BYTES:]
-    model = Model(base, apart + base, None, None, share)
-    distances, rest = Distances(model), np.flatnonzero(~learn)
-    x = np.array([distances(raw[i]) for i in rest])
+    model = Model(base, toxic_dictionary(toxic, clean) + base, None, None, float(y.mean()))
+    del raw, toxic, clean
+    sent = docs.sparkSession.sparkContext.broadcast(model)
+
+    def measured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        distances = Distances(sent.value)
+        for batch in batches:
+            got = [distances((x or "").encode()) for x in batch.column(2).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *(pa.array([g[k] for g in got], pa.float64()) for k in range(3))], names=["doc_id", "y", "a", "b", "c"])
+
+    far = sorted(map(tuple, rows.where(~learn).select("doc_id", "y", "text").mapInArrow(measured, "doc_id long, y int, a double, b double, c double").collect()))  # at most about per_class rows
+    if not {r[1] for r in far} >= {0, 1}:
+        return model
+    x, held = np.array([r[2:] for r in far]), np.array([r[1] for r in far], float)
     model.scale = np.stack([x.mean(axis=0), x.std(axis=0) + 1e-9])
     weight = np.append(np.clip((x - model.scale[0]) / model.scale[1], -4, 8), np.ones((len(x), 1)), axis=1)
-    model.weights = logistic(weight, y[rest].astype(float))
+    model.weights = logistic(weight, held)
     return model
 
 
