@@ -13,61 +13,36 @@ table gives an empty result; other columns are ignored.
 
 from __future__ import annotations
 
-import base64
 import zlib
 from bisect import bisect_left, insort
 from collections.abc import Iterator
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from oblink.llm.encoding import default_path, encoder
 from oblink.llm.kd_sharding import with_slots
 from oblink.llm.shared import stored
-from oblink.llm.token_counts import default_path, encode_texts, text_runs, tokenizer
+from oblink.llm.token_counts import encode_texts, text_runs
 
 CAPACITY, END = 1024, 2
-PROBE = "A  probe,\tof 1234 things: don't we'll   \n\n été größe 漢字 🙂 <|endoftext|> x_y z\r\n  "
-
-
-@lru_cache(maxsize=2)
-def encoder(path: str):
-    """texts -> ids. The same vocabulary as merge ranks, where it stands beside the file, is several times faster; it is
-    used if both give the same ids for a probe."""
-    t = tokenizer(path)
-    slow = lambda texts: encode_texts(t, texts)
-    try:
-        from oblink import _tokenizer_assets
-        import tiktoken
-
-        with open(path.removesuffix(".json") + ".tiktoken", "rb") as f:
-            ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
-    except (ImportError, OSError):
-        return slow
-    special = {x.content: k for k, x in t.get_added_tokens_decoder().items()}
-    fast = tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=special)
-    named = set(special)
-    if fast.encode(PROBE, allowed_special=named) != t.encode(PROBE, add_special_tokens=False).ids:
-        return slow
-    return lambda texts: [fast.encode(x, allowed_special=named) for x in texts]
-
 
 PIECE = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
-def pieces(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, end: int = END, with_ids: bool = False, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """A row for each piece of each document; with_ids adds the token ids themselves."""
+def pieces(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, end: int = END, with_ids: bool = False, id_col: str = "doc_id", text_col: str = "text", exact: bool = False) -> DataFrame:
+    """A row for each piece of each document; with_ids adds the token ids themselves; `exact`: by the library alone."""
     path = path or default_path()
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = encoder(path)
+        t = encoder(path, exact)
         for batch in batches:
             for i, j, texts in text_runs(batch.column(1)):
                 ids_of = batch.column(0).slice(i, j - i).to_pylist()
                 out: list[tuple] = []
-                for doc, ids in zip(ids_of, encode(texts), strict=True):
+                for doc, ids in zip(ids_of, encode_texts(t, texts), strict=True):
                     all_ids = np.append(np.asarray(ids, "<u4"), np.uint32(end)).astype("<u4")
                     edges = [0, *range(len(all_ids) % capacity or capacity, len(all_ids) + 1, capacity)]
                     for k, (a, b) in enumerate(zip(edges, edges[1:], strict=False)):

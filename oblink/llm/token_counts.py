@@ -1,9 +1,8 @@
 """Token counts of whole texts; huge ones by overlap resynchronisation.
 
 A text longer than `chunk` characters is encoded in chunks that overlap. In the overlap, two encodings are spliced at a
-common token boundary that is proven stable: a place between a character that is no white space and one that is. No
-piece of the byte-level pattern reaches over such a place, and no piece looks back, so both encodings go on alike from
-there. If the overlap has no such common boundary it is doubled, up to the whole rest of the text.
+common token boundary that is proven stable: a place before ASCII white space and after what no rule calls white space. No piece of the byte-level pattern and no special token reaches over such a place, and no piece looks back, so both
+encodings go on alike from there. If the overlap has no such common boundary it is doubled, up to the whole rest of the text.
 
 Defined results: a null text is empty (0 bytes, 0 tokens); rows are counted one by one, so repeated rows repeat and a
 null doc_id stays; an empty table gives an empty one; other columns are ignored.
@@ -11,9 +10,7 @@ null doc_id stays; an empty table gives an empty one; other columns are ignored.
 
 from __future__ import annotations
 
-import os
 from collections.abc import Iterator
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -21,47 +18,31 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-CHUNK, OVERLAP, BATCH_BYTES = 1 << 15, 1 << 9, 1 << 20
-
-
-@lru_cache(maxsize=2)
-def tokenizer(path: str):
-    os.environ["TOKENIZERS_PARALLELISM"] = "false"  # Spark runs a task on each core already
-    from tokenizers import Tokenizer
-
-    t = Tokenizer.from_file(path)
-    t.no_truncation()
-    t.no_padding()
-    return t
+from oblink.llm.encoding import Encoder, default_path, encoder
 
-
-def default_path() -> str:
-    from oblink import _tokenizer_assets
-
-    return _tokenizer_assets.path("byte_bpe_50k.json")
+CHUNK, OVERLAP, BATCH_BYTES = 1 << 15, 1 << 9, 1 << 20
 
 
 def stable(text: str, p: int) -> bool:
-    return 0 < p < len(text) and text[p].isspace() and not text[p - 1].isspace()
+    return 0 < p < len(text) and text[p] in "\t\n\v\f\r " and not text[p - 1].isspace()
 
 
-def encode_long(t, text: str, chunk: int = CHUNK, overlap: int = OVERLAP) -> np.ndarray:
+def encode_long(t: Encoder, text: str, chunk: int = CHUNK, overlap: int = OVERLAP) -> np.ndarray:
     """The ids of the whole text. Each step keeps the tokens before the splice and goes on from there."""
     kept: list[np.ndarray] = []
     begin = 0  # a stable boundary, or the start
     while True:
         end, wide = min(len(text), begin + chunk), overlap
-        left = t.encode(text[begin:end], add_special_tokens=False)
+        ids, left = t.with_starts(text[begin:end])
         if end == len(text):
-            return np.concatenate([*kept, np.array(left.ids, np.uint32)])
-        edges = {begin + o[0]: k for k, o in reversed(list(enumerate(left.offsets)))}
+            return np.concatenate([*kept, np.array(ids, np.uint32)])
         while True:
             back, far = max(begin, end - wide), min(len(text), end + wide)
-            right = t.encode(text[back:far], add_special_tokens=False)
-            common = [p for o in right.offsets if back < (p := back + o[0]) < end and p in edges and stable(text, p) and p > begin]
+            _, right = t.with_starts(text[back:far])
+            common = [p for o in right if back < (p := back + o) < end and p - begin in left and stable(text, p)]
             if common:
                 p = common[len(common) // 2]
-                kept.append(np.array(left.ids[: edges[p]], np.uint32))
+                kept.append(np.array(ids[: left[p - begin]], np.uint32))
                 begin = p
                 break
             if back == begin:  # no stable place in the whole chunk: a longer chunk
@@ -70,11 +51,11 @@ def encode_long(t, text: str, chunk: int = CHUNK, overlap: int = OVERLAP) -> np.
             wide *= 2
 
 
-def encode_texts(t, texts: list[str], chunk: int = CHUNK) -> list[np.ndarray | list[int]]:
+def encode_texts(t: Encoder, texts: list[str], chunk: int = CHUNK) -> list[np.ndarray | list[int]]:
     short = [k for k, x in enumerate(texts) if len(x) <= chunk]
     out: list = [None] * len(texts)
-    for k, e in zip(short, t.encode_batch_fast([texts[k] for k in short], add_special_tokens=False), strict=True):
-        out[k] = e.ids
+    for k, ids in zip(short, t.ids([texts[k] for k in short]), strict=True):
+        out[k] = ids
     for k, x in enumerate(texts):
         if out[k] is None:
             out[k] = encode_long(t, x, chunk)
@@ -91,12 +72,12 @@ def text_runs(texts: pa.Array, most: int = BATCH_BYTES) -> Iterator[tuple[int, i
         i = j
 
 
-def count_tokens(docs: DataFrame, path: str | None = None, limit: int = 1024, id_col: str = "doc_id", text_col: str = "text", chunk: int = CHUNK) -> DataFrame:
-    """(doc_id, n_bytes, n_tokens, over_limit) for each row, by the tokenizer file at `path`."""
+def count_tokens(docs: DataFrame, path: str | None = None, limit: int = 1024, id_col: str = "doc_id", text_col: str = "text", chunk: int = CHUNK, exact: bool = False) -> DataFrame:
+    """(doc_id, n_bytes, n_tokens, over_limit) for each row, by the tokenizer file at `path`; `exact`: by the library alone."""
     path = path or default_path()
 
     def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        t = tokenizer(path)
+        t = encoder(path, exact)
         for batch in batches:
             for i, j, texts in text_runs(batch.column(1)):
                 n = np.array([len(x) for x in encode_texts(t, texts, chunk)], np.int64)
