@@ -76,7 +76,7 @@ def fingerprints(h: np.ndarray, t: np.ndarray, n: int) -> np.ndarray:
     out = np.zeros((n, 2), np.int64)
     first = np.flatnonzero(np.r_[True, t[1:] != t[:-1]]) if len(t) else np.zeros(0, np.int64)
     raw = h.tobytes()
-    for a, b in zip(first.tolist(), np.append(first[1:], len(t)).tolist(), strict=True):
+    for a, b in zip(first.tolist(), [*first[1:].tolist(), len(t)], strict=False):
         out[t[a]] = np.frombuffer(hashlib.blake2b(raw[8 * a : 8 * b], digest_size=16).digest(), np.int64)
     return out
 

@@ -44,9 +44,10 @@ def drop_path(spark: SparkSession, path: str) -> None:
 
 
 def drop_stored(df: DataFrame) -> None:
-    """Removes a table that stored() wrote and that no result needs any more."""
+    """Removes the tables under df that stored() wrote here, when no result needs them any more."""
+    own = {path.rsplit("/", 1)[1] for _, path in _written}
     for path in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
-        if "/oblink-" in path:
+        if path.rsplit("/", 1)[1] in own:
             drop_path(df.sparkSession, path)
 
 

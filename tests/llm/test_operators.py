@@ -7,11 +7,12 @@ import random
 import re
 import zlib
 from collections import Counter, defaultdict
+from pathlib import Path
 
 import numpy as np
 import pytest
 
-from oblink.llm import components, embedding_dedup, jaccard_join, kd_sharding, packing, positional_index, quality, suffix_trees, token_counts, toxicity, warc
+from oblink.llm import components, embedding_dedup, encoding, jaccard_join, kd_sharding, packing, positional_index, quality, suffix_trees, token_counts, toxicity, warc
 from oblink.llm import registry as llm_registry
 from oblink.llm import words as words_module
 from oblink.llm.sketch import Sieve, split_by
@@ -268,19 +269,22 @@ def test_loser_tree():
 # ---- 5, 9
 
 
-ODD = ["", "a", " ", "\n\n \t", "word " * 3000, "x" * 3000, "no  double   spaces\t\t here\r\n" * 200, "<|endoftext|> and <|endoftext|>", "don't we'll I'd 12345 ½ ñandú 漢字漢字 🙂🙂    end", "!?#" * 500, " 　 ".join("été" for _ in range(700))]
+ODD = ["", "a", " ", "\n\n \t", "word " * 3000, "x" * 3000, "no  double   spaces\t\t here\r\n" * 200, "<|endoftext|> and <|endoftext|>", "don't we'll I'd 12345 ½ ñandú 漢字漢字 🙂🙂    end", "!?#" * 500, " 　 ".join("été" for _ in range(700)), "!\x1c! a\x1c\x1d b\x85c\xa0d\u1680e\u2028f \u3000 " * 60]
 
 
-def test_long_texts_are_spliced_exactly():
-    t = token_counts.tokenizer(token_counts.default_path())
+@pytest.mark.parametrize("exact", [False, True])
+def test_long_texts_are_spliced_exactly(exact):
+    path = token_counts.default_path()
+    t, own = encoding.tokenizer(path), encoding.encoder(path, exact)
+    assert (own.fast is None) == exact
     for text in ODD:
         for chunk, overlap in ((64, 4), (300, 16), (1000, 64)):
-            assert list(token_counts.encode_long(t, text, chunk, overlap)) == t.encode(text, add_special_tokens=False).ids
+            assert list(token_counts.encode_long(own, text, chunk, overlap)) == t.encode(text, add_special_tokens=False).ids
 
 
 def test_token_counts(spark):
     texts = [*enumerate(ODD), (None, "x y"), (3, "x y"), (3, "x y"), (77, None)]
-    t = token_counts.tokenizer(token_counts.default_path())
+    t = encoding.tokenizer(token_counts.default_path())
     want = sorted((i, len((x or "").encode()), n := len(t.encode(x or "", add_special_tokens=False).ids), n > 1024) for i, x in texts if i is not None)
     got = token_counts.count_tokens(documents(spark, texts, clash=True), chunk=500)
     assert sorted(tuple(r) for r in got.collect() if r["doc_id"] is not None) == want and got.count() == len(texts)
@@ -289,7 +293,7 @@ def test_token_counts(spark):
 
 def test_packing(spark):
     texts = [*enumerate(ODD), *((100 + i, "ab cd " * (i % 90)) for i in range(300)), (None, "x y"), (3, "x y"), (3, "x y"), (77, None)]
-    t = token_counts.tokenizer(token_counts.default_path())
+    t = encoding.tokenizer(token_counts.default_path())
     got = packing.pack(documents(spark, texts, clash=True), with_ids=True).collect()
     bins = defaultdict(list)
     for r in got:
@@ -316,10 +320,45 @@ def test_packing(spark):
     assert packing.pack(documents(spark, texts).limit(0)).count() == 0
 
 
-def test_fast_encoder_gives_the_librarys_ids(spark):
-    t, fast = token_counts.tokenizer(token_counts.default_path()), packing.encoder(token_counts.default_path())
-    texts = ODD + [r[0] for r in table(spark, "documents").select("text").collect()]
-    assert [list(x) for x in fast(texts)] == [t.encode(x, add_special_tokens=False).ids for x in texts]
+def held_together(texts, own):
+    t = encoding.tokenizer(token_counts.default_path())
+    for k in range(0, len(texts), 5000):
+        part = texts[k : k + 5000]
+        assert [list(x) for x in token_counts.encode_texts(own, part)] == [e.ids for e in t.encode_batch_fast(part, add_special_tokens=False)]
+
+
+def test_fast_encoder_gives_the_librarys_ids():
+    """On all texts of the largest given table, odd ones, and some of a megabyte."""
+    import pyarrow.parquet as pq
+
+    own = encoding.encoder(token_counts.default_path())
+    assert own.fast is not None
+    held_together(ODD + ["y" * 1_000_000, " " * 1_000_000, "\n" * 400_000 + "a", "é漢 " * 300_000, "1" * 1_000_000], own)
+    held_together([x or "" for x in pq.read_table("/root/testdata/sf0.1/documents.parquet", columns=["text"])["text"].to_pylist()], own)
+
+
+def test_fast_encoder_splits_every_code_point_alike():
+    own = encoding.encoder(token_counts.default_path())
+    points = [chr(c) for c in range(0x110000) if not 0xD800 <= c < 0xE000]
+    held_together(["".join(f"a{c} {c}1{c}." for c in points[k : k + 40]) for k in range(0, len(points), 40)], own)
+
+
+def test_fast_encoder_is_left_for_the_library_where_they_differ(tmp_path):
+    path = token_counts.default_path()
+    own = encoding.Encoder(path)
+    plain, texts = own.fast, [f"text {k}" for k in range(400)]
+
+    class Other:
+        def encode(self, text, allowed_special):
+            return plain.encode(text, allowed_special=allowed_special)[1:]
+
+    own.fast = Other()
+    with pytest.warns(UserWarning):
+        assert own.ids(texts) == [plain.encode(x) for x in texts] and own.fast is None
+    (tmp_path / "own.json").write_text(Path(path).read_text().replace('"add_prefix_space":false', '"add_prefix_space":true').replace('"add_prefix_space": false', '"add_prefix_space": true'))
+    (tmp_path / "own.tiktoken").write_bytes(Path(path.removesuffix(".json") + ".tiktoken").read_bytes())
+    with pytest.warns(UserWarning):
+        assert encoding.Encoder(str(tmp_path / "own.json")).fast is None
 
 
 @pytest.mark.parametrize("seed", range(6))
@@ -538,3 +577,13 @@ def test_a_collision_begins_again(spark, monkeypatch, what):
 def test_one_set_in_several_orders(spark):
     texts = [(k, "a b c d e " * (5 + k)) for k in range(6)] + [(9, "e a b c d " * 9)]
     assert sorted(map(tuple, jaccard_join.join(documents(spark, texts)).collect())) == linked(texts)
+
+
+def test_only_empty_texts(spark):
+    texts = [(1, None), (2, ""), (3, " \n"), (None, None)]
+    df = documents(spark, texts)
+    assert sorted(map(tuple, jaccard_join.join(df).collect()), key=str) == sorted([(1, 0, 1), (2, 0, 2), (3, 0, 3), (None, 0, None)], key=str)
+    assert sorted(map(tuple, suffix_trees.deduplicate(df).collect()), key=str) == cut(texts, 35)
+    assert not positional_index.digest(positional_index.decontaminate(df, table(spark, "benchmark"))).where("n_words > 0 or contaminated").count()
+    assert token_counts.count_tokens(df).where("n_tokens = 0 or doc_id = 3").count() == 4
+    assert packing.pack(df).where("length = 1").count() >= 3
