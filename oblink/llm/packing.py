@@ -144,9 +144,9 @@ def slots(kinds: list[tuple[int, list[int]]]) -> list[tuple[int, int, int, int,
 
 def pack(docs: DataFrame, path: str | None = None, capacity: int = CAPACITY, end: int = END, with_ids: bool = False, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """pieces() with sequence_id and offset."""
-    every = stored(pieces(docs, path, capacity, end, with_ids, id_col, text_col), "pieces")
+    every = stored(pieces(docs, path, capacity, end, with_ids, id_col, text_col).withColumn("salt", F.monotonically_increasing_id()), "pieces")
     counts = {r[0]: r[1] for r in every.groupBy("length").count().collect()}  # a row for each length up to the capacity
     runs = every.sparkSession.createDataFrame(slots(plan(counts, capacity)), "_length long, _from long, _to long, _bin long, offset long")
     ranked = with_slots(every, "length", "_place", ["doc_id", "piece", "start", "ids_crc32"], sum(counts.values()))
     placed = ranked.join(F.broadcast(runs), (F.col("length") == F.col("_length")) & F.col("_place").between(F.col("_from"), F.col("_to")))
-    return placed.select(*every.columns, (F.col("_bin") + F.col("_place") - F.col("_from")).alias("sequence_id"), "offset")
+    return placed.select(*every.drop("salt").columns, (F.col("_bin") + F.col("_place") - F.col("_from")).alias("sequence_id"), "offset")
