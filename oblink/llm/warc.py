@@ -2,11 +2,13 @@
 
 Each task sorts its captures by URL key, timestamp and id and writes them as archives of gzip members; so each archive
 is a locally sorted run. The archives are read back record by record, and the runs are merged by a k-way loser tree
-inside each range of the key space into globally ordered capture histories. Of records with equal payloads of at least
+inside each range of the key space into globally ordered capture histories; ranges hold about RANGE_ROWS index rows, so a
+task's memory does not grow with the corpus. Pages have no time of capture: without a column of it, one is made of the id (a
+second of the year 2020 or later for each, the same at every run), and only the order of the histories rests on it. Of records with equal payloads of at least
 `least_bytes`, the one with the smallest id is the response and the others revisit it.
 
 Archives go to the shared folder; their names carry the task attempt, and only those that the written index names are
-read, so a repeated task does no harm. Defined results: a null payload is empty, a null url is an empty key; rows that
+read, so a repeated task does no harm. The folder is any that pyarrow and Spark both reach; s3a and s3n are taken as s3. Defined results: a null payload is empty, a null url is an empty key; rows that
 repeat the smallest id of a payload are responses too; a row without id revisits, unless no row of its payload has one.
 An empty table gives an empty result; other columns are ignored.
 """
@@ -15,6 +17,7 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import re
 import zlib
 from collections.abc import Iterable, Iterator
 from datetime import UTC, datetime
@@ -25,9 +28,9 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from oblink.llm.shared import new_path, stored
+from oblink.llm.shared import new_path, stored, width
 
-ARCHIVE_BYTES, LEVEL = 16 << 20, 3
+ARCHIVE_BYTES, LEVEL, RANGE_ROWS = 16 << 20, 3, 200_000
 INDEX = "urlkey string, ts long, archive string, offset long, length long, run string, seq long"
 CAPTURE = "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long, urlkey string, ts long, run string, seq long"
 
@@ -83,7 +86,7 @@ def parsed(member: bytes) -> tuple[dict[str, str], int, bytes]:
 def opened(uri: str) -> tuple[fs.FileSystem, str]:
     if uri.startswith("/") or uri.startswith("file:"):
         return fs.LocalFileSystem(), "/" + uri.removeprefix("file:").lstrip("/")
-    return fs.FileSystem.from_uri(uri)
+    return fs.FileSystem.from_uri(re.sub("^s3[an]:", "s3:", uri))
 
 
 def decided(pages: DataFrame, least_bytes: int = 0, id_col: str = "page_id", url_col: str = "url", payload_col: str = "html", ts_col: str | None = None) -> DataFrame:
@@ -181,23 +184,27 @@ class LoserTree:
             self._play(i)
 
 
-def merge_runs(captures: DataFrame) -> DataFrame:
+def merge_runs(captures: DataFrame, range_rows: int = RANGE_ROWS) -> DataFrame:
     """All captures in global order of (urlkey, ts, page_id): ranges of the key space are dealt out by sampled bounds,
-    and in each the runs' parts, sorted as they came, are merged. The id is part of the key, so one URL can't fill a
-    range."""
+    and in each the runs' parts, sorted as they came, are merged. The id and the place in the run are part of the key, so
+    neither one URL nor rows that are equal can fill a range."""
 
     def merged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        whole = pa.Table.from_batches(list(batches)) if (first := next(batches, None)) is None else pa.Table.from_batches([first, *batches])
-        if not len(whole):
+        parts = [b for b in batches if b.num_rows]
+        if not parts:
             return
+        whole = pa.Table.from_batches(parts)
         cols = [whole.column(c).to_pylist() for c in ("urlkey", "ts", "page_id", "run")]
         runs: dict[str, list[tuple]] = {}
         for i, (u, t, p, run) in enumerate(zip(*cols, strict=True)):
             runs.setdefault(run, []).append((u, t, -1 if p is None else p, i))
+        del cols
         order = [x[3] for x in LoserTree([iter(r) for r in runs.values()])]
-        yield from whole.take(pa.array(order)).combine_chunks().to_batches(max_chunksize=10_000)
+        for k in range(0, len(order), 10_000):
+            yield whole.take(pa.array(order[k : k + 10_000])).combine_chunks().to_batches()[0]
 
-    dealt = captures.repartitionByRange("urlkey", "ts", "page_id").sortWithinPartitions("run", "seq")
+    ranges = max(width(captures.sparkSession), -(-captures.count() // range_rows))
+    dealt = captures.repartitionByRange(ranges, "urlkey", "ts", "page_id", "run", "seq").sortWithinPartitions("run", "seq")
     return dealt.mapInArrow(merged, CAPTURE)
 
 
