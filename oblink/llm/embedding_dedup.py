@@ -8,8 +8,9 @@ the task, never pairs. The centroids are fitted on a bounded sample (SAMPLE vect
 bounds their broadcast); every vector is assigned and compared.
 
 Defined results: a vector that is null, empty, zero, or holds a null or non-finite component, or whose label is null,
-links with nothing and is kept; vectors of unlike length don't link; rows that share a vec_id are one node; a row
-without vec_id gets no links and no component. Other columns are ignored.
+links with nothing and is kept; vectors of unlike length don't link; each row is a vector of its own, so rows that share a
+vec_id are linked by their vectors only and count one by one; a row without vec_id gets no links and no component. Vectors
+are scaled by their largest component before their norm is taken. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -58,6 +59,7 @@ def visits(x: np.ndarray, c: np.ndarray, threshold: float) -> tuple[np.ndarray,
 
 def _unit(column: pa.Array, dim: int) -> np.ndarray:
     x = column.flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(-1, dim)
+    x /= np.abs(x).max(axis=1, keepdims=True)  # squares of very large or small components are beyond a double
     return x / np.linalg.norm(x, axis=1, keepdims=True)
 
 
@@ -82,7 +84,7 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.98, id_col: str = "
     v = v.select("vec_id", "label", F.size("x").alias("dim"), F.coalesce(ok, F.lit(False)).alias("ok"), F.xxhash64("x").alias("h1"), F.xxhash64(F.reverse("x"), F.lit(1)).alias("h2"), "x")
     v = stored(v, "vectors")
     key = ["label", "dim", "h1", "h2"]
-    classes = stored(v.where("ok").groupBy(*key).agg(F.min("vec_id").alias("node"), F.count("*").alias("weight"), F.any_value("x").alias("x")), "classes")
+    classes = stored(v.where("ok").groupBy(*key).agg(F.min("vec_id").alias("least_id"), F.count("*").alias("weight"), F.any_value("x").alias("x")).withColumn("node", F.monotonically_increasing_id()), "classes")
 
     sizes = classes.groupBy("label", "dim").count()
     total = classes.count()
@@ -96,8 +98,7 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.98, id_col: str = "
             if (r[0], r[1]) in large:
                 taken.setdefault((r[0], r[1]), []).append(r[2])
         for k, rows in taken.items():
-            x = np.array(rows)
-            centroids[k] = spherical_kmeans(x / np.linalg.norm(x, axis=1, keepdims=True), max(1, large[k] // per_cell))
+            centroids[k] = spherical_kmeans(_unit(pa.array(rows, pa.list_(pa.float64())), k[1]), max(1, large[k] // per_cell))
     sent = spark.sparkContext.broadcast(centroids)
 
     def assigned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -154,8 +155,11 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.98, id_col: str = "
     links = stored(dealt.groupBy("label", "dim", "cell", "i", "j").applyInArrow(compared, "node long, n long, least long"), "links")
     counts = links.groupBy("node").agg(F.sum("n").alias("n"))
     groups = components(links.select(F.col("node").alias("u"), F.col("least").alias("v"))).select(F.col("id").alias("node"), "component")
-    known = classes.select(*key, "node", "weight").join(counts, "node", "left").join(groups, "node", "left")
-    known = known.select(*key, (F.col("weight") - 1 + F.coalesce("n", F.lit(0))).alias("n_links"), F.coalesce("component", "node").alias("component_id"))
+    groups = stored(groups.join(classes.select("node", "least_id"), "node"), "groups")
+    named = groups.groupBy("component").agg(F.min("least_id").alias("component_id"))
+    groups = groups.join(named, "component").select("node", "component_id")
+    known = classes.select(*key, "node", "weight", "least_id").join(counts, "node", "left").join(groups, "node", "left")
+    known = known.select(*key, (F.col("weight") - 1 + F.coalesce("n", F.lit(0))).alias("n_links"), F.coalesce("component_id", "least_id").alias("component_id"))
     good = v.where("ok").select("vec_id", *key).join(known, key).select("vec_id", "n_links", "component_id")
     alone = v.where("not ok").select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
     return good.union(alone).withColumn("kept", F.col("vec_id").eqNullSafe(F.col("component_id")))

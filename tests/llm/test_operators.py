@@ -137,6 +137,13 @@ def test_embedding_dedup(spark):
     assert embedding_dedup.near_duplicates(df.limit(0)).count() == 0
 
 
+def test_embeddings_of_any_size_and_rows_that_share_an_id(spark):
+    rows = [(1, [1.0, 0.0], 0), (1, [1.0, 0.0], 0), (1, [1.0, 0.01], 0), (2, [1e200, 1e198], 0), (3, [1e-200, 0.0], 0), (4, [0.0, 1e-300], 0), (1, [0.0, 1.0], 0), (None, [1.0, 0.0], 0)]
+    df = spark.createDataFrame([(*r, 9, 9, "x") for r in rows], "vec_id long, embedding array<double>, label int, node long, n long, cell string")
+    got = sorted(map(tuple, embedding_dedup.near_duplicates(df).collect()), key=str)
+    assert got == sorted([(1, 4, 1, True), (1, 4, 1, True), (1, 4, 1, True), (2, 4, 1, False), (3, 4, 1, False), (4, 1, 1, False), (1, 1, 1, True), (None, 0, None, True)], key=str)
+
+
 @pytest.mark.parametrize("at_once", [0, 500_000])
 def test_components(spark, at_once):
     rng = random.Random(3)
@@ -266,6 +273,29 @@ def test_loser_tree():
         assert list(warc.LoserTree([iter(r) for r in runs])) == sorted(itertools.chain(*runs))
 
 
+def test_warc_odd_rows(spark):
+    rows = [(1, "http://a.org/x", "long " * 300_000, 5, "r"), (2, None, "long " * 300_000, 5, "r"), (None, "http://a.org/x", None, 5, "r"), (None, "http://a.org/x", None, 5, "r"), (3, "", "", 5, "r")]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string, ts long, run string")
+    got = warc.archive(pages.repartition(1))
+    found = sorted(((r["page_id"], r["payload_bytes"], r["record_type"], r["refers_to"]) for r in got.collect()), key=str)
+    assert found == sorted([(1, 1_500_000, "response", None), (2, 1_500_000, "revisit", 1), (None, 0, "revisit", 3), (None, 0, "revisit", 3), (3, 0, "response", None)], key=str)
+    few = warc.merge_runs(spark.createDataFrame([], warc.CAPTURE)).collect()
+    assert few == []
+
+
+def test_merge_is_in_global_order(spark):
+    rng = random.Random(2)
+    rows = [(i, 1, "d", "response", None, f"u{rng.randrange(5)}", rng.randrange(9), f"run{i % 7}", 0) for i in range(500)]
+    by = defaultdict(list)
+    for r in rows:
+        by[r[7]].append(r)
+    rows = [(*r[:8], k) for own in by.values() for k, r in enumerate(sorted(own, key=lambda r: (r[5], r[6], r[0])))]
+    got = warc.merge_runs(spark.createDataFrame(rows, warc.CAPTURE), range_rows=60)
+    assert got.rdd.getNumPartitions() > 4
+    found = [(r["urlkey"], r["ts"], r["page_id"]) for r in got.collect()]
+    assert found == sorted(found) and len(found) == 500
+
+
 # ---- 5, 9
 
 
