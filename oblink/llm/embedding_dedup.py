@@ -4,8 +4,10 @@ Exact for the threshold: unit vectors with cosine >= t lie at most r = sqrt(2 -
 to the plane between its own cell and another one is at most r visits that other cell too, and every link is found in
 the home cell of either end. Identical vectors of a label are one node with a weight. A cell above `block` vectors is
 dealt out as pairs of blocks; a task returns, for its vectors, counts of links and the smallest id of their group inside
-the task, never pairs. The centroids are fitted on a bounded sample (SAMPLE vectors, MAX_CELLS cells in all, which also
-bounds their broadcast); every vector is assigned and compared.
+the task, never pairs. The centroids are fitted on bounded samples: first SAMPLE vectors for MAX_CELLS cells at most, which
+also bounds their broadcast; then each cell that is still large is divided by centroids of its own, which only its vectors
+meet, again and again until cells are small. A cell whose vectors would each visit several of the parts is as dense as the
+links reach, and stays whole. Every vector is assigned and compared.
 
 Defined results: a vector that is null, empty, zero, or holds a null or non-finite component, or whose label is null,
 links with nothing and is kept; vectors of unlike length don't link; each row is a vector of its own, so rows that share a
@@ -23,9 +25,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from oblink.llm.components import components
-from oblink.llm.shared import stored
+from oblink.llm.shared import drop_stored, stored
+from oblink.llm.words import mix
 
 SAMPLE, MAX_CELLS, CELL, BLOCK = 20_000, 4096, 1500, 4096
+FAN, CHUNK, ROUNDS, MOST_VISITS = 64, 50_000, 8, 3.0  # of dividing large cells
 SLACK = 1e-6  # of the visiting rule, against rounding
 
 
@@ -75,7 +79,51 @@ def linked_groups(ids_l: np.ndarray, ids_r: np.ndarray, hit: np.ndarray) -> tupl
         left, right = new_left, new_right
 
 
-def near_duplicates(vectors: DataFrame, threshold: float = 0.98, id_col: str = "vec_id", vector_col: str = "embedding", label_col: str = "label", sample: int = SAMPLE, cell: int = CELL, block: int = BLOCK) -> DataFrame:
+PLACED = "label string, dim int, node long, weight long, x array<double>, cell long, home boolean"
+
+
+def _divided(placed: DataFrame, threshold: float, cell: int) -> DataFrame:
+    """PLACED with cells above 4 * cell vectors divided by centroids of their own."""
+    key = ["label", "dim", "cell"]
+
+    def centres(of: tuple, group: pa.Table) -> pa.Table:
+        x = _unit(group.column("x").combine_chunks(), of[1].as_py())
+        c = spherical_kmeans(x, int(min(FAN, max(2, group.column("rows")[0].as_py() // cell))))
+        _, other = visits(x, c, threshold)
+        return pa.table({"label": [of[0].as_py()], "dim": pa.array([of[1].as_py()], pa.int32()), "cell": [of[2].as_py()], "rows": [group.column("rows")[0].as_py()], "visited": [float(1 + other.sum(axis=1).mean())], "centres": pa.array([c.reshape(-1)], pa.list_(pa.float64()))})
+
+    def assigned(of: tuple, group: pa.Table, own: pa.Table) -> pa.Table:
+        dim = of[1].as_py()
+        c = np.asarray(own.column("centres").combine_chunks().flatten()).reshape(-1, dim)
+        outer = group.column("home").to_numpy()
+        home, other = visits(_unit(group.column("x").combine_chunks(), dim), c, threshold)
+        far, at = np.nonzero(other)
+        row, part = np.concatenate([np.arange(len(home)), far]), np.concatenate([home, at]).astype(np.uint64)
+        out = group.select(["label", "dim", "node", "weight", "x"]).take(pa.array(row))
+        names = mix(mix(np.full(len(row), np.int64(of[2].as_py())).view(np.uint64)) + part + np.uint64(1)).view(np.int64)
+        return out.append_column("cell", pa.array(names)).append_column("home", pa.array(outer[row] & (np.arange(len(row)) < len(home))))
+
+    dense = None
+    for depth in range(ROUNDS):
+        large = placed.groupBy(*key).agg(F.count("*").alias("rows")).where(F.col("rows") > 4 * cell)
+        large = stored(large if dense is None else large.join(dense, key, "left_anti"), "large")
+        if large.isEmpty():
+            break
+        some = placed.join(large, key).where(F.pmod(F.xxhash64("node", F.lit(depth)), F.ceil(F.col("rows") / (FAN * 32))) == 0)
+        made = stored(some.groupBy(*key).applyInArrow(centres, "label string, dim int, cell long, rows long, visited double, centres array<double>"), "centres")
+        whole = made.where(F.col("visited") > MOST_VISITS).select(*key)
+        dense = whole if dense is None else dense.union(whole)
+        cut = made.where(F.col("visited") <= MOST_VISITS).withColumn("chunks", F.ceil(F.col("rows") / CHUNK))
+        left = placed.join(cut.select(*key, "chunks"), key).withColumn("chunk", F.pmod(F.xxhash64("node"), "chunks"))
+        right = stored(cut.withColumn("chunk", F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1))), "centres")
+        parts = left.groupBy(*key, "chunk").cogroup(right.groupBy(*key, "chunk")).applyInArrow(assigned, PLACED)
+        after = stored(placed.join(cut.select(*key), key, "left_anti").select(*placed.columns).union(parts), "placed")
+        drop_stored(placed)
+        placed = after
+    return placed
+
+
+def near_duplicates(vectors: DataFrame, threshold: float = 0.98, id_col: str = "vec_id", vector_col: str = "embedding", label_col: str = "label", sample: int = SAMPLE, cell: int = CELL, block: int = BLOCK, max_cells: int = MAX_CELLS) -> DataFrame:
     """(vec_id, n_links, component_id, kept) for each row."""
     spark = vectors.sparkSession
     v = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(label_col).cast("string").alias("label"), F.col(vector_col).cast("array<double>").alias("x"))
@@ -88,8 +136,8 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.98, id_col: str = "
 
     sizes = classes.groupBy("label", "dim").count()
     total = classes.count()
-    per_cell = max(cell, -(-total // MAX_CELLS))
-    large = {(r["label"], r["dim"]): r["count"] for r in sizes.where(F.col("count") >= 2 * per_cell).collect()}  # at most MAX_CELLS / 2 rows
+    per_cell = max(cell, -(-total // max_cells))
+    large = {(r["label"], r["dim"]): r["count"] for r in sizes.where(F.col("count") >= 2 * per_cell).collect()}  # at most max_cells / 2 rows
     centroids: dict[tuple[str, int], np.ndarray] = {}
     if large:
         step = max(1, -(-total // sample))
@@ -110,15 +158,16 @@ def near_duplicates(vectors: DataFrame, threshold: float = 0.98, id_col: str = "
             for k, rows in by.items():
                 own = batch.take(pa.array(rows))
                 if k not in sent.value:
-                    row, cells, home = np.arange(len(rows)), np.zeros(len(rows), np.int32), np.ones(len(rows), bool)
+                    row, cells, home = np.arange(len(rows)), np.zeros(len(rows), np.int64), np.ones(len(rows), bool)
                 else:
                     mine, other = visits(_unit(own.column(4), k[1]), sent.value[k], threshold)
                     far, at = np.nonzero(other)
-                    row, cells, home = np.concatenate([np.arange(len(rows)), far]), np.concatenate([mine, at]).astype(np.int32), np.arange(len(rows) + len(far)) < len(rows)
+                    row, cells, home = np.concatenate([np.arange(len(rows)), far]), np.concatenate([mine, at]).astype(np.int64), np.arange(len(rows) + len(far)) < len(rows)
                 out = own.take(pa.array(row))
                 yield pa.RecordBatch.from_arrays([*out.columns, pa.array(cells), pa.array(home)], names=[*out.schema.names, "cell", "home"])
 
-    placed = stored(classes.select("label", "dim", "node", "weight", "x").mapInArrow(assigned, "label string, dim int, node long, weight long, x array<double>, cell int, home boolean"), "placed")
+    placed = stored(classes.select("label", "dim", "node", "weight", "x").mapInArrow(assigned, PLACED), "placed")
+    placed = _divided(placed, threshold, cell)
     # Left blocks hold home vectors only, right blocks all; a cell of one block is one task's work and moves once.
     shape = placed.groupBy("label", "dim", "cell").agg(F.ceil(F.count_if("home") / block).alias("nl"), F.ceil(F.count("*") / block).alias("nr")).where("nl > 0")
     part = placed.join(shape, ["label", "dim", "cell"])

@@ -132,8 +132,8 @@ def test_embedding_dedup(spark):
             changed |= m != least[i]
             least[i] = m
     want = sorted((i, len(links[i]), least[i], least[i] == i) for i in least)
-    for cell, block in ((1500, 4096), (20, 4096), (20, 16)):
-        assert sorted(map(tuple, embedding_dedup.near_duplicates(df, cell=cell, block=block).collect())) == want
+    for cell, block, most in ((1500, 4096, 4096), (20, 4096, 4096), (20, 16, 4096), (3, 4096, 2), (3, 8, 1)):
+        assert sorted(map(tuple, embedding_dedup.near_duplicates(df, cell=cell, block=block, max_cells=most).collect())) == want
     assert embedding_dedup.near_duplicates(df.limit(0)).count() == 0
 
 
