@@ -19,17 +19,18 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from oblink.llm.shared import drop_stored, stored
-from oblink.llm.words import Words, listed, numbers, same, slices, split_words
+from oblink.llm.words import Words, known_words, listed, numbers, same, slices, split_words
 
 #: Bytes of query text that one broadcast may hold; a larger query set is searched in blocks of about this size.
 QUERY_BLOCK_BYTES = 16 << 20
 
-SHARD = "shard long, doc_ids array<bigint>, n_words array<int>, hashes binary, words binary, ends binary, first binary, positions binary"
+SHARD = "shard long, doc_ids array<bigint>, n_words array<int>, words binary, ends binary, first binary, positions binary"
 
 
 @dataclass
@@ -83,6 +84,17 @@ def located(w: Words, known: Words) -> np.ndarray:
     return out
 
 
+def packed(x: np.ndarray) -> bytes:
+    """Rising or repeating integers in few bytes: differences, their bytes by place, compressed."""
+    step = np.diff(x.astype(np.int32), prepend=np.int32(0))
+    return zstandard.ZstdCompressor(level=1).compress(np.ascontiguousarray(step.view(np.uint8).reshape(-1, 4).T).tobytes())
+
+
+def unpacked(raw: bytes) -> np.ndarray:
+    planes = np.frombuffer(zstandard.ZstdDecompressor().decompress(raw), np.uint8).reshape(4, -1)
+    return np.cumsum(np.ascontiguousarray(planes.T).view(np.int32).reshape(-1), dtype=np.int32).astype(np.int64)
+
+
 def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Postings of all terms of whole documents, one row for each slice of about half a megabyte of text."""
 
@@ -102,22 +114,22 @@ def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
                         pa.array([(part << 32) + seen]),
                         pa.array([batch.column(0).slice(i, j - i).to_pylist()], pa.list_(pa.int64())),
                         pa.array([w.counts().astype(np.int32)], pa.list_(pa.int32())),
-                        pa.array([w.hash[word].tobytes()], pa.binary()),
-                        pa.array([b"".join(raw[a:b] for a, b in zip(w.start[word], w.end[word], strict=True))], pa.binary()),
-                        pa.array([np.cumsum(w.end[word] - w.start[word]).astype(np.int32).tobytes()], pa.binary()),
-                        pa.array([np.append(first, len(order)).astype(np.int32).tobytes()], pa.binary()),
-                        pa.array([order.astype(np.int32).tobytes()], pa.binary()),
+                        pa.array([zstandard.ZstdCompressor(level=1).compress(b"".join(raw[a:b] for a, b in zip(w.start[word], w.end[word], strict=True)))], pa.binary()),
+                        pa.array([packed(np.cumsum(w.end[word] - w.start[word]))], pa.binary()),
+                        pa.array([packed(np.append(first, len(order)))], pa.binary()),
+                        pa.array([packed(order)], pa.binary()),
                     ],
-                    names=["shard", "doc_ids", "n_words", "hashes", "words", "ends", "first", "positions"],
+                    names=["shard", "doc_ids", "n_words", "words", "ends", "first", "positions"],
                 )
                 seen += 1
 
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(shards, SHARD)
 
 
-def _dictionary(hashes: bytes, words: bytes, ends: bytes) -> Words:
-    end = np.frombuffer(ends, np.int32).astype(np.int64)
-    return Words(np.frombuffer(words, np.uint8), np.append(0, end[:-1])[: len(end)], end, np.zeros(0, np.int64), np.frombuffer(hashes, np.uint64))
+def _dictionary(words: bytes, ends: bytes) -> Words:
+    """The terms of a shard; they stand in the order of their hashes, which are made anew."""
+    raw, end = zstandard.ZstdDecompressor().decompress(words), unpacked(ends)
+    return known_words(np.frombuffer(raw, np.uint8), end)
 
 
 def term_counts(index: DataFrame, vocabulary: Words) -> DataFrame:
@@ -128,14 +140,14 @@ def term_counts(index: DataFrame, vocabulary: Words) -> DataFrame:
         known = sent.value
         most = np.zeros(len(known.hash), np.int64)
         for batch in batches:
-            for hashes, words, ends, first in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                term = located(_dictionary(hashes, words, ends), known)
+            for words, ends, first in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                term = located(_dictionary(words, ends), known)
                 have = np.flatnonzero(term >= 0)
-                most[term[have]] += np.diff(np.frombuffer(first, np.int32))[have]  # a term is there once
+                most[term[have]] += np.diff(unpacked(first))[have]  # a term is there once
         t = np.flatnonzero(most)
         yield pa.RecordBatch.from_arrays([pa.array(t.astype(np.int32)), pa.array(most[t])], names=["term", "n"])
 
-    return index.select("hashes", "words", "ends", "first").mapInArrow(counted, "term int, n long").groupBy("term").agg(F.sum("n").alias("n"))
+    return index.select("words", "ends", "first").mapInArrow(counted, "term int, n long").groupBy("term").agg(F.sum("n").alias("n"))
 
 
 class Shard:
@@ -144,13 +156,13 @@ class Shard:
     def __init__(self, row: dict, known: Words):
         self.n_words = np.array(row["n_words"], np.int64)
         self.text_first = np.concatenate([[0], np.cumsum(self.n_words)])
-        term, first = located(_dictionary(row["hashes"], row["words"], row["ends"]), known), np.frombuffer(row["first"], np.int32).astype(np.int64)
+        term, first = located(_dictionary(row["words"], row["ends"]), known), unpacked(row["first"])
         own = np.flatnonzero(term >= 0)
         own = own[np.argsort(term[own])]
         n = (first[1:] - first[:-1])[own] if len(own) else np.zeros(0, np.int64)
         took = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(first[:-1][own], n)
         self.terms, self.first = term[own], np.append(0, np.cumsum(n))
-        self.positions = np.frombuffer(row["positions"], np.int32)[took].astype(np.int64)
+        self.positions = unpacked(row["positions"])[took]
         self.keys = (np.repeat(self.terms, n) << 32) | self.positions
 
     def text_of(self, position: np.ndarray) -> np.ndarray:

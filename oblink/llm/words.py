@@ -231,8 +231,11 @@ def slices(texts: pa.Array, most: int = SLICE_BYTES) -> Iterator[tuple[int, int,
     _give_back(0)  # a worker lives on, and its freed arrays would stay with it
 
 
+def known_words(data: np.ndarray, end: np.ndarray) -> Words:
+    """Words that stand one after the other, each a text of its own, with the hashes that split_words() gives."""
+    bounds = np.append(0, end)
+    return Words(data, bounds[:-1], bounds[1:], np.arange(len(bounds)), _hashes(data, bounds[:-1], bounds[1:], 0))
+
+
 def listed(words: list[bytes]) -> Words:
-    """Each of these words as a text of its own, with the hashes that split_words() gives."""
-    bounds = np.cumsum([0, *map(len, words)]).astype(np.int64)
-    data = np.frombuffer(b"".join(words), np.uint8)
-    return Words(data, bounds[:-1], bounds[1:], np.arange(len(words) + 1), _hashes(data, bounds[:-1], bounds[1:], 0))
+    return known_words(np.frombuffer(b"".join(words), np.uint8), np.cumsum([len(w) for w in words], dtype=np.int64))
