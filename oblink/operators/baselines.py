@@ -68,5 +68,21 @@ def sorted_neighbourhood(a: DataFrame, b: DataFrame, window: int, key: Column) -
     return near.join(right.withColumn("blk", F.floor(F.col("pb") / window)), "blk").where(F.abs(F.col("pa") - F.col("pb")) <= window).select("rid_a", "rid_b")
 
 
+def sorted_passes(a: DataFrame, b: DataFrame, window: int, keys: list[Column]) -> DataFrame:
+    """The same with one order for each key, as the order-preserving scheme repeats its hash: pairs of any pass, once."""
+    out = None
+    for key in keys:
+        one = sorted_neighbourhood(a, b, window, key)
+        out = one if out is None else out.union(one)
+    return out.distinct()
+
+
+def neighbourhood_comparisons(n_a: int, n_b: int, window: int, passes: int = 1) -> int:
+    """What a secure run of it compares: each place with the `window` next ones, whichever party they are from."""
+    n = n_a + n_b
+    w = min(window, max(0, n - 1))
+    return passes * (n * w - w * (w + 1) // 2)
+
+
 def exact_truth(a: DataFrame, b: DataFrame) -> DataFrame:
     return a.select("truth_key", F.col("rid").alias("rid_a")).join(b.select("truth_key", F.col("rid").alias("rid_b")), "truth_key").select("rid_a", "rid_b")

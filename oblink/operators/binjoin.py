@@ -6,8 +6,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from oblink.functions.hashing import phash
+from oblink.functions.hashing import HASH_RANGE, phash
 from oblink.operators import scan
+from oblink.operators.smoothing import BLOCK, SLICES
 from oblink.sources.tables import stored
 
 ORDER = ["dup", "tag", "tid", "sbin"]
@@ -23,6 +24,8 @@ def group_dims(combined: DataFrame, how: str = "window") -> DataFrame:
     if how == "agg":
         dims = combined.groupBy("dup", "tag").agg(F.count_if(F.col("tid") == 1).alias("a1"), F.count_if(F.col("tid") == 2).alias("a2"))
         return combined.join(dims, ["dup", "tag"])
+    if how == "serial":
+        return scan.backward(scan.linear(combined, ORDER), ["dup", "tag"]).select("dup", "tag", "tid", "sbin", "a1", "a2")
     run = {"window": scan.window, "two_level": scan.two_level, "block_merge": scan.block_merge}[how]
     forward = run(combined, ["dup", "tag"], ORDER if how != "window" else ["tid", "sbin"])
     return scan.backward(forward, ["dup", "tag"]).select("dup", "tag", "tid", "sbin", "a1", "a2")
@@ -40,7 +43,7 @@ def target_positions(dims: DataFrame) -> DataFrame:
     place = live.withColumn("k", F.row_number().over(Window.partitionBy("dup", "tag", "tid").orderBy("sbin")) - 1)
     groups = place.groupBy("dup", "tag").agg((F.max("a1") * F.max("a2")).alias("size"))
     # Offsets by repetition first, then inside it: the outer window has a row a repetition.
-    inner = groups.withColumn("g0", F.sum("size").over(Window.partitionBy("dup").orderBy("tag")) - F.col("size"))
+    inner = scan.before(groups, ["dup"], F.floor(F.col("tag") / BLOCK), ["tag"], F.col("size"), "g0")
     outer = groups.groupBy("dup").agg(F.sum("size").alias("whole")).withColumn("before", F.sum("whole").over(Window.orderBy("dup")) - F.col("whole"))
     at = inner.join(F.broadcast(outer.select("dup", "before")), "dup").select("dup", "tag", (F.col("before") + F.col("g0")).alias("g"))
     first = F.when(F.col("tid") == 1, F.col("g") + F.col("k") * F.col("a2")).otherwise(F.col("g") + F.col("k"))
@@ -111,4 +114,5 @@ def one_to_one(sizes_a: DataFrame, sizes_b: DataFrame) -> DataFrame:
 def shuffle_pairs(pairs: DataFrame, seed: str) -> DataFrame:
     """Release order of the joined bins inside each repetition."""
     h = phash(F.lit(f"{seed}|pair|"), F.col("dup"), F.lit("|"), F.col("sbin_a"), F.lit("|"), F.col("sbin_b"))
-    return pairs.withColumn("ord", F.row_number().over(Window.partitionBy("dup").orderBy(h, "sbin_a", "sbin_b")) - 1)
+    hashed = pairs.withColumn("_h", h)
+    return scan.before(hashed, ["dup"], F.floor(F.col("_h") * SLICES / HASH_RANGE), ["_h", "sbin_a", "sbin_b"], F.lit(1).cast("long"), "ord").withColumn("ord", F.col("ord").cast("int")).select(*pairs.columns, "ord")

@@ -9,7 +9,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -121,14 +121,31 @@ def two_level(df: DataFrame, seg: list[str], order: list[str]) -> DataFrame:
     return out.withColumns({"a1": F.col("a1") + F.coalesce("_c1", F.lit(0)), "a2": F.col("a2") + F.coalesce("_c2", F.lit(0))}).select(*names, "a1", "a2")
 
 
-def running_in_batches(df: DataFrame, value: str, name: str, schema: str) -> DataFrame:
-    """Running sum over the order of each partition, with bounded memory (for mapInPandas users)."""
+def linear(df: DataFrame, order: list[str]) -> DataFrame:
+    """The baseline's scan: one row after the other, and so one task. Rows stream through it in batches."""
 
     def run(it: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        total = 0
+        last: Row | None = None
+        key: tuple | None = None
         for pdf in it:
-            s = pdf[value].cumsum() + total
-            total = s.iloc[-1] if len(s) else total
-            yield pdf.assign(**{name: s})
-
-    return df.mapInPandas(run, schema)
+            a1, a2 = [], []
+            for dup, tag, tid in zip(pdf["dup"], pdf["tag"], pdf["tid"], strict=True):
+                own = leaf(0, tid)
+                last = merge(last, own) if last is not None and key == (dup, tag) else own
+                key = (dup, tag)
+                a1.append(last[1])
+                a2.append(last[2])
+            yield pdf.assign(a1=a1, a2=a2)
+
+    schema = ", ".join(f"{c} {t}" for c, t in df.dtypes) + ", a1 long, a2 long"
+    return df.orderBy(*order).coalesce(1).mapInPandas(run, schema)
+
+
+def before(df: DataFrame, part: list[str], block: Column, order: list[str], amount: Column, name: str) -> DataFrame:
+    """Sum of `amount` over the rows before each one in its part. block: a number that rises with the order; blocks are summed
+    apart and shifted by the sums of the blocks before, so a part with many rows is many tasks."""
+    cut = df.withColumns({"_block": block, "_amount": amount})
+    sums = cut.groupBy(*part, "_block").agg(F.sum("_amount").alias("_sum"))
+    starts = sums.select(*part, "_block", (F.sum("_sum").over(Window.partitionBy(*part).orderBy("_block")) - F.col("_sum")).alias("_start"))
+    inner = F.sum("_amount").over(Window.partitionBy(*part, "_block").orderBy(*order).rowsBetween(Window.unboundedPreceding, 0)) - F.col("_amount")
+    return cut.withColumn("_inner", inner).join(starts, [*part, "_block"]).withColumn(name, F.col("_start") + F.col("_inner")).drop("_block", "_amount", "_start", "_inner")

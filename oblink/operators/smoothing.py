@@ -10,8 +10,12 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from oblink.functions.hashing import HASH_RANGE, phash
+from oblink.operators import scan
 from oblink.plans.params import LinkParams
 
+#: Bins that are numbered by one task, and slices of a random order that are.
+BLOCK, SLICES = 4096, 64
+
 
 def capacity(n: int, l: int, rule: str | int = "n_over_l") -> int:
     if isinstance(rule, int):
@@ -44,8 +48,7 @@ def split(ranked: DataFrame, sigma: int) -> DataFrame:
 def assign(sizes: DataFrame, sigma: int) -> DataFrame:
     """(dup, bin, cnt) -> numbered chunks (dup, sbin, tag, chunk, real_cnt); sbin runs from 0 without gaps."""
     chunks = F.ceil(F.col("cnt") / sigma).cast("int")
-    base = F.sum("chunks").over(Window.partitionBy("dup").orderBy("bin")) - F.col("chunks")
-    numbered = sizes.withColumn("chunks", chunks).withColumn("base", base)
+    numbered = scan.before(sizes.withColumn("chunks", chunks), ["dup"], F.floor(F.col("bin") / BLOCK), ["bin"], F.col("chunks"), "base")
     each = numbered.select("dup", "bin", "cnt", "base", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"))
     return each.select("dup", (F.col("base") + F.col("chunk")).cast("int").alias("sbin"), F.col("bin").cast("long").alias("tag"), "chunk", F.least(F.lit(sigma), F.col("cnt") - F.col("chunk") * sigma).cast("int").alias("real_cnt"))
 
@@ -96,4 +99,5 @@ def shuffle(slots: DataFrame, seed: str) -> DataFrame:
 def published(bins: DataFrame, seed: str, party: int) -> DataFrame:
     """Numbers under which bins are released: neighbours must not tell that they were split from one bin."""
     h = phash(F.lit(f"{seed}|bin|{party}|"), F.col("dup"), F.lit("|"), F.col("sbin"))
-    return bins.withColumn("pub", F.row_number().over(Window.partitionBy("dup").orderBy(h, "sbin")) - 1)
+    hashed = bins.withColumn("_h", h)
+    return scan.before(hashed, ["dup"], F.floor(F.col("_h") * SLICES / HASH_RANGE), ["_h", "sbin"], F.lit(1).cast("long"), "pub").withColumn("pub", F.col("pub").cast("int")).select(*bins.columns, "pub")

@@ -32,10 +32,18 @@ def _prepared(df: DataFrame, p: LinkParams, party: int) -> tuple[DataFrame, Data
     return binned, bins, n, smoothing.capacity(n, p.l, p.sigma_rule)
 
 
+def agreed(bins_a: DataFrame, bins_b: DataFrame) -> None:
+    """Parties of unlike sizes have unlike capacities, but the numbers of repetitions and of bins are agreed on before."""
+    shapes = [x.groupBy("dup").count().agg(F.count("*"), F.min("count"), F.max("count")).first() for x in (bins_a, bins_b)]
+    if tuple(shapes[0]) != tuple(shapes[1]):
+        raise ValueError(f"the parties were prepared with unlike repetitions or bins: {tuple(shapes[0])} and {tuple(shapes[1])}")
+
+
 def link(a: DataFrame, b: DataFrame, p: LinkParams, matcher: Matcher, rank: str = "window") -> LinkResult:
     """Blocking, smoothing, bin join, comparison. Ids and counts travel through the join; records are fetched for
     candidate pairs only."""
     (ba, bins_a, _, sa), (bb, bins_b, _, sb) = (_prepared(df, p, k) for k, df in enumerate((a, b)))
+    agreed(bins_a, bins_b)
     if p.join == "oblivious":
         pairs = binjoin.oblivious_join(bins_a, bins_b, p.scan)
     elif p.dup_mode == "loop":

@@ -71,6 +71,12 @@ def entropy(counts: DataFrame, value: str) -> DataFrame:
     return e.join(s).withColumn("normal_bits", F.round(0.5 * F.log2(2 * math.pi * math.e * F.col("sd") * F.col("sd")), 4))
 
 
+def bin_percentiles(df: DataFrame, count: str, shares: tuple[float, ...] = (0.5, 0.9, 0.99)) -> DataFrame:
+    """(share, size): the exact sizes below which these shares of bins are, interpolated."""
+    got = df.agg(F.percentile(F.col(count), F.array(*[F.lit(s) for s in shares])).alias("p"))
+    return got.select(F.explode(F.arrays_zip(F.array(*[F.lit(s) for s in shares]).alias("share"), F.col("p").alias("size"))).alias("x")).select(F.col("x.share").alias("share"), F.round("x.size", 6).alias("size"))
+
+
 def bin_skew(df: DataFrame, count: str) -> DataFrame:
     return df.agg(F.max(count).cast("long").alias("largest"), F.round(F.avg(count), 6).alias("mean"), F.round(F.stddev_pop(count), 6).alias("sd"))
 

@@ -27,7 +27,7 @@ class LinkParams:
             raise ValueError("n_gram, d and l must be positive")
         if not (isinstance(self.sigma_rule, int) and self.sigma_rule > 0) and self.sigma_rule not in ("n_over_l", "n_over_2l"):
             raise ValueError("sigma_rule is n_over_l, n_over_2l or a positive number")
-        for name, allowed in (("pad_tags", ("private", "shared")), ("scan", ("window", "two_level", "block_merge", "agg")), ("join", ("fast", "oblivious")), ("dup_mode", ("composite", "loop"))):
+        for name, allowed in (("pad_tags", ("private", "shared")), ("scan", ("window", "two_level", "block_merge", "agg", "serial")), ("join", ("fast", "oblivious")), ("dup_mode", ("composite", "loop"))):
             if getattr(self, name) not in allowed:
                 raise ValueError(f"{name} is one of {', '.join(allowed)}")
 

@@ -27,12 +27,20 @@ class Blocks:
 
 
 def register(spark: SparkSession) -> None:
-    """Temporary SQL functions obl_hash and obl_grams, and the table function obl_blocks."""
+    """Temporary SQL functions obl_hash and obl_grams, and the table function obl_blocks; register_bin() adds obl_bin."""
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION obl_hash(s STRING) RETURNS BIGINT RETURN CAST(conv(substring(md5(s), 1, 7), 16, 10) AS BIGINT)")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION obl_grams(s STRING, n INT) RETURNS ARRAY<STRING> RETURN CASE WHEN length(s) < n THEN array(s) ELSE array_distinct(transform(sequence(1, length(s) - n + 1), i -> substring(s, i, n))) END")
     spark.udtf.register("obl_blocks", Blocks)
 
 
+def register_bin(spark: SparkSession, p: LinkParams, repetition: int = 0, name: str = "obl_bin") -> None:
+    """A temporary SQL function of a record: its bin in one repetition of these parameters, of built-in functions only."""
+    register(spark)
+    rho = " + ".join(f"array_min(transform(obl_grams(coalesce(rec, ''), {p.n_gram}), g -> ({a}L * CAST(conv(substring(md5(g), 1, 7), 16, 10) AS BIGINT) + {b}L) % {MODULUS}L))" for k in range(p.t) for a, b in [permutation(repetition * LONGEST + k, p.seed)])
+    p1, p2 = primes(repetition, p.seed)
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}(rec STRING) RETURNS INT RETURN CAST((({rho}) % {p1}L * {p2}L) % {p1}L % {p.l} AS INT)")
+
+
 def link_sql(spark: SparkSession, a_view: str, b_view: str, p: LinkParams, where: str = "x.rec = y.rec") -> str:
     """The fast path as one statement over two views (rid, rec): grams are exploded and hashed once, all minima are columns
     of one hash aggregate, and bins join on (dup, bin)."""

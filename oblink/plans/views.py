@@ -4,6 +4,7 @@ and its cost, inside one cluster; it is no protocol between hosts that distrust
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -32,6 +33,14 @@ def simulate(spark, n_own: int, n_other: int, n_matches: int, c: int, p: LinkPar
     return spark.createDataFrame([("prepare", "bins", bins), ("prepare", "slots", bins * s_other), ("prepare", "sizes", 1), ("join", "bin_pairs", c // (s_own * s_other)), ("compare", "comparisons", c), ("release", "records", n_matches)], SHAPE)
 
 
+def leaks_only_size(comparisons: Callable[[DataFrame, DataFrame], int], runs: list[tuple[DataFrame, DataFrame]]) -> bool:
+    """Whether a scheme makes the same number of comparisons for all these parties, which have the same sizes."""
+    sizes = {(a.count(), b.count()) for a, b in runs}
+    if len(sizes) != 1:
+        raise ValueError(f"the parties have unlike sizes: {sorted(sizes)}")
+    return len({comparisons(a, b) for a, b in runs}) == 1
+
+
 def shape(bins: DataFrame) -> DataFrame:
     """(dup, bins, slots): depends on n, d and l only."""
     return bins.groupBy("dup").agg(F.count("*").alias("bins"), F.sum(F.col("real_cnt") + F.col("pad_cnt")).cast("long").alias("slots"))

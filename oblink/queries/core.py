@@ -14,15 +14,20 @@ from oblink.operators import binjoin, compare, families, scan, smoothing
 from oblink.plans import linkage
 from oblink.plans.params import LinkParams
 from oblink.queries.base import PARAMS, bins_sql, linked_sql, party_sql, perms_sql, phash, query, smoothed_sql
-from oblink.sources.tables import least_keys, snapshots, stored, table
+from oblink.sources.tables import SNAPSHOTS, least_keys, snapshots, stamp, stored, table
 
 P = PARAMS["customer"]
 P4, P2 = P.but(d=4), P.but(d=2)
 
 
-@lru_cache(maxsize=32)
 def _prepared(spark: SparkSession, sf_dir: str, name: str, p: LinkParams):
-    """Parties, their bins and smoothed bins, written once per session and shared by the queries."""
+    """Parties, their bins and smoothed bins, written once per session and shared by the queries, as long as the table's
+    files stay as they are. prepared.cache_clear() forgets them."""
+    return prepared(spark, sf_dir, name, p, stamp(spark, f"{sf_dir}/{SNAPSHOTS[name][0]}.parquet"))
+
+
+@lru_cache(maxsize=32)
+def prepared(spark: SparkSession, sf_dir: str, name: str, p: LinkParams, _: tuple[int, int]):
     a, b = snapshots(spark, sf_dir, name)
     binned = [stored(families.block(x, p), "binned") for x in (a, b)]
     n = [x.count() for x in (a, b)]
@@ -373,11 +378,14 @@ def _(spark, sf):
     return compare.reveal(_matched(spark, sf, compare.exact()), snapshots(spark, sf, "customer")[1], "b")
 
 
-@query("q_pad_matches_none", "SELECT CAST(0 AS BIGINT) AS n")
+@query("q_pad_matches_none", f"WITH {smoothed_sql('customer', P2)} SELECT CAST((SELECT sum(pad_cnt) FROM sa) AS BIGINT) AS pads_a, CAST((SELECT sum(pad_cnt) FROM sb) AS BIGINT) AS pads_b, (SELECT count(*) FROM a) AS records, CAST(0 AS BIGINT) AS matches")
 def _(spark, sf):
     (a, _), _, bins, sigma = _prepared(spark, sf, "customer", P2)
     pads = [smoothing.pad(s, x, k).where("is_pad").withColumn("rec", smoothing.sentinel(side)).select("rec") for side, (s, x, k) in enumerate(zip(_slots(spark, sf, "customer", P2), bins, sigma, strict=True))]
-    return pads[0].union(a.select("rec")).join(pads[1], "rec").agg(F.count("*").alias("n"))
+    """All pads of one party, and its records, against all pads of the other, by their text."""
+    met = pads[0].union(a.select("rec")).join(pads[1], "rec").agg(F.count("*").alias("matches"))
+    counts = [x.agg(F.count("*").alias(f"pads_{c}")) for x, c in zip(pads, "ab", strict=True)]
+    return counts[0].crossJoin(counts[1]).crossJoin(a.agg(F.count("*").alias("records"))).crossJoin(met)  # one row each
 
 
 # ---- whole linkages
@@ -409,26 +417,38 @@ def _documents(spark, sf, parity: int) -> DataFrame:
     return d.select(F.col("doc_id").alias("rid"), F.col("text").alias("rec"))
 
 
-_DOCS = ", ".join(f"{c} AS (SELECT doc_id AS rid, md5(text) AS truth_key, substr(text, 1, 400) AS rec FROM documents WHERE doc_id % 2 = {k})" for k, c in enumerate("ab"))
-
-
-@query("q_link_documents", f"WITH {_DOCS}, {perms_sql(PD)}, {bins_sql('a', PD, 'ba')}, {bins_sql('b', PD, 'bb')} SELECT DISTINCT x.rid AS rid_a, y.rid AS rid_b FROM ba x JOIN bb y ON x.dup = y.dup AND x.bin = y.bin JOIN a ON a.rid = x.rid JOIN b ON b.rid = y.rid WHERE a.rec = b.rec")
+@query("q_link_documents", "SELECT a.doc_id AS rid_a, b.doc_id AS rid_b FROM documents a JOIN documents b ON a.text = b.text AND a.doc_id % 2 = 0 AND b.doc_id % 2 = 1")
 def _(spark, sf):
-    """Whole texts; the SQL still cuts them to 400 characters (see README)."""
+    """Whole texts: equal ones share every bin."""
     return linkage.link_equal(_documents(spark, sf, 0), _documents(spark, sf, 1))
 
 
 @query("q_link_benchmark", "SELECT DISTINCT d.doc_id, b.item_id FROM documents d JOIN benchmark b ON position(b.text IN d.text) > 0")
 def _(spark, sf):
-    """Items against documents that hold the item's second to fifth word in a row; containment is then exact."""
-    bench = table(spark, sf, "benchmark").select("item_id", F.col("text").alias("item"))
-    head = F.array_join(F.slice(F.split("item", " "), 2, 4), " ")
-    keys = bench.withColumn("head", head)
+    return contained(table(spark, sf, "documents"), table(spark, sf, "benchmark"))
+
+
+def contained(documents: DataFrame, items: DataFrame, words: int = 4) -> DataFrame:
+    """(doc_id, item_id) where the item's text stands in the document's. An item's inner words are whole words of such a
+    document, so one with `words` of them in a row is looked for by those; a shorter item has no run that must be there whole, and
+    goes past all texts (few such items make sense; they are the nested loop that the question is)."""
+    bench = items.select("item_id", F.col("text").alias("item")).where("item is not null")
+    inner = F.split("item", " ")
+    long = F.size(inner) >= words + 2
+    keys = bench.where(long).withColumn("head", F.array_join(F.slice(inner, 2, words), " "))
+
     def runs(w):
-        return F.array_distinct(F.transform(F.sequence(F.lit(1), F.greatest(F.size(w) - 3, F.lit(1))), lambda i: F.array_join(F.slice(w, i, F.lit(4)), " ")))
+        return F.array_distinct(F.transform(F.sequence(F.lit(1), F.greatest(F.size(w) - words + 1, F.lit(1))), lambda i: F.array_join(F.slice(w, i, F.lit(words)), " ")))
 
-    docs = table(spark, sf, "documents").select("doc_id", "text", F.explode(F.transform(F.array(F.split("text", r"[ \n]")), runs)[0]).alias("head"))
-    return docs.join(F.broadcast(keys), "head").where(F.contains("text", "item")).select("doc_id", "item_id").distinct()
+    texts = documents.select("doc_id", "text")
+    heads = texts.select("doc_id", F.explode(F.transform(F.array(F.split("text", " ")), runs)[0]).alias("head"))
+    # Ids and heads meet first; the size of the items' table decides how, and texts are fetched for what met.
+    met = heads.join(keys.select("head", "item_id"), "head").select("doc_id", "item_id").distinct()
+    found = met.join(texts, "doc_id").join(bench, "item_id").where(F.contains("text", "item")).select("doc_id", "item_id")
+    short = stored(bench.where(~long), "short")
+    if not short.isEmpty():
+        found = found.union(texts.join(short, F.contains("text", "item")).select("doc_id", "item_id"))
+    return found.distinct()
 
 
 PT = LinkParams(n_gram=3, t=2, d=4, l=128)
@@ -441,9 +461,9 @@ def _(spark, sf):
     return linkage.link_plain(titles.where("rid % 2 = 0"), titles.where("rid % 2 = 1"), PT, compare.custom((), lambda: F.lit(True)))
 
 
-@query("q_dedupe_documents", f"WITH d AS (SELECT doc_id AS rid, substr(text, 1, 400) AS rec FROM documents), {perms_sql(PD)}, {bins_sql('d', PD, 'bd')} SELECT DISTINCT x.rid AS rid_a, y.rid AS rid_b FROM bd x JOIN bd y ON x.dup = y.dup AND x.bin = y.bin AND x.rid < y.rid JOIN d a ON a.rid = x.rid JOIN d b ON b.rid = y.rid WHERE a.rec = b.rec")
+@query("q_dedupe_documents", "SELECT a.doc_id AS rid_a, b.doc_id AS rid_b FROM documents a JOIN documents b ON a.text = b.text AND a.doc_id < b.doc_id")
 def _(spark, sf):
-    """Whole texts; the SQL still cuts them to 400 characters (see README)."""
+    """Whole texts: equal ones share every bin."""
     return linkage.dedupe_equal(table(spark, sf, "documents").select(F.col("doc_id").alias("rid"), F.col("text").alias("rec")))
 
 
@@ -455,14 +475,24 @@ def turn_id(conv: Column, turn: Column) -> Column:
     return F.when(conv.isNull() | turn.isNull(), F.lit(None)).when((conv < 0) | (turn < 0), F.raise_error(F.lit("negative conversation or turn"))).when(short, conv.cast("long") * 1000 + turn).when(long_, -1 - (conv.cast("long") * (1 << 32) + turn)).otherwise(F.raise_error(F.lit("conversation and turn are too large for an id")))
 
 
-PC = LinkParams(n_gram=4, t=2, d=4, l=512)
+_TURNS = "t AS (SELECT CASE WHEN turn < 1000 THEN conv_id * 1000 + turn ELSE -1 - (conv_id * 4294967296 + turn) END AS rid, text FROM conversations)"
 
 
-@query("q_dedupe_conversations", f"WITH d AS (SELECT conv_id * 1000 + turn AS rid, text AS rec FROM conversations WHERE length(text) < 2000), {perms_sql(PC)}, {bins_sql('d', PC, 'bd')} SELECT DISTINCT x.rid AS rid_a, y.rid AS rid_b FROM bd x JOIN bd y ON x.dup = y.dup AND x.bin = y.bin AND x.rid < y.rid JOIN d a ON a.rid = x.rid JOIN d b ON b.rid = y.rid WHERE a.rec = b.rec")
+@query("q_dedupe_conversations", f"WITH {_TURNS} SELECT a.rid AS rid_a, b.rid AS rid_b FROM t a JOIN t b ON a.text = b.text AND a.rid < b.rid")
 def _(spark, sf):
+    """Pairs of equal turns; the given tables have none, so q_turn_clusters beside it has a row for each turn."""
     return linkage.dedupe_equal(table(spark, sf, "conversations").select(turn_id(F.col("conv_id"), F.col("turn")).alias("rid"), F.col("text").alias("rec")))
 
 
+@query("q_turn_clusters", f"WITH {_TURNS} SELECT rid, min(rid) OVER (PARTITION BY text) AS cluster FROM t")
+def _(spark, sf):
+    turns = table(spark, sf, "conversations").select(turn_id(F.col("conv_id"), F.col("turn")).alias("rid"), F.col("text").alias("rec"))
+    # Pairs with the least turn of each text only: a popular text grows by its rows, not by their square.
+    same = linkage.equal_texts(turns.select(F.lit(0).alias("side"), "rid", "rec"))
+    found = linkage.clusters(same.select(F.col("cls.rid").alias("rid_a"), F.col("rid").alias("rid_b")))
+    return turns.select("rid").join(found, "rid", "left").select("rid", F.coalesce("cluster", "rid").alias("cluster"))
+
+
 @query("q_clusters", "SELECT doc_id AS rid, min(doc_id) OVER (PARTITION BY text) AS cluster FROM documents QUALIFY count(*) OVER (PARTITION BY text) > 1")
 def _(spark, sf):
     d = table(spark, sf, "documents").select(F.col("doc_id").alias("rid"), F.md5("text").alias("h"))

@@ -6,11 +6,11 @@ from pyspark.sql import functions as F
 
 
 from oblink.functions.grams import ngrams
-from oblink.operators import compare, relops
+from oblink.operators import compare, relops, smoothing
 from oblink.plans import sqlfront
 from oblink.queries.base import linked_sql, query
 from oblink.queries.core import P2
-from oblink.sources.tables import snapshots, table
+from oblink.sources.tables import new_folder, snapshots, table
 from oblink.streaming import streams
 
 
@@ -35,10 +35,7 @@ def _(spark, sf):
 
 @query("q_scan_partitioned", "SELECT c_custkey, c_nationkey FROM customer WHERE c_mktsegment = 'BUILDING'")
 def _(spark, sf):
-    import uuid
-
-    base = spark.conf.get("spark.checkpoint.dir", None) or "/tmp"
-    path = f"{base.rstrip('/')}/oblink-part-{uuid.uuid4().hex}"
+    path = new_folder(spark, "part")
     t(spark, sf, "customer").write.partitionBy("c_mktsegment").parquet(path)
     return spark.read.parquet(path).where("c_mktsegment = 'BUILDING'").select("c_custkey", "c_nationkey")
 
@@ -65,6 +62,7 @@ def _(spark, sf):
 for _name, _how, _sql in (
     ("q_join_inner", "inner", "SELECT c_custkey, o_orderkey FROM customer JOIN orders ON c_custkey = o_custkey"),
     ("q_join_left", "left", "SELECT c_custkey, o_orderkey FROM customer LEFT JOIN orders ON c_custkey = o_custkey"),
+    ("q_join_right", "right", "SELECT c_custkey, o_orderkey FROM customer RIGHT JOIN orders ON c_custkey = o_custkey"),
     ("q_join_full", "full", "SELECT c_custkey, o_orderkey FROM customer FULL JOIN orders ON c_custkey = o_custkey"),
     ("q_semi_join", "left_semi", "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders WHERE o_orderstatus = 'F')"),
     ("q_anti_join", "left_anti", "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_orderstatus = 'F')"),
@@ -78,6 +76,18 @@ for _name, _how, _sql in (
         return c.join(o.select("o_orderkey", "o_custkey"), F.col("c_custkey") == F.col("o_custkey"), how).drop("o_custkey")
 
 
+for _hint in ("broadcast", "shuffle_hash", "merge"):
+
+    @query(f"q_join_{_hint}", "SELECT s_suppkey, c_custkey FROM supplier JOIN customer ON s_nationkey = c_nationkey AND c_acctbal > 9000")
+    def _(spark, sf, hint=_hint):
+        """One join by each strategy. A hint for broadcasting is given to a side whose bytes are known to be few."""
+        s, c = t(spark, sf, "supplier", "customer")
+        s = s.select("s_suppkey", "s_nationkey")
+        if hint == "broadcast" and s.count() * 16 > 64 << 20:
+            hint = "shuffle_hash"
+        return c.where("c_acctbal > 9000").join(s.hint(hint), F.col("s_nationkey") == F.col("c_nationkey")).select("s_suppkey", "c_custkey")
+
+
 sql_query("q_star_join", "SELECT r_name, n_name, count(*) AS n, round(sum(o_totalprice), 2) AS total FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY r_name, n_name")
 sql_query("q_theta_join", "SELECT a.s_suppkey AS x, b.s_suppkey AS y FROM supplier a JOIN supplier b ON a.s_nationkey = b.s_nationkey AND a.s_acctbal < b.s_acctbal")
 
@@ -174,10 +184,10 @@ def _(spark, sf):
     return t(spark, sf, "events").select("event_id", F.from_json("props", "k int")["k"].alias("k"))
 
 
-@query("q_gram_overlap", "WITH g AS (SELECT DISTINCT s_suppkey, substr(s_name, i, 3) AS g FROM supplier, range(1, 19) t(i) WHERE i <= length(s_name) - 2) SELECT a.s_suppkey AS x, b.s_suppkey AS y, count(*) AS n FROM g a JOIN g b ON a.g = b.g AND a.s_suppkey < b.s_suppkey GROUP BY ALL HAVING count(*) >= 14")
+@query("q_gram_overlap", "WITH g AS (SELECT DISTINCT s_suppkey, substr(s_name, i, 3) AS g FROM supplier, range(1, 19) t(i) WHERE i <= length(s_name) - 2) SELECT a.s_suppkey AS x, b.s_suppkey AS y, count(*) AS n FROM g a JOIN g b ON a.g = b.g AND a.s_suppkey < b.s_suppkey GROUP BY ALL HAVING count(*) >= 11")
 def _(spark, sf):
     g = t(spark, sf, "supplier").select("s_suppkey", F.explode(ngrams(F.col("s_name"), 3)).alias("g"))
-    return g.toDF("x", "g").join(g.toDF("y", "g"), "g").where("x < y").groupBy("x", "y").agg(F.count("*").alias("n")).where("n >= 14")
+    return g.toDF("x", "g").join(g.toDF("y", "g"), "g").where("x < y").groupBy("x", "y").agg(F.count("*").alias("n")).where("n >= 11")
 
 
 # ---- SQL front door and UDTF
@@ -200,6 +210,13 @@ def _(spark, sf):
     return spark.sql(f"SELECT rid, dup, bin FROM party_a, LATERAL obl_blocks(rec, {P2.n_gram}, {P2.t}, {P2.d}, {P2.l}, '{P2.seed}')")
 
 
+@query("q_sql_bin", f"WITH {linked_sql('customer', P2)} SELECT rid, bin FROM ba WHERE dup = 1")
+def _(spark, sf):
+    snapshots(spark, sf, "customer")[0].createOrReplaceTempView("party_a")
+    sqlfront.register_bin(spark, P2, 1)
+    return spark.sql("SELECT rid, obl_bin(rec) AS bin FROM party_a")
+
+
 # ---- streaming, against the batch result
 
 
@@ -234,3 +251,21 @@ def _(spark, sf):
     return streams.bin_counts(spark, snapshots(spark, sf, "customer")[0], P2)
 
 
+
+
+@query("q_stream_overfull", f"WITH {linked_sql('customer', P2)} SELECT dup, bin FROM ba GROUP BY dup, bin HAVING count(*) > (SELECT ceil(count(*) / {P2.l}.0) FROM a)")
+def _(spark, sf):
+    a, _ = snapshots(spark, sf, "customer")
+    return streams.overfull(spark, a, P2, smoothing.capacity(a.count(), P2.l))
+
+
+@query("q_stream_late", "WITH e AS (SELECT event_type, epoch(ts) AS s FROM events), m AS (SELECT quantile_cont(s, 0.5) AS mid, max(s) - 3600 AS mark FROM e) SELECT event_type, count(*) FILTER (s >= mid OR floor(s * 1000) >= floor(mark * 1000)) AS on_time, count(*) FILTER (s < mid AND floor(s * 1000) < floor(mark * 1000)) AS late FROM e, m GROUP BY event_type")
+def _(spark, sf):
+    return streams.lateness(spark, sf)
+
+
+@query("q_stream_stream_link", f"WITH {linked_sql('customer', P2)} SELECT x.rid AS rid_a, y.rid AS rid_b, x.dup FROM ba x JOIN bb y ON x.dup = y.dup AND x.bin = y.bin WHERE abs(x.rid - y.rid) <= 600")
+def _(spark, sf):
+    """A record a second on either side; partners are at most ten minutes apart."""
+    a, b = (x.select("rid", "rec", F.timestamp_seconds(F.col("rid") + 1_600_000_000).alias("ts")) for x in snapshots(spark, sf, "customer"))
+    return streams.both_streamed(spark, a, b, P2, "10 minutes", "30 days")

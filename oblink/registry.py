@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from oblink.queries import base, core, measured, relational  # noqa: F401
+from oblink.queries import base, core, experiments, measured, relational  # noqa: F401
 
 
 def queries():

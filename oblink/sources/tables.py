@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import atexit
 import tempfile
 import uuid
 
@@ -15,14 +16,43 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 def stored(df: DataFrame, tag: str) -> DataFrame:
     """df written to the shared folder of the session and read again: it cuts the lineage, and survives lost executors."""
-    spark = df.sparkSession
+    path = new_folder(df.sparkSession, tag)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def new_folder(spark: SparkSession, tag: str) -> str:
+    """A path in the session's shared folder, which is removed when the driver ends. A folder of our own only where one
+    machine is all there is: elsewhere each executor would write to its own disk."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
+        if not spark.sparkContext.master.startswith("local["):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         base = tempfile.mkdtemp(prefix="oblink-")
         spark.sparkContext.setCheckpointDir(base)
     path = f"{base.rstrip('/')}/oblink-{tag}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    _made.append((spark, path))
+    return path
+
+
+_made: list[tuple[SparkSession, str]] = []
+
+
+@atexit.register
+def _forget() -> None:
+    for spark, path in _made:
+        try:
+            hadoop = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+            hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(hadoop, True)
+        except Exception:  # the session may be gone already
+            return
+
+
+def stamp(spark: SparkSession, path: str) -> tuple[int, int]:
+    """Bytes and last change of a table's files."""
+    hadoop = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    fs = hadoop.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    return fs.getContentSummary(hadoop).getLength(), fs.getFileStatus(hadoop).getModificationTime()
 
 
 def write_slots(slots: DataFrame, path: str) -> None:

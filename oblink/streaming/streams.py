@@ -3,22 +3,23 @@ any source; state is bounded by the watermark."""
 
 from __future__ import annotations
 
-import uuid
-from collections.abc import Callable
+import time
+from collections.abc import Callable, Iterator
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from oblink.functions import grams
 from oblink.operators import families, smoothing
 from oblink.operators.compare import Matcher
 from oblink.plans.params import LinkParams
-from oblink.sources.tables import table
+from oblink.sources.tables import new_folder, table
 
 
 def _folder(spark: SparkSession) -> str:
-    base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or "/tmp"
-    return f"{base.rstrip('/')}/oblink-stream-{uuid.uuid4().hex}"
+    return new_folder(spark, "stream")
 
 
 def source(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -101,11 +102,64 @@ def bin_counts(spark: SparkSession, records: DataFrame, p: LinkParams) -> DataFr
     return _complete(families.block(s, p).groupBy("dup", "bin").agg(F.count("*").alias("cnt")), spark)
 
 
-def matched(left: DataFrame, right: DataFrame, p: LinkParams, within: str = "1 hour") -> DataFrame:
-    """Two streams (rid, rec, ts): pairs that share a bin and are at most `within` apart. State goes with the watermarks."""
+def overfull(spark: SparkSession, records: DataFrame, p: LinkParams, sigma: int) -> DataFrame:
+    """(dup, bin) of the bins that a stream of records fills beyond a capacity, each at the moment that it does. State is one
+    count for each bin, kept by a function of our own."""
+
+    def step(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        before = state.get[0] if state.exists else 0
+        now = before + sum(len(x) for x in batches)
+        state.update((now,))
+        if before <= sigma < now:
+            yield pd.DataFrame({"dup": [key[0]], "bin": [key[1]]})
+
+    s = families.block(_as_stream(spark, records), p)
+    out = s.groupBy("dup", "bin").applyInPandasWithState(step, "dup int, bin int", "n long", "append", GroupStateTimeout.NoTimeout)
+    return _appended(out, spark)
+
+
+def lateness(spark: SparkSession, sf_dir: str, delay: str = "1 hour") -> DataFrame:
+    """(event_type, on_time, late): rows below the watermark are counted, not lost without notice. The newer half of the events
+    comes first, so that the older half is late as far as the delay tells."""
+    events = table(spark, sf_dir, "events").select("event_type", F.col("ts").cast("timestamp").alias("ts"))
+    middle = events.agg(F.expr("percentile(cast(ts AS DOUBLE), 0.5)")).first()[0] or 0.0
+    path = f"{_folder(spark)}/in"
+    for newer in (True, False):
+        events.where((F.col("ts").cast("double") >= middle) == newer).coalesce(1).write.mode("append").parquet(path)
+        time.sleep(1.1)  # files are taken in the order of their times, which some stores keep in seconds
+
+    def step(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        good, late = state.get if state.exists else (0, 0)
+        mark = state.getCurrentWatermarkMs()
+        for x in batches:
+            old = int((x["ts"].astype("datetime64[us]").astype("int64") // 1000 < mark).sum())
+            good, late = good + len(x) - old, late + old
+        state.update((good, late))
+        yield pd.DataFrame({"event_type": [key[0]], "on_time": [good], "late": [late]})
+
+    s = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(path).withWatermark("ts", delay)
+    out = s.groupBy("event_type").applyInPandasWithState(step, "event_type string, on_time long, late long", "good long, late long", "update", GroupStateTimeout.NoTimeout)
+    place = _folder(spark)
+
+    def put(batch: DataFrame, number: int) -> None:
+        batch.withColumn("_batch", F.lit(number)).write.mode("append").parquet(f"{place}/out")
+
+    out.writeStream.outputMode("update").foreachBatch(put).option("checkpointLocation", f"{place}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    last = spark.read.parquet(f"{place}/out").groupBy("event_type").agg(F.max(F.struct("_batch", "on_time", "late")).alias("x"))
+    return last.select("event_type", "x.on_time", "x.late")
+
+
+def both_streamed(spark: SparkSession, a: DataFrame, b: DataFrame, p: LinkParams, within: str, delay: str) -> DataFrame:
+    """matched() of two tables (rid, rec, ts) that come as streams."""
+    return _appended(matched(_as_stream(spark, a), _as_stream(spark, b), p, within, delay), spark)
+
+
+def matched(left: DataFrame, right: DataFrame, p: LinkParams, within: str = "1 hour", delay: str | None = None) -> DataFrame:
+    """Two streams (rid, rec, ts): pairs that share a bin and are at most `within` apart. State goes with the watermarks, which
+    wait `delay` for late rows."""
     def binned(x: DataFrame, c: str) -> DataFrame:
         own = grams.bins(F.col("rec"), p.n_gram, p.t, p.d, p.l, p.seed)
-        return x.withWatermark("ts", within).select(F.col("rid").alias(f"rid_{c}"), F.col("ts").alias(f"ts_{c}"), F.posexplode(own).alias(f"dup_{c}", f"bin_{c}"))
+        return x.withWatermark("ts", delay or within).select(F.col("rid").alias(f"rid_{c}"), F.col("ts").alias(f"ts_{c}"), F.posexplode(own).alias(f"dup_{c}", f"bin_{c}"))
 
     near = F.expr(f"dup_a = dup_b AND bin_a = bin_b AND ts_b BETWEEN ts_a - INTERVAL {within} AND ts_a + INTERVAL {within}")
     return binned(left, "a").join(binned(right, "b"), near).select("rid_a", "rid_b", F.col("dup_a").alias("dup"))

@@ -112,7 +112,7 @@ def test_pad_tags_are_private_unless_shared(spark):
 
 
 def test_parameters_are_checked():
-    for bad in ({"t": 0}, {"t": 9}, {"d": 0}, {"sigma_rule": "x"}, {"join": "x"}, {"scan": "serial"}):
+    for bad in ({"t": 0}, {"t": 9}, {"d": 0}, {"sigma_rule": "x"}, {"join": "x"}, {"scan": "x"}):
         with pytest.raises(ValueError):
             LinkParams(**bad)
     assert suggest_bins(10_000) == 1000 and suggest_bins(0) == 1
@@ -171,7 +171,7 @@ def test_worked_example(spark):
     pairs = binjoin.fast_join(a, b)
     assert pairs.count() == 5
     found = [(r["x"], r["y"]) for r in pairs.join(a.select(F.col("sbin").alias("sbin_a"), F.col("rec").alias("x")), "sbin_a").join(b.select(F.col("sbin").alias("sbin_b"), F.col("rec").alias("y")), "sbin_b").where(F.levenshtein(F.lower("x"), F.lower("y")) < 3).collect()]
-    assert found == [("Airplane", "Aeroplane")] or found == []  # edit distance 2
+    assert found == [("Airplane", "Aeroplane")]  # edit distance 2; all others are farther apart
     assert measures.cost(a.withColumn("real_cnt", F.col("rec").isNotNull().cast("int")), b.withColumn("real_cnt", F.col("rec").isNotNull().cast("int")), 1, 1).first()["c"] == 5
 
 
