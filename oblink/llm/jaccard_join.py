@@ -457,3 +457,34 @@ def join(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, id_col: st
         except Collision:
             continue
     raise Collision(f"unlike shingles or sets share a hash under each of {seeds} seeds")
+
+
+def spread(docs: DataFrame, pivots: int, words: int = WORDS, percent: int = PERCENT, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """What regions around documents would cost, for the README: one row with the documents that have words, those at distance 1 from
+    all of so many pivots (a bounded sample, by a hash of the text), and the regions that the triangle inequality's window
+    copies a document to, on average: those whose pivot is at most 2 (1 - percent / 100) farther than the nearest one."""
+    texts = _texts(docs, id_col, text_col)
+    some = texts.where("text <> ''").orderBy(F.xxhash64("text", F.lit(10)), "doc_id").limit(pivots).select("text").collect()  # the sample
+    raw = [r[0].encode() for r in some]
+    h, t, _, _ = shingle_sets(np.frombuffer(b"".join(raw), np.uint8), np.cumsum([0, *map(len, raw)]), words) if raw else (np.zeros(0, np.uint64), np.zeros(0, np.int64), None, None)
+    order = np.argsort(h, kind="stable")
+    sent = docs.sparkSession.sparkContext.broadcast((h[order], t[order], np.bincount(t, minlength=len(raw))))
+
+    def measured(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known, owner, size = sent.value
+        for batch in batches:
+            for i, j, data, bounds in slices(batch.column(1)):
+                a, own, _, _ = shingle_sets(data, bounds, words)
+                low, high = np.searchsorted(known, a), np.searchsorted(known, a, "right")
+                n = high - low
+                at = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(low, n)
+                both = np.bincount(np.repeat(own, n) * len(size) + owner[at], minlength=(j - i) * len(size)).reshape(j - i, len(size))
+                count = np.bincount(own, minlength=j - i)
+                full = count > 0
+                apart = 1 - both[full] / (count[full][:, None] + size - both[full])
+                least = apart.min(axis=1) if len(size) else np.ones(int(full.sum()))
+                visits = (apart <= least[:, None] + 2 * (1 - percent / 100)).sum(axis=1)
+                yield pa.RecordBatch.from_arrays([pa.array(least), pa.array(visits.astype(np.int64))], names=["least", "visits"])
+
+    got = texts.mapInArrow(measured, "least double, visits long")
+    return got.agg(F.count("*").alias("documents"), F.count_if(F.col("least") >= 1).alias("far_from_all"), F.round(F.avg("visits"), 2).alias("regions_each"))

@@ -617,3 +617,12 @@ def test_only_empty_texts(spark):
     assert not positional_index.digest(positional_index.decontaminate(df, table(spark, "benchmark"))).where("n_words > 0 or contaminated").count()
     assert token_counts.count_tokens(df).where("n_tokens = 0 or doc_id = 3").count() == 4
     assert packing.pack(df).where("length = 1").count() >= 3
+
+
+def test_spread_of_document_pivots(spark):
+    a, b, c = ("a b c d e f g h i j", "k l m n o p q r s t", "u v w x y z 1 2 3 4")
+    got = jaccard_join.spread(documents(spark, {1: a, 2: b, 3: a, 4: None}), 10).first()
+    assert tuple(got) == (3, 0, 1.67)  # texts of one copy meet both of its pivots
+    got = jaccard_join.spread(documents(spark, {1: a, 2: b, 3: c}), 1).first()
+    assert got["documents"] == 3 and got["far_from_all"] == 2
+    assert jaccard_join.spread(documents(spark, {1: None}), 5).first()["documents"] == 0
