@@ -90,11 +90,14 @@ def _(spark, sf):
     return measured_line(spark, sf, LINE)
 
 
+def fitted(line: DataFrame) -> DataFrame:
+    """Straight lines through measured seconds, by c."""
+    return line.where(F.col("c") > 0).agg(*[F.round(f(s, "c"), d).alias(f"{k}_{w}") for s, w in (("secs", "wall"), ("cpu_secs", "cpu")) for k, f, d in (("slope", F.regr_slope, 10), ("intercept", F.regr_intercept, 3), ("r2", F.regr_r2, 4))])
+
+
 @query("q_measured_fit")
 def _(spark, sf):
-    """Straight line through the measured seconds, by c."""
-    got = measured_line(spark, sf, LINE[:1] + LINE)  # the first run compiles
-    return got.where(F.col("c") > 0).agg(*[F.round(f(s, "c"), d).alias(f"{k}_{w}") for s, w in (("secs", "wall"), ("cpu_secs", "cpu")) for k, f, d in (("slope", F.regr_slope, 10), ("intercept", F.regr_intercept, 3), ("r2", F.regr_r2, 4))])
+    return fitted(measured_line(spark, sf, LINE[:1] + LINE))  # the first run compiles
 
 
 @query("q_measured_scans")
