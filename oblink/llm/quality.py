@@ -39,7 +39,7 @@ def index_vectors() -> tuple[np.ndarray, np.ndarray]:
 
 
 def dense(places: np.ndarray, signs: np.ndarray) -> np.ndarray:
-    out = np.zeros((BUCKETS, DIMS))
+    out = np.zeros((BUCKETS, DIMS), np.float32)
     np.add.at(out, (np.arange(BUCKETS)[:, None], places), signs)
     return out
 
@@ -88,9 +88,13 @@ def context_sums(docs: DataFrame, text_col: str = "text") -> tuple[np.ndarray, n
 
 def word_vectors(sums: np.ndarray, counts: np.ndarray) -> np.ndarray:
     common = sums.sum(axis=0) / max(1.0, counts.sum())
-    around = sums - counts[:, None] * common
-    around /= np.linalg.norm(around, axis=1, keepdims=True) + np.sqrt(counts)[:, None] + 1e-9
-    return np.concatenate([dense(*index_vectors()) / np.sqrt(NONZERO), around], axis=1).astype(np.float32)
+    out = np.empty((BUCKETS, 2 * DIMS), np.float32)
+    out[:, :DIMS] = dense(*index_vectors()) / np.sqrt(NONZERO)
+    for k in range(0, BUCKETS, 1 << 14):  # not all of it twice in double precision
+        part = slice(k, k + (1 << 14))
+        around = sums[part] - counts[part, None] * common
+        out[part, DIMS:] = around / (np.linalg.norm(around, axis=1, keepdims=True) + np.sqrt(counts[part])[:, None] + 1e-9)
+    return out
 
 
 def pooled(data: np.ndarray, bounds: np.ndarray, vectors: np.ndarray) -> np.ndarray:
