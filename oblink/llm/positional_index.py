@@ -213,13 +213,13 @@ class Shard:
         every = np.concatenate([self.positions[i:j] for i, j in zip(low, high, strict=True)])
         owner = np.repeat(np.arange(len(terms)), high - low)
         order = np.argsort(every, kind="stable")
-        last, found = np.full(len(terms), -1, np.int64), set()
-        for p, o in zip(every[order], owner[order], strict=True):
-            last[o] = p
-            least = last.min()
-            if least >= 0 and p - least < within and (t := self.text_of(np.array([least, p])))[0] == t[1]:
-                found.add(int(t[0]))
-        return sorted(found)
+        end, owner = every[order], owner[order]
+        begin = end
+        for k in range(len(terms)):  # the last place of each term up to each position; the least of them opens the span
+            begin = np.minimum(begin, np.maximum.accumulate(np.where(owner == k, end, -1)))
+        ok = (begin >= 0) & (end - begin < within)
+        begin, end = self.text_of(begin[ok]), self.text_of(end[ok])
+        return np.unique(begin[begin == end]).tolist()
 
 
 def rarest_first(phrases: Phrases, counts: dict[int, int]) -> np.ndarray:
@@ -289,6 +289,21 @@ def proximity(index: DataFrame, queries: dict[str, list[str]], within: int) -> D
     return index.mapInArrow(look, "doc_id long, query string")
 
 
+def near_items(docs: DataFrame, items: DataFrame, within: int = 10, block: int = 10_000) -> DataFrame:
+    """(doc_id, item_id) where an item's first, middle and last words occur within `within` consecutive words of a document: a
+    weaker sign than a phrase. Items are searched in blocks, all in one index."""
+    index, out = stored(build_index(docs), "index"), None
+    every = items.where("item_id is not null").select(F.col("item_id").cast("string"), F.col("text").cast("string"))
+    blocks = max(1, -(-every.count() // block))
+    for k in range(blocks):
+        own = every.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == k)
+        words = {f"{i}|{n}": [t[0], t[len(t) // 2], t[-1]] for n, (i, x) in enumerate((r[0], r[1]) for r in own.toLocalIterator()) if (t := [w.decode() for w in terms_of(x)])}  # about `block` items
+        one = stored(proximity(index, words, within).select("doc_id", F.regexp_extract("query", r"^(.*)\|\d+$", 1).alias("item_id")).distinct(), "near")
+        out = one if out is None else out.union(one)
+    drop_stored(index)
+    return out.distinct()
+
+
 def decontaminate(docs: DataFrame, items: DataFrame, words: int = 10, id_col: str = "doc_id", text_col: str = "text", block_bytes: int = QUERY_BLOCK_BYTES) -> DataFrame:
     """For each document row: (doc_id, n_words, items, hit) as search() gives them, over all items. A query set larger
     than block_bytes is searched in blocks, all in one index."""

@@ -52,6 +52,10 @@ def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join.join(table(spark, sf_dir, "documents"))
 
 
+def near_benchmark_items(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return positional_index.near_items(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def law_kd_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sql.sharding_laws(op3_kd_sharding(spark, sf_dir))
 
@@ -61,7 +65,7 @@ def law_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_embedding_dedup, op2_positional_index, op3_kd_sharding, op4_warc, op5_token_counts, op6_toxicity, op7_suffix_trees, op8_quality, op9_packing, op10_jaccard_join, law_kd_sharding, law_packing)}
+    return {f.__name__: f for f in (op1_embedding_dedup, op2_positional_index, op3_kd_sharding, op4_warc, op5_token_counts, op6_toxicity, op7_suffix_trees, op8_quality, op9_packing, op10_jaccard_join, near_benchmark_items, law_kd_sharding, law_packing)}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -44,6 +44,13 @@ SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_hit, 0) AS n_hit, c
 FROM d LEFT JOIN hits USING (doc_id) LEFT JOIN named USING (doc_id)
 """
 
+NEAR_ITEMS = f"""
+WITH d AS (SELECT doc_id, unnest(w) AS word, unnest(range(1, len(w) + 1)) AS p FROM (SELECT doc_id, regexp_extract_all({_LOWER}, {_ALNUM}) AS w FROM documents)),
+b AS (SELECT item_id, unnest(ws) AS word, len(ws) AS n FROM (SELECT item_id, list_distinct([w[1], w[len(w) // 2 + 1], w[len(w)]]) AS ws FROM (SELECT item_id, regexp_extract_all({_LOWER}, {_ALNUM}) AS w FROM benchmark) WHERE len(w) > 0)),
+s AS (SELECT doc_id, item_id, n, count(DISTINCT word) OVER (PARTITION BY doc_id, item_id ORDER BY p RANGE BETWEEN 9 PRECEDING AND CURRENT ROW) AS k FROM d JOIN b USING (word))
+SELECT DISTINCT doc_id, CAST(item_id AS VARCHAR) AS item_id FROM s WHERE k = n
+"""
+
 #: A character of base 32 for each five bits of the digest's forty hexadecimal digits.
 _BASE32 = "array_to_string(list_transform(range(32), lambda i: substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', CAST((CAST('0x' || substr(sha || '00', CAST((5 * i) // 4 AS BIGINT) + 1, 3) AS INTEGER) >> CAST(7 - (5 * i) % 4 AS INTEGER)) & 31 AS BIGINT) + 1, 1)), '')"
 
@@ -119,6 +126,7 @@ def packing_laws(packed: DataFrame, capacity: int = 1024) -> DataFrame:
 ORACLES = {
     "op1_embedding_dedup": EMBEDDING_DEDUP,
     "op2_positional_index": DECONTAMINATION,
+    "near_benchmark_items": NEAR_ITEMS,
     "op4_warc": WARC,
     "op7_suffix_trees": SUBSTRINGS,
     "op10_jaccard_join": JACCARD,

@@ -193,6 +193,23 @@ def test_decontamination(spark, block):
     assert positional_index.digest(positional_index.decontaminate(df, bench.limit(0))).where("contaminated").count() == 0
 
 
+def test_near_items_against_brute_force(spark):
+    texts = list(corpus(12, 30).items())
+    items = [(k, " ".join((texts[k][1] or "").split()[3:9])) for k in range(12)] + [(3, "absent words here"), (50, None), (51, ""), (None, "x"), (52, "x")]
+    rule = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
+    want = set()
+    for i, x in items:
+        t = rule.findall((x or "").translate(LOWER))
+        need = {t[0], t[len(t) // 2], t[-1]} if t and i is not None else None
+        for d, text in texts:
+            w = rule.findall((text or "").translate(LOWER))
+            if need and any(need <= set(w[k : k + 10]) for k in range(len(w))):
+                want.add((d, str(i)))
+    for block in (10_000, 4):
+        got = positional_index.near_items(documents(spark, texts, clash=True), spark.createDataFrame(items, "item_id long, text string"), block=block)
+        assert sorted(map(tuple, got.collect())) == sorted(want) and want
+
+
 def test_words_with_equal_weak_hashes_are_no_hits(spark):
     texts, items = [(1, TWINS[0]), (2, TWINS[1]), (3, "x " + TWINS[1])], [(1, TWINS[0]), (2, "never " + TWINS[1])]
     got = positional_index.digest(positional_index.decontaminate(documents(spark, texts), spark.createDataFrame(items, "item_id long, text string")))
