@@ -336,13 +336,16 @@ _GROUP = (1, 4, 16)
 
 def _shift_sql(k: int) -> str:
     moved = f"SELECT dup, bin FROM ba WHERE rid NOT IN (SELECT rid FROM a ORDER BY rid DESC LIMIT {k}) UNION ALL SELECT dup, bin FROM ba, range({k}) WHERE rid = (SELECT min(rid) FROM a)"
-    return f"SELECT CAST({k} AS INT) AS k, CAST(sum(abs(coalesce(x.n, 0) - coalesce(y.n, 0))) AS BIGINT) AS plain_shift, CAST(0 AS BIGINT) AS smoothed_shift FROM (SELECT dup, bin, count(*) AS n FROM ba GROUP BY ALL) x FULL JOIN (SELECT dup, bin, count(*) AS n FROM ({moved}) GROUP BY ALL) y USING (dup, bin)"
+    lengths = lambda rows: f"(SELECT {2 * P2.d * P2.l} * ceil(count(*) / {P2.d * P2.l}.0) FROM ({rows}))"
+    largest = lambda rows: f"(SELECT sum(m) * {P2.l} FROM (SELECT max(n) AS m FROM (SELECT dup, bin, count(*) AS n FROM ({rows}) GROUP BY ALL) GROUP BY dup))"
+    old = "SELECT dup, bin FROM ba"
+    return f"SELECT CAST({k} AS INT) AS k, CAST(sum(abs(coalesce(x.n, 0) - coalesce(y.n, 0))) AS BIGINT) AS plain_shift, CAST(abs({largest(old)} - {largest(moved)}) AS BIGINT) AS largest_shift, CAST(abs({lengths(old)} - {lengths(moved)}) AS BIGINT) AS smoothed_shift FROM (SELECT dup, bin, count(*) AS n FROM ba GROUP BY ALL) x FULL JOIN (SELECT dup, bin, count(*) AS n FROM ({moved}) GROUP BY ALL) y USING (dup, bin)"
 
 
 @query("q_group_shift", f"WITH {linked_sql('customer', P2)} " + " UNION ALL ".join(_shift_sql(k) for k in _GROUP))
 def _(spark, sf):
     """k records are replaced by copies of one: how far released lengths move, summed over bins and repetitions. Lengths of
-    unpadded bins show the group; those of smoothed bins don't move."""
+    unpadded bins show the group, and so does padding to the largest bin; those of smoothed bins don't move."""
     (a, _), binned, bins, _ = _prepared(spark, sf, "customer", P2)
     first, n, old, out = a.agg(F.min("rid")).first()[0], a.count(), families.bin_sizes(binned[0]), None
     for k in _GROUP:
@@ -352,7 +355,8 @@ def _(spark, sf):
         both = old.join(families.bin_sizes(moved).withColumnRenamed("cnt", "now"), ["dup", "bin"], "full")
         plain = both.agg(F.sum(F.abs(F.coalesce("cnt", F.lit(0)) - F.coalesce("now", F.lit(0)))).alias("plain_shift"))
         lengths = [x.agg(F.sum(F.col("real_cnt") + F.col("pad_cnt"))).first()[0] for x in (bins[0], smoothing.bins_of(moved, n, P2, 0))]
-        one = plain.select(F.lit(k).alias("k"), "plain_shift", F.lit(abs(lengths[0] - lengths[1])).cast("long").alias("smoothed_shift"))
+        tops = [x.groupBy("dup").agg(F.max("cnt").alias("m")).agg(F.sum("m")).first()[0] * P2.l for x in (old, families.bin_sizes(moved))]
+        one = plain.select(F.lit(k).alias("k"), "plain_shift", F.lit(abs(tops[0] - tops[1])).cast("long").alias("largest_shift"), F.lit(abs(lengths[0] - lengths[1])).cast("long").alias("smoothed_shift"))
         out = one if out is None else out.union(one)
     return out
 
