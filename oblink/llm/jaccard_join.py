@@ -395,7 +395,8 @@ def _mixed(members: DataFrame, nodes: DataFrame, groups: DataFrame) -> DataFrame
 
 def _checked(rows: DataFrame, nodes: DataFrame, texts: DataFrame, words: int, seed: int) -> None:
     """Raises Collision where a hash stands for unlike shingles of one text or for unlike sets."""
-    if not rows.where("collided").isEmpty() or not nodes.where("other <> set2").isEmpty():
+    found = rows.agg(F.bool_or("collided").alias("bad")).union(nodes.agg(F.bool_or(F.col("other") != F.col("set2"))))
+    if any(r["bad"] for r in found.collect()):  # two rows
         raise Collision
     orders = rows.where("set is not null").groupBy("set", "seq").agg(F.min("doc_id").alias("rb"))
     several = orders.groupBy("set").agg(F.min("rb").alias("ra"), F.count("*").alias("c")).where("c > 1")
@@ -432,18 +433,24 @@ def _joined(docs: DataFrame, words: int, percent: int, seed: int, id_col: str, t
     release(spark)
     tried = first.select("ra", "rb").union(first.select("rb", "ra"))
     more = stored(close.select("a", "b", "ra", "rb").distinct().join(tried, ["ra", "rb"], "left_anti"), "pairs")
-    held = _held(more, texts)
-    links = stored(links.union(decided(more, held, words, percent, seed)), "links")
-    drop_stored(held)
+    done, final = [members, close, first, more], groups
+    if not more.isEmpty():
+        held = _held(more, texts)
+        links = stored(links.union(decided(more, held, words, percent, seed)), "links")
+        final = stored(components(links), "groups")
+        done.append(held)
     # What is nearest links if anything does; all other pairs of regions that had more are looked at with components grown.
-    crowded = members.join(close.where("region is not null").select("region").distinct(), "region")
-    rest = _pairs_inside(_mixed(crowded, nodes, components(links)), percent, None).select("a", "b", "ra", "rb").distinct()
-    rest = stored(rest.join(tried.union(more.select("ra", "rb")).union(more.select("rb", "ra")), ["ra", "rb"], "left_anti"), "pairs")
-    held = _held(rest, texts)
-    later = stored(decided(rest, held, words, percent, seed), "links")
-    final = stored(components(links.union(later)), "groups")
-    for done in (held, members, close, first, more, rest):
-        drop_stored(done)
+    many = stored(close.where("region is not null").select("region").distinct(), "regions")
+    if not many.isEmpty():
+        rest = _pairs_inside(_mixed(members.join(many, "region"), nodes, final), percent, None).select("a", "b", "ra", "rb").distinct()
+        rest = stored(rest.join(tried.union(more.select("ra", "rb")).union(more.select("rb", "ra")), ["ra", "rb"], "left_anti"), "pairs")
+        if not rest.isEmpty():
+            held = _held(rest, texts)
+            final = stored(components(links.union(stored(decided(rest, held, words, percent, seed), "links"))), "groups")
+            done.append(held)
+        done.append(rest)
+    for x in done:
+        drop_stored(x)
     release(spark)
     reps = rows.join(nodes.select("set", F.col("rep")), "set", "left").select("doc_id", "n_shingles", F.coalesce("rep", "doc_id").alias("rep"))
     return reps.join(final.withColumnRenamed("id", "rep"), "rep", "left").select("doc_id", "n_shingles", F.coalesce("component", "rep").alias("component_id"))
