@@ -579,7 +579,9 @@ def test_sieve_never_loses_a_key(spark):
 
 def test_registered_queries():
     names = list(llm_registry.queries())
-    assert [int(re.match(r"op(\d+)_", n)[1]) for n in names] == list(range(1, 11))
+    ops = [n for n in names if n.startswith("op")]
+    assert [int(re.match(r"op(\d+)_", n)[1]) for n in ops] == list(range(1, 11))
+    assert set(names) - set(ops) == {"near_benchmark_items", "law_kd_sharding", "law_packing"} and set(llm_registry.oracle_sql()) <= set(names)
 
 
 def test_words_with_equal_weak_hashes_do_not_link(spark):
