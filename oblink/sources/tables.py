@@ -26,7 +26,7 @@ def new_folder(spark: SparkSession, tag: str) -> str:
     machine is all there is: elsewhere each executor would write to its own disk."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
-        if not spark.sparkContext.master.startswith("local["):
+        if spark.sparkContext.master.split("[")[0] != "local":
             raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         base = tempfile.mkdtemp(prefix="oblink-")
         spark.sparkContext.setCheckpointDir(base)
