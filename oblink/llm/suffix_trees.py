@@ -214,7 +214,7 @@ def _grown(stretches: DataFrame, group: list[str], words: int) -> DataFrame:
         held: list[pa.RecordBatch] = []
         for batch in batches:
             for part in (batch.slice(k, 2048) for k in range(0, batch.num_rows, 2048)):
-                key = [part.column(c).to_numpy() for c in group]
+                key = [part.column(c).to_numpy(zero_copy_only=False) for c in group]  # a prefix's name is a string
                 change = np.flatnonzero(np.any([k[1:] != k[:-1] for k in key], axis=0)) + 1
                 if held and any(held[-1].column(c)[-1].as_py() != k[0] for c, k in zip(group, key, strict=True)):
                     yield subtree(pa.Table.from_batches(held))
@@ -249,13 +249,17 @@ def _subtrees(stretches: DataFrame, words: int, prefix: int, largest: int) -> Da
     far = stretches.where(F.col("m") > largest)
     if far.isEmpty():
         return out
-    left, length = stored(_suffixes_of(far, words), "windows"), prefix
+    every = stored(_suffixes_of(far, words), "windows")
+    left, length = every, prefix
     while True:
         length = min(2 * length, words)
         head = F.sha2(F.substring_index(F.col("text").cast("string"), " ", length), 256)
         named = left.drop("m").withColumn("p", F.substring(head, 1, 32))
         sizes = stored(named.groupBy("g", "p").agg(F.count("*").alias("m")).where("m > 1"), "sizes")
         named = stored(named.join(sizes, ["g", "p"]), "windows")
+        drop_stored(sizes)
+        if left is every:
+            drop_stored(every)
         if length == words:  # the prefix is the whole window: a node with m leaves
             return out.union(named.select("u", "v", F.expr("shiftleft(1L, k)").alias("mask")))
         out = out.union(_grown(named.where(F.col("m") <= largest), ["g", "p"], words))
@@ -292,8 +296,9 @@ def _found(docs: DataFrame, words: int, prefix: int, largest: int) -> tuple[Data
     open_ = leaves.groupBy("g").agg(F.count("*").alias("m"), F.min("c").alias("least")).where("m > 1 and least = 1").select("g", "m")
     stretches = stored(_stretches(docs, leaves.join(open_, "g"), words), "stretches")
     release(spark)
-    deep = stored(_subtrees(stretches, words, prefix, largest).groupBy("u", "v").agg(F.bit_or("mask").alias("mask")), "deep")
-    drop_stored(stretches)
+    found = _subtrees(stretches, words, prefix, largest)
+    deep = stored(found.groupBy("u", "v").agg(F.bit_or("mask").alias("mask")), "deep")
+    drop_stored(found)
     settled = leaves.where("c > 1").select("u", "v", F.expr("shiftleft(1L, rep.n) - 1").alias("mask"))
     single = leaves.where("c = 1").select("u", "v").join(deep, ["u", "v"])
     masks = stored(settled.union(single.select("u", "v", "mask")), "masks")

@@ -489,6 +489,23 @@ def test_substring_dedup(spark, words, prefix, largest, monkeypatch):
     assert suffix_trees.deduplicate(documents(spark, texts).limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("largest", [2, 9])
+def test_substring_dedup_splits_large_prefixes(spark, largest, monkeypatch):
+    """A passage in many unlike texts: its prefix is over the limit, and those that take its place are grown again."""
+    split = []
+    monkeypatch.setattr(suffix_trees, "_grown", lambda rows, group, words, f=suffix_trees._grown: split.append((len(group), rows.count())) or f(rows, group, words))
+    rng = random.Random(3)
+    passage = [f"p{i}" for i in range(50)]
+    texts = list(corpus(11).items())
+    for k in range(30):
+        w = [f"w{rng.randrange(1000)}" for _ in range(40)]
+        w[20:20] = passage[rng.randrange(3) : rng.randrange(25, 50)]
+        texts.append((100 + k, " ".join(w)))
+    got = suffix_trees.deduplicate(documents(spark, texts), largest=largest)
+    assert sorted(map(tuple, got.collect()), key=str) == cut(texts, 35)
+    assert any(group > 1 and n for group, n in split)
+
+
 def test_words_with_equal_weak_hashes_are_not_repeats(spark):
     lead = [f"w{k}" for k in range(34)]
     texts = [(1, " ".join([*lead, TWINS[0]])), (2, " ".join([*lead, TWINS[1]])), (3, " ".join(["x", *lead, TWINS[1], "y"]))]
