@@ -7,6 +7,8 @@ import zlib
 import corpus_pipeline as pipeline
 from test_operators import contaminated, cut, linked
 
+from oblink.llm import suffix_trees
+
 SF = "/root/testdata/sf0.001"
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
@@ -41,6 +43,15 @@ def test_repeats_are_cut_and_clean_texts_kept(spark):
     assert {r["doc_id"]: r["n_chars"] for r in got.collect()}[1] == len(prose(1))
 
 
+def test_repeats_of_a_prefix_over_the_limit_are_cut(spark, monkeypatch):
+    monkeypatch.setattr(suffix_trees, "LARGEST", 4)
+    p = prose(9, 60).split()
+    parts = [" ".join(p[k % 5 :]) if k % 2 else " ".join(p[: 60 - k % 5]) for k in range(20)]
+    texts = [(k, f"{prose(20 + k)} {part} {prose(50 + k)}") for k, part in enumerate(parts)]
+    got = kept(pipeline.cut_repeats(spark, docs(spark, texts), SF))
+    assert got == {k: f"{prose(20 + k)} {prose(50 + k)}" for k in range(20)}
+
+
 def test_contaminated_documents_go(spark):
     item = spark.read.parquet(f"{SF}/benchmark.parquet").first()["text"]
     texts = [(1, prose(1) + " " + item.upper()), (2, prose(2)), (None, item), (3, None)]
