@@ -161,5 +161,9 @@ def matched(left: DataFrame, right: DataFrame, p: LinkParams, within: str = "1 h
         own = grams.bins(F.col("rec"), p.n_gram, p.t, p.d, p.l, p.seed)
         return x.withWatermark("ts", delay or within).select(F.col("rid").alias(f"rid_{c}"), F.col("ts").alias(f"ts_{c}"), F.posexplode(own).alias(f"dup_{c}", f"bin_{c}"))
 
-    near = F.expr(f"dup_a = dup_b AND bin_a = bin_b AND ts_b BETWEEN ts_a - INTERVAL {within} AND ts_a + INTERVAL {within}")
-    return binned(left, "a").join(binned(right, "b"), near).select("rid_a", "rid_b", F.col("dup_a").alias("dup"))
+    # Spans of time join too, so a row meets those of its bin and span: the left one is in each that its partners can be in.
+    span = f"4 * unix_micros(timestamp_seconds(0) + INTERVAL {within})"
+    a = binned(left, "a").withColumn("span_a", F.expr(f"explode(sequence(floor(unix_micros(ts_a - INTERVAL {within}) / ({span})), floor(unix_micros(ts_a + INTERVAL {within}) / ({span}))))"))
+    b = binned(right, "b").withColumn("span_b", F.expr(f"floor(unix_micros(ts_b) / ({span}))"))
+    near = F.expr(f"dup_a = dup_b AND bin_a = bin_b AND span_a = span_b AND ts_b BETWEEN ts_a - INTERVAL {within} AND ts_a + INTERVAL {within}")
+    return a.join(b, near).select("rid_a", "rid_b", F.col("dup_a").alias("dup"))
