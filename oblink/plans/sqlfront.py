@@ -46,11 +46,14 @@ def link_sql(spark: SparkSession, a_view: str, b_view: str, p: LinkParams, where
     of one hash aggregate, and bins join on (dup, bin)."""
     register(spark)
     order = [(r, k) for r in range(p.d) for k in range(p.t)]
+    tasks = spark.conf.get("spark.sql.shuffle.partitions")  # small files of many records are few tasks otherwise
     minima = ", ".join(f"min(({a}L * h + {b}L) % {MODULUS}L) AS m{r}_{k}" for r, k in order for a, b in [permutation(r * LONGEST + k, p.seed)])
 
     def bins(view: str) -> str:
         each = ", ".join(f"named_struct('dup', {r}, 'bin', CAST((({' + '.join(f'm{r}_{k}' for k in range(p.t))}) % {p1}L * {p2}L) % {p1}L % {p.l} AS INT))" for r in range(p.d) for p1, p2 in [primes(r, p.seed)])
-        grams = f"SELECT rid, obl_hash(g) AS h FROM (SELECT rid, explode(gs) AS g FROM (SELECT rid, obl_grams(coalesce(rec, ''), {p.n_gram}) AS gs FROM {view}))"
+        grams = f"SELECT rid, obl_hash(g) AS h FROM (SELECT rid, explode(gs) AS g FROM (SELECT rid, obl_grams(coalesce(rec, ''), {p.n_gram}) AS gs FROM (SELECT /*+ REPARTITION({tasks}, rid) */ rid, rec FROM {view})))"
         return f"SELECT rid, inline(array({each})) FROM (SELECT rid, {minima} FROM ({grams}) GROUP BY rid)"
 
-    return f"WITH ba AS ({bins(a_view)}), bb AS ({bins(b_view)}), c AS (SELECT DISTINCT ba.rid AS rid_a, bb.rid AS rid_b FROM ba JOIN bb ON ba.dup = bb.dup AND ba.bin = bb.bin) SELECT rid_a, rid_b FROM c JOIN {a_view} x ON x.rid = rid_a JOIN {b_view} y ON y.rid = rid_b WHERE {where}"
+    # Records come to their bins first, so that an equality in `where` joins together with the bin.
+    sides = [f"(SELECT {c}.*, dup, bin FROM {view} {c} JOIN b{n} ON b{n}.rid = {c}.rid) {c}" for c, n, view in (("x", "a", a_view), ("y", "b", b_view))]
+    return f"WITH ba AS ({bins(a_view)}), bb AS ({bins(b_view)}) SELECT DISTINCT x.rid AS rid_a, y.rid AS rid_b FROM {sides[0]} JOIN {sides[1]} ON x.dup = y.dup AND x.bin = y.bin WHERE {where}"
