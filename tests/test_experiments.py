@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from oblink.operators import baselines, binjoin, compare, families, scan, smoothing
 from oblink.plans import linkage, measures, sqlfront, views
-from oblink.plans.params import SMALL
+from oblink.plans.params import SMALL, LinkParams
 from oblink.queries import core, experiments
 from oblink.sources.tables import new_folder, snapshots, stored, table
 from oblink.streaming import streams
@@ -193,3 +193,45 @@ def test_written_tables_need_a_shared_folder(spark, monkeypatch):
 def test_cosine_matcher(spark):
     a, b = (spark.createDataFrame(x, "rid long, vec array<float>") for x in ([(1, [1.0, 0.0]), (2, [0.0, 2.0])], [(3, [5.0, 0.1]), (4, [1.0, 1.0]), (5, [0.0, 0.1])]))
     assert rows(baselines.all_pairs(a, b, compare.cosine(0.99))) == [(1, 3), (2, 5)]
+
+
+def test_recall_of_texts_equals_brute_force(spark, tmp_path, monkeypatch):
+    """Copies, near copies, a passage that is in all texts, texts of few words and of none; characters are read once for all points."""
+    rng = random.Random(11)
+    common = [f"c{i}" for i in range(12)]
+    texts = ["", " ", None, "one", "one", "one  two", "one two", "a b c d e", "a b c d e"]
+    for _ in range(25):
+        w = common + [f"w{rng.randrange(500)}" for _ in range(rng.randint(0, 40))]
+        texts += [" ".join(w)] * rng.choice([1, 1, 3])
+        for _ in range(2):
+            texts.append("\n".join(x if rng.random() > 0.03 else "new" for x in w))
+    rng.shuffle(texts)
+    docs = list(enumerate(texts))
+    spark.createDataFrame(docs, "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+
+    def refuse(*_):
+        raise AssertionError("a pass over the texts for each point")
+
+    block = families.block
+    monkeypatch.setattr(families, "block", refuse)
+    points = ((1, 8), (2, 8), (2, 3))
+    got = {(r["t"], r["d"]): tuple(r)[2:] for r in experiments.text_recall(spark, str(tmp_path), 0.7, points).collect()}
+    sets = {}
+    for i, x in docs:
+        w = (x or "").split()
+        sets[i] = {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} if w else set()
+    true = {(i, j) for i in sets for j in sets if i % 2 == 0 and j % 2 == 1 and (k := len(sets[i] & sets[j])) and k >= 0.7 * (len(sets[i]) + len(sets[j]) - k)}
+    assert len(true) > 60 and any(texts[i].split() != texts[j].split() for i, j in true)
+    for t, d in points:
+        own = {}
+        for r in block(spark.createDataFrame(docs, "rid long, rec string").where("rec is not null"), LinkParams(n_gram=5, t=t, d=d, l=1024)).collect():
+            own.setdefault(r["rid"], set()).add((r["dup"], r["bin"]))
+        found = sum(1 for i, j in true if own[i] & own[j])
+        c = sum(len(own[i] & own[j]) for i in own for j in own if i % 2 == 0 and j % 2 == 1)
+        assert got[t, d] == (c, len(true), found, round(found / len(true), 6))
+
+
+def test_recall_of_texts_without_true_pairs(spark, tmp_path):
+    spark.createDataFrame([(0, "one"), (1, "two"), (2, None)], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = experiments.text_recall(spark, str(tmp_path), 0.7, ((1, 8),)).first()
+    assert (got["n_true"], got["n_found"], got["recall"]) == (0, 0, None)
