@@ -6,6 +6,8 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
+from oblink.functions import grams
+from oblink.functions.hashing import MODULUS, permutation, phash_int
 from oblink.operators import baselines, binjoin, compare, families, scan, smoothing
 from oblink.plans import linkage, measures, sqlfront, views
 from oblink.plans.params import SMALL, LinkParams
@@ -235,3 +237,17 @@ def test_recall_of_texts_without_true_pairs(spark, tmp_path):
     spark.createDataFrame([(0, "one"), (1, "two"), (2, None)], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
     got = experiments.text_recall(spark, str(tmp_path), 0.7, ((1, 8),)).first()
     assert (got["n_true"], got["n_found"], got["recall"]) == (0, 0, None)
+
+
+@pytest.mark.parametrize("n", [1, 2, 3, 5, 9])
+def test_packed_grams_equal_plain_ones(monkeypatch, n):
+    """Short and empty texts, characters beyond what packs, and texts taken together in several parts."""
+    rng = random.Random(n)
+    texts = ["", None, "a", "ab", "\x00a", "a\x00", "\x00\x00\x00", "\U0001f600\U0001f601 wide \u4e00\u4e8c\u4e09\u56db\u4e94", *["".join(rng.choice("ab \x00\u0fff\u1000\U0010ffff") for _ in range(rng.randint(0, 30))) for _ in range(60)]]
+    perms = [permutation(i, "s") for i in range(5)]
+    want = [[min((phash_int(g) * a + b) % MODULUS for g in {s[i : i + n] for i in range(max(1, len(s) - n + 1))}) for a, b in perms] for s in (x or "" for x in texts)]
+    for size, kept in ((1 << 21, 1 << 19), (40, 3)):
+        monkeypatch.setattr(grams, "AT_ONCE", size)
+        monkeypatch.setattr(grams, "KEPT", kept)
+        assert grams._minima(texts, n, perms).tolist() == want
+    assert grams._minima([], n, perms).shape == (0, 5)
